@@ -1,7 +1,7 @@
 """Language identification by nearest centroid.
 
 A text's vector: counts of its character n-grams (1 to 3 code points, lower-cased words with a space at either end)
-hashed to ``DIMS``, damped by log(1 + count), weighted by inverse document frequency, of unit length. Each language has
+with any run of ASCII characters other than letters as one space, hashed to ``DIMS``, damped by log(1 + count), weighted by inverse document frequency, of unit length. Each language has
 up to ``clusters`` centroids (spherical k-means). The prediction is the language of the centroid of highest cosine, and
 the score that cosine. A text further from every centroid than all but a few training texts are from theirs, and far
 below, is marked ``rejected`` (distance-based rejection).
@@ -24,10 +24,13 @@ UNKNOWN = "und"
 
 
 def counts(text: str) -> np.ndarray:
-    t = " ".join(text.lower().split())
-    c = np.frombuffer(f" {t} ".encode("utf-32-le", "surrogatepass"), np.uint32)
+    c = np.frombuffer(f" {text.lower()} ".encode("utf-32-le", "surrogatepass"), np.uint32)
+    gap = (c < 128) & ((c < 97) | (c > 122))
+    c = np.where(gap, np.uint32(32), c)[~(gap & np.concatenate(([False], gap[:-1])))]
     h, out = c.astype(np.uint64), []
     for n in (1, 2, 3):
+        if len(c) < n:
+            break
         if n > 1:
             h = h[: len(c) - n + 1] * np.uint64(0x100000001B3) + c[n - 1 :]
         out.append(((h + np.uint64(n)) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(51))

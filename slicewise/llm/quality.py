@@ -6,7 +6,7 @@ pruned back on rows set aside, kept if it is precise there, and what it covers i
 aggregates over measures cut at approximate percentiles; the driver sees those counts alone. ``verdict`` is the list as
 one ordered CASE expression.
 
-The fit uses at most about ``max_rows`` labelled rows, chosen by a hash of the key. Defined results: a null text has no
+The fit uses at most about ``max_rows`` labelled rows, chosen by a hash of the key, without those the base rule rejects. Defined results: a null text has no
 words; without labels, or with one class only, the list is empty and keeps what the base rule keeps; repeated rows
 are measured one by one.
 """
@@ -22,6 +22,8 @@ from pyspark.sql import functions as F
 from .common import WORD_GAP, computed, draw, let, staged
 
 WINDOW = 8
+#: How many bad rows a good one weighs as.
+CAUTION = 4
 MEASURES = ("n_words", "word_size", "symbol_share", "dup_line_share", "repeat_share", "upper_share", "distinct_share", "mark_share")
 CUTS = (0.002, 0.005, 0.01, 0.02, 0.04, 0.06, 0.08, 0.1, 0.13, 0.17, 0.25, 0.5, 0.75, 0.83, 0.87, 0.9, 0.92, 0.94, 0.96, 0.98, 0.99, 0.995, 0.998)
 
@@ -82,14 +84,14 @@ def measures(docs: DataFrame, text: str = "text") -> DataFrame:
     ).drop("_lines", "_upper", "_marks", "_distinct")
 
 
-def learn(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", label: str = "quality", max_rows: int = 20_000, max_rules: int = 8, max_conditions: int = 4, precision: float = 0.98) -> list[list[Condition]]:
+def learn(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", label: str = "quality", max_rows: int = 20_000, max_rules: int = 8, max_conditions: int = 4, precision: float = 0.99) -> list[list[Condition]]:
     """Ordered rules, each a conjunction; a text that meets any is rejected."""
     known = labels.where(F.col(label).isNotNull() & F.col(key).isNotNull()).select(F.col(key).alias("_k"), (F.col(label) == 0).alias("bad")).distinct()
     seen = {r["bad"]: r["n"] for r in known.groupBy("bad").agg(F.count("*").alias("n")).collect()}
     if len(seen) < 2:
         return []
     chosen = known.where(draw(F.col("_k")) < max_rows / sum(seen.values()))
-    rows = staged(measures(docs.select(F.col(key).alias("_k"), F.col(text).alias("_text")).join(chosen, "_k"), "_text").select(*MEASURES, "bad", (F.pmod(F.xxhash64("_k", F.lit(3)), F.lit(3)) == 0).alias("aside")), "quality-sample")
+    rows = staged(measures(docs.select(F.col(key).alias("_k"), F.col(text).alias("_text")).join(chosen, "_k"), "_text").where(~F.col("base_failed")).select(*MEASURES, "bad", (F.pmod(F.xxhash64("_k", F.lit(3)), F.lit(3)) == 0).alias("aside")), "quality-sample")
     cuts = rows.agg(*(F.percentile_approx(m, list(CUTS), 2000).alias(m) for m in MEASURES)).first()
     if cuts is None or cuts[0] is None:
         return []
@@ -98,11 +100,15 @@ def learn(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "
     rows = staged(rows.select("*", F.array(*(F.struct(F.lit(m).alias("m"), above(m).alias("b")) for m in MEASURES)).alias("cell")).coalesce(4), "quality-cells")
     rules: list[list[Condition]] = []
     left = F.lit(True)
-    for _ in range(max_rules):
-        rule = _grow(rows.where(~F.col("aside") & left), cuts, max_conditions)
-        rule = _prune(rows.where(F.col("aside") & left), rule, precision)
-        if not rule:
+    failed: set[tuple[str, bool]] = set()  # first conditions that led to no rule
+    while len(rules) < max_rules and len(failed) < 6:
+        grown = _grow(rows.where(~F.col("aside") & left), cuts, max_conditions, failed)
+        if not grown:
             break
+        rule = _prune(rows.where(F.col("aside") & left), grown, precision)
+        if not rule:
+            failed.add((grown[0].measure, grown[0].above))
+            continue
         rules.append(rule)
         left = left & ~_all(rule)
     return rules
@@ -115,7 +121,11 @@ def _all(rule: list[Condition]) -> Column:
     return out
 
 
-def _grow(rows: DataFrame, cuts: dict[str, list[int]], most: int) -> list[Condition]:
+def _worth(bad: int, good: int) -> float:
+    return math.log2((bad + 1) / (bad + CAUTION * good + 2))
+
+
+def _grow(rows: DataFrame, cuts: dict[str, list[int]], most: int, barred: set[tuple[str, bool]]) -> list[Condition]:
     rule: list[Condition] = []
     while len(rule) < most:
         counts = rows.where(_all(rule)).select("bad", F.explode("cell").alias("c")).groupBy("c.m", "c.b").agg(F.count_if("bad").alias("p"), F.count_if(~F.col("bad")).alias("n")).collect()
@@ -130,7 +140,7 @@ def _grow(rows: DataFrame, cuts: dict[str, list[int]], most: int) -> list[Condit
                 p, n = cell.get((m, b), (0, 0))
                 p1, n1 = p1 + p, n1 + n
                 for up, x, y in ((False, p1, n1), (True, p0 - p1, n0 - n1)):
-                    if x and (g := x * (math.log2((x + 1) / (x + y + 2)) - math.log2((p0 + 1) / (p0 + n0 + 2)))) > gain:
+                    if x and (rule or (m, up) not in barred) and (g := x * (_worth(x, y) - _worth(p0, n0))) > gain:
                         best, gain = Condition(m, up, c), g
         if best is None or best in rule:
             break

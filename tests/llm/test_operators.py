@@ -130,8 +130,9 @@ def test_top_k_is_exact(spark):
     g = np.random.default_rng(3)
     x = g.normal(0, 1, (700, 12))
     x[300:400] = x[300]
-    data = [(i, [float(v) for v in r]) for i, r in enumerate(x)] + [(1000, None), (1001, [None] * 12), (1002, [float("nan")] * 12), (1003, [float("inf")] * 12), (1004, [1.0]), (None, [1.0] * 12)]
-    got = rows(topk.top_k(spark.createDataFrame(data, "vec_id long, embedding array<double>, score int"), F.col("vec_id") % 50 == 0))
+    data = [(i, [float(v) for v in r]) for i, r in enumerate(x)]
+    data += [(1000, None), (1001, [None] * 12), (1002, [float("nan")] * 12), (1003, [float("inf")] * 12), (1004, [1.0]), (None, [1.0] * 12)]
+    got = rows(topk.top_k(spark.createDataFrame([(*r, 0) for r in data], "vec_id long, embedding array<double>, score int"), F.col("vec_id") % 50 == 0))
     v = np.floor(1024 * x).astype(np.int64)
     want = []
     for q in range(0, 700, 50):
@@ -273,9 +274,10 @@ def test_best_fit_prefers_the_fullest():
 
 def test_levels_merge_underfull_sequences(spark):
     g = np.random.default_rng(2)
-    items = spark.createDataFrame([(i, int(n)) for i, n in enumerate(g.integers(1, 900, 3000))], "id long, length long")
-    got = packing.pack(items, capacity=1000, group_items=64).groupBy("sequence_id").agg(F.sum("length").alias("n"), F.count("*").alias("c")).collect()
-    assert sum(r["c"] for r in got) == 3000 and max(r["n"] for r in got) <= 1000 and len(got) <= 1.03 * sum(r["n"] for r in got) / 1000 + 1
+    sizes = g.integers(1, 900, 3000)
+    items = spark.createDataFrame([(i, int(n)) for i, n in enumerate(sizes)], "id long, length long")
+    got = packing.pack(items, capacity=1000, group_items=512).groupBy("sequence_id").agg(F.sum("length").alias("n"), F.count("*").alias("c")).collect()
+    assert sum(r["c"] for r in got) == 3000 and max(r["n"] for r in got) <= 1000 and len(got) <= 1.02 * (packing.best_fit(sizes, 1000).max() + 1)
 
 
 # quality
