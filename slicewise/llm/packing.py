@@ -24,7 +24,8 @@ from .common import WORD_GAP, extended, staged, word_tokenizer
 CAPACITY = 4096
 GROUP_ITEMS = 8192
 SLACKS = (0.01, 0.03, 0.1)
-CACHED_WORDS = 1_000_000
+SLICE_WORDS = 500_000
+CACHED_WORDS = 300_000
 
 
 def _offsets(lens: np.ndarray) -> np.ndarray:
@@ -34,9 +35,18 @@ def _offsets(lens: np.ndarray) -> np.ndarray:
 def encoded_rows(tokenizer: str, end_id: int):
     """For batches of (key, words): (keys, flat ids with each document's end token, offsets by document). Each word is encoded once a task."""
 
+    def slices(batches):
+        for b in batches:
+            ends = np.cumsum(pc.list_value_length(b.column(1)).to_numpy(zero_copy_only=False).astype(np.int64))
+            lo = 0
+            while lo < len(ends):
+                hi = max(lo + 1, int(np.searchsorted(ends, (ends[lo - 1] if lo else 0) + SLICE_WORDS, side="right")))
+                yield b.slice(lo, hi - lo)
+                lo = hi
+
     def run(batches):
         t, cache = word_tokenizer(tokenizer), {}
-        for b in batches:
+        for b in slices(batches):
             lists = b.column(1)
             coded = lists.flatten().dictionary_encode()
             vocab = coded.dictionary.to_pylist()
@@ -44,19 +54,20 @@ def encoded_rows(tokenizer: str, end_id: int):
             if len(cache) + len(new) > CACHED_WORDS:
                 cache.clear()
                 new = vocab
-            cache.update(zip(new, (np.array(e.ids, np.uint32) for e in t.encode_batch(new, add_special_tokens=False))))
+            for i in range(0, len(new), 10_000):
+                part = new[i : i + 10_000]
+                cache.update(zip(part, (tuple(e.ids) for e in t.encode_batch(part, add_special_tokens=False))))
             ids = [cache[w] for w in vocab]
-            n = np.array([len(x) for x in ids], np.int64)
-            at, flat = _offsets(n), np.concatenate([*ids, np.array([end_id], np.uint32)])
+            n = np.fromiter(map(len, ids), np.int64, len(ids))
+            at, flat = _offsets(n), np.fromiter((x for v in (*ids, (end_id,)) for x in v), np.uint32, int(n.sum()) + 1)
             codes = coded.indices.to_numpy().astype(np.int64)
             words = _offsets(pc.list_value_length(lists).to_numpy(zero_copy_only=False).astype(np.int64))
-            ends = np.zeros(len(codes) + len(b), np.int64)  # the numbers of the words, each document's followed by that of the end token
-            place = np.arange(len(codes)) + np.repeat(np.arange(len(b)), np.diff(words))
-            ends[place] = codes
-            ends[words[1:] + np.arange(len(b))] = len(ids)
+            which = np.full(len(codes) + len(b), len(ids))  # numbers of the words, each document's followed by that of the end token
+            which[np.arange(len(codes)) + np.repeat(np.arange(len(b)), np.diff(words))] = codes
             n = np.append(n, 1)
-            start = np.repeat(at[ends] - _offsets(n[ends])[:-1], n[ends])
-            yield b.column(0), flat[start + np.arange(len(start))], _offsets(n[ends])[words + np.arange(len(b) + 1)]
+            off = _offsets(n[which])
+            start = np.repeat(at[which] - off[:-1], n[which])
+            yield b.column(0), flat[start + np.arange(len(start))], off[words + np.arange(len(b) + 1)]
 
     return run
 

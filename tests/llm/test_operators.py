@@ -228,8 +228,8 @@ def test_bpe_equals_the_library(spark, odd, nothing):
     t = Tokenizer.from_file(WORD_BPE)
     t.no_truncation(), t.no_padding()
     docs = table(spark, SF, "documents").select("doc_id", "text").union(odd.select("doc_id", "text"))
-    for size in (word_bpe.BLOCK_WORDS, 500):
-        got = word_bpe.decode(word_bpe.encode(docs, WORD_BPE, block_words=size), WORD_BPE).collect()
+    for size, parts in ((word_bpe.BLOCK_WORDS, word_bpe.PARTS), (500, 3)):
+        got = word_bpe.decode(word_bpe.encode(docs, WORD_BPE, block_words=size, parts=parts), WORD_BPE).collect()
         want = Counter()
         for r in docs.collect():
             ids = t.encode(r["text"] or "", add_special_tokens=False).ids
