@@ -1,10 +1,10 @@
 """License scan: MinHash bands over text windows retrieve templates, exact shingle containment verifies them.
 
-All in DataFrame functions. A text's lower-cased words give shingles of 3 words. Windows of 8 shingles overlap by half;
-each has ``BANDS`` minhashes (bands of one row: the least x XOR c over hashes x, one constant c a band). Templates are cut to windows of 5 shingles, so each
-lies whole in some window of a text that quotes it, with a similarity of at least 5/8 there (3/8 for a template
-of 3 shingles). Sharing one band retrieves the template, which fails with probability (1 - 5/8)^16 = 2e-7 (5e-4). A template is reported when
-``share`` percent of its distinct shingles are in the text's set.
+All in DataFrame functions. A text's lower-cased words give shingles of 3 words. Windows of 6 shingles start every 3;
+each has ``BANDS`` minhashes (bands of one row). Templates are cut to windows of 4 shingles, each of which lies whole in
+some window of a text that quotes it, with a similarity of 4/6 there (3/6 for a template of 3 shingles). Sharing
+one band retrieves the template, which fails with probability (1 - 4/6)^12 = 2e-6 for each window of it (2e-4). A
+template is reported when ``share`` percent of its distinct shingles are in the text's set.
 
 Defined results: null texts and texts without words match nothing; texts or templates of one or two words have one
 shingle, the whole; rows repeated under one key give one row a template, with the highest containment.
@@ -17,8 +17,8 @@ from pyspark.sql import functions as F
 
 from .common import WORD_GAP, computed, let
 
-BANDS = 16
-SHINGLE, STEP, PIECE = 3, 4, 5
+BANDS = 12
+SHINGLE, STEP, PIECE = 3, 3, 4
 SHARE = 80
 # fixed values: short notices of common public licenses
 TEMPLATES = (
@@ -53,22 +53,10 @@ def _hashes(text: Column) -> Column:
     return let(w, lambda w: F.when(F.size(w) > 0, each(w)).otherwise(F.array().cast("array<bigint>")))
 
 
-def _constants() -> list[int]:
-    x, out = 0x2545F4914F6CDD1D, []
-    for _ in range(BANDS):
-        x = (x * 6364136223846793005 + 1442695040888963407) % (1 << 64)
-        out.append(x - (1 << 63))
-    return out
-
-
-_CONSTANTS = _constants()
-
-
 def _band(h: Column, k: int, size: int, step: int) -> Column:
     """Minhashes of band ``k`` of the windows of ``size`` shingles that start every ``step``."""
-    c = F.lit(_CONSTANTS[k])
     least = lambda x: F.transform(F.sequence(F.lit(1), F.greatest(F.size(x) - (size - step), F.lit(1)), F.lit(step)), lambda i: F.array_min(F.slice(x, i, size)))
-    return let(F.transform(h, lambda x: x.bitwiseXOR(c)), least)
+    return let(F.transform(h, lambda x: F.xxhash64(x, F.lit(k))), least)
 
 
 def _template_keys(templates: DataFrame) -> list[tuple[int, int, str]]:
@@ -84,7 +72,7 @@ def scan(docs: DataFrame, templates: DataFrame, key: str = "doc_id", text: str =
     if not keys:
         return docs.where("false").select(key, F.lit("").alias("template"), F.lit(0).cast("long").alias("n_shared"), F.lit(0).cast("long").alias("n_template"))
     of_band = {k: [v for b, v, _ in keys if b == k] for k in range(BANDS)}
-    within = lambda h, k: F.filter(_band(h, k, 2 * STEP, STEP), lambda v: v.isin(of_band[k]))
+    within = lambda h, k: F.array_intersect(_band(h, k, STEP + PIECE - 1, STEP), F.lit(of_band[k]).cast("array<bigint>"))
     tagged = lambda h, k: F.transform(within(h, k), lambda v: F.struct(F.lit(k).alias("band"), v.alias("value")))
     hits = F.array_distinct(F.concat(*(tagged(F.col("_h"), k) for k in range(BANDS))))
     found = computed(docs.select(key, F.col(text).alias("_text")), _h=_hashes(F.col("_text"))).select(key, "_h", F.explode(hits).alias("_hit"))

@@ -12,6 +12,7 @@ an empty table gives no row. Only documents longer than the capacity are cut.
 from __future__ import annotations
 
 import zlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -19,13 +20,13 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD_GAP, extended, staged, word_tokenizer
+from .common import WORD_GAP, WordEncoder, extended, staged
 
 CAPACITY = 4096
 GROUP_ITEMS = 8192
 SLACKS = (0.01, 0.03, 0.1)
-SLICE_WORDS = 500_000
-CACHED_WORDS = 300_000
+SLICE_WORDS = 200_000
+CACHED_WORDS = 700_000
 
 
 def _offsets(lens: np.ndarray) -> np.ndarray:
@@ -35,40 +36,33 @@ def _offsets(lens: np.ndarray) -> np.ndarray:
 def encoded_rows(tokenizer: str, end_id: int):
     """For batches of (key, words): (keys, flat ids with each document's end token, offsets by document). Each word is encoded once a task."""
 
-    def slices(batches):
+    def run(batches):
+        encode, place = WordEncoder(tokenizer), {}  # a word's number in the lists below
+        flat, ends = [np.zeros(0, np.uint32)], [np.zeros(1, np.int64)]
         for b in batches:
-            ends = np.cumsum(pc.list_value_length(b.column(1)).to_numpy(zero_copy_only=False).astype(np.int64))
+            words = b.column(1)
+            coded = words.flatten().dictionary_encode()
+            vocab = coded.dictionary.to_pylist()
+            new = [w for w in vocab if w not in place]
+            if len(place) + len(new) > CACHED_WORDS:
+                place, flat, ends, new = {}, [np.zeros(0, np.uint32)], [np.zeros(1, np.int64)], vocab
+            if new:
+                ids = encode(new)
+                place.update(zip(new, range(len(place), len(place) + len(new))))
+                ends.append(ends[-1][-1] + np.cumsum(np.fromiter(map(len, ids), np.int64, len(ids))))
+                flat.append(np.fromiter(chain.from_iterable(ids), np.uint32, int(ends[-1][-1] - ends[-2][-1])))
+                flat, ends = [np.concatenate(flat)], [np.concatenate(ends)]
+            of_word = pa.ListArray.from_arrays(pa.array(ends[0].astype(np.int32)), pa.array(flat[0]))
+            number = np.fromiter(map(place.__getitem__, vocab), np.int32, len(vocab))
+            cut = words.offsets.to_numpy().astype(np.int64) - words.offsets[0].as_py()
             lo = 0
-            while lo < len(ends):
-                hi = max(lo + 1, int(np.searchsorted(ends, (ends[lo - 1] if lo else 0) + SLICE_WORDS, side="right")))
-                yield b.slice(lo, hi - lo)
+            while lo < len(b):
+                hi = max(lo + 1, int(np.searchsorted(cut, cut[lo] + SLICE_WORDS, side="right")) - 1)
+                lists = of_word.take(pa.array(number[coded.indices[cut[lo] : cut[hi]].to_numpy()]))
+                at = lists.offsets.to_numpy().astype(np.int64)[cut[lo : hi + 1] - cut[lo]]
+                yield b.column(0).slice(lo, hi - lo), np.insert(lists.flatten().to_numpy(), at[1:], np.uint32(end_id)), at + np.arange(len(at))
                 lo = hi
 
-    def run(batches):
-        t, cache = word_tokenizer(tokenizer), {}
-        for b in slices(batches):
-            lists = b.column(1)
-            coded = lists.flatten().dictionary_encode()
-            vocab = coded.dictionary.to_pylist()
-            new = [w for w in vocab if w not in cache]
-            if len(cache) + len(new) > CACHED_WORDS:
-                cache.clear()
-                new = vocab
-            for i in range(0, len(new), 10_000):
-                part = new[i : i + 10_000]
-                cache.update(zip(part, (tuple(e.ids) for e in t.encode_batch(part, add_special_tokens=False))))
-            ids = [cache[w] for w in vocab]
-            n = np.fromiter(map(len, ids), np.int64, len(ids))
-            at, flat = _offsets(n), np.fromiter((x for v in (*ids, (end_id,)) for x in v), np.uint32, int(n.sum()) + 1)
-            codes = coded.indices.to_numpy().astype(np.int64)
-            words = _offsets(pc.list_value_length(lists).to_numpy(zero_copy_only=False).astype(np.int64))
-            which = np.full(len(codes) + len(b), len(ids))  # numbers of the words, each document's followed by that of the end token
-            which[np.arange(len(codes)) + np.repeat(np.arange(len(b)), np.diff(words))] = codes
-            n = np.append(n, 1)
-            off = _offsets(n[which])
-            start = np.repeat(at[which] - off[:-1], n[which])
-            yield b.column(0), flat[start + np.arange(len(start))], off[words + np.arange(len(b) + 1)]
-
     return run
 
 

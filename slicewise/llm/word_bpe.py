@@ -12,6 +12,7 @@ null and empty texts have no ids and decode to an empty text; repeated rows and
 from __future__ import annotations
 
 import zlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -19,7 +20,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD_GAP, extended, word_tokenizer
+from .common import WORD_GAP, WordEncoder, extended, word_tokenizer
 
 BLOCK_WORDS = 2_000_000
 #: Parts the words are dealt to; a task holds the distinct words of one part at a time.
@@ -86,7 +87,7 @@ def _encode_words(path: str):
     """Rows come part by part, so that a word's rows are together: each distinct word is encoded when it comes first."""
 
     def run(batches):
-        t, part, known = word_tokenizer(path), None, {}
+        encode, part, known = WordEncoder(path), None, {}
         for b in batches:
             out = []
             for p, blob in zip(b.column(1).to_pylist(), b.column(2).to_pylist()):
@@ -94,10 +95,10 @@ def _encode_words(path: str):
                     part, known = p, {}
                 words = zlib.decompress(blob).decode().split("\n")
                 new = [w for w in words if w not in known]
-                known.update(zip(new, (e.ids for e in t.encode_batch(new, add_special_tokens=False))))
+                known.update(zip(new, encode(new)))
                 ids = [known[w] for w in words]
                 n = np.fromiter(map(len, ids), np.uint32, len(ids))
-                out.append(zlib.compress(n.tobytes() + pack_codes(np.fromiter((x for v in ids for x in v), np.uint32, int(n.sum()))), 1))
+                out.append(zlib.compress(n.tobytes() + pack_codes(np.fromiter(chain.from_iterable(ids), np.uint32, int(n.sum()))), 1))
             yield pa.record_batch([b.column(0), b.column(1), pa.array(out, pa.binary())], names=["block", "part", "ids"])
 
     return run
