@@ -104,7 +104,8 @@ class WordEncoder:
     goes through the whole tokenizer.
     """
 
-    KEPT = 300_000
+    KEPT = 400_000
+    MARKS = ".,!?;:"
     PROBE = ("Straße,", "ÀÉÎ.", "naïve", "the", "Zürich!?", "x;", "ÿþ:")
 
     def __init__(self, path: str):
@@ -112,31 +113,45 @@ class WordEncoder:
 
         self.tokenizer = word_tokenizer(path)
         self.model = self.tokenizer.model
-        self.plain = re.compile("([A-Za-zÀ-ÖØ-öø-ÿ]+)([.,!?;:]*)").fullmatch
+        self.letters = re.compile("[a-zß-öø-ÿ]+").fullmatch
         shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # bytes that byte-level BPE writes as themselves
         hidden = [b for b in range(256) if b not in set(shown)]
         self.written = {b: chr(b) for b in shown} | {b: chr(256 + i) for i, b in enumerate(hidden)}
         self.known: dict[str, list[int]] = {}
-        self.direct = all(self._plain(*self.plain(w).groups()) == self._whole(w) for w in self.PROBE)
+        self.marks: dict[str, list[int]] = {}
+        self.direct = True
+        self.direct = self(list(self.PROBE)) == [self._whole(w) for w in self.PROBE]
 
     def _whole(self, word: str) -> list[int]:
         return self.tokenizer.encode(word, add_special_tokens=False).ids
 
-    def _run(self, run: str) -> list[int]:
-        ids = self.known.get(run)
-        if ids is None:
-            if len(self.known) > self.KEPT:
-                self.known.clear()
-            as_bytes = run if run.isascii() else "".join(map(self.written.__getitem__, run.encode()))
-            ids = self.known[run] = [t.id for t in self.model.tokenize(as_bytes)]
+    def _new(self, run: str) -> list[int] | None:
+        """Ids of a lower-case run of letters; None if it holds anything else."""
+        if not self.letters(run):
+            return None
+        if len(self.known) > self.KEPT:
+            self.known.clear()
+        as_bytes = run if run.isascii() else "".join(map(self.written.__getitem__, run.encode()))
+        ids = self.known[run] = [t.id for t in self.model.tokenize(as_bytes)]
         return ids
 
-    def _plain(self, letters: str, marks: str) -> list[int]:
-        ids = self._run(letters.lower())
-        return ids + self._run(marks) if marks else ids
-
     def __call__(self, words: list[str]) -> list[list[int]]:
         if not self.direct:
             return [e.ids for e in self.tokenizer.encode_batch(words, add_special_tokens=False)]
-        plain = self.plain
-        return [self._plain(*m.groups()) if (m := plain(w)) else self._whole(w) for w in words]
+        known, marks, out = self.known, self.marks, []
+        for word, low in zip(words, "\n".join(words).lower().split("\n")):
+            run = low.rstrip(self.MARKS)
+            ids = known.get(run)
+            if ids is None:
+                ids = self._new(run)
+            if ids is None:
+                ids = self._whole(word)
+            elif len(run) < len(low):
+                end = low[len(run) :]
+                if end not in marks:
+                    if len(marks) > self.KEPT:
+                        marks.clear()
+                    marks[end] = self._whole(end)
+                ids = ids + marks[end]
+            out.append(ids)
+        return out
