@@ -1,10 +1,10 @@
 """License scan: MinHash bands over text windows retrieve templates, exact shingle containment verifies them.
 
-All in DataFrame functions. A text's lower-cased words give shingles of 3 words. Windows of 6 shingles start every 3;
-each has ``BANDS`` minhashes (bands of one row). Templates are cut to windows of 4 shingles, each of which lies whole in
-some window of a text that quotes it, with a similarity of 4/6 there (3/6 for a template of 3 shingles). Sharing
-one band retrieves the template, which fails with probability (1 - 4/6)^12 = 2e-6 for each window of it (2e-4). A
-template is reported when ``share`` percent of its distinct shingles are in the text's set.
+All in DataFrame functions. A text's lower-cased words give shingles of 3 words. Windows of 4 shingles start every 2;
+each has ``BANDS`` minhashes (bands of one row). Templates are cut to windows of 3 shingles, each of which lies whole in
+some window of a text that quotes it, with a similarity of 3/4 there. Sharing one band retrieves the template, which
+fails with probability (1 - 3/4)^6 = 2e-4 for each of its windows. A template is reported when ``share`` percent of its
+distinct shingles are in the text's set.
 
 Defined results: null texts and texts without words match nothing; texts or templates of one or two words have one
 shingle, the whole; rows repeated under one key give one row a template, with the highest containment.
@@ -17,8 +17,8 @@ from pyspark.sql import functions as F
 
 from .common import WORD_GAP, computed, let
 
-BANDS = 12
-SHINGLE, STEP, PIECE = 3, 3, 4
+BANDS = 6
+SHINGLE, STEP, PIECE = 3, 2, 3
 SHARE = 80
 # fixed values: short notices of common public licenses
 TEMPLATES = (

@@ -25,6 +25,7 @@ from .common import WORD_GAP, WordEncoder, extended, word_tokenizer
 BLOCK_WORDS = 2_000_000
 #: Parts the words are dealt to; a task holds the distinct words of one part at a time.
 PARTS = 64
+DECODED_IDS = 500_000
 
 
 def pack_codes(codes: np.ndarray) -> bytes:
@@ -123,16 +124,16 @@ def encode(docs: DataFrame, tokenizer: str, key: str = "doc_id", text: str = "te
             raw = zlib.decompress(raw)
             n.append(np.frombuffer(raw[: 4 * words], np.uint32))
             flat.append(unpack_codes(raw[4 * words :]))
-        n, flat = np.concatenate(n).astype(np.int64), np.concatenate(flat)
+        n, flat = np.concatenate(n).astype(np.int32), np.concatenate(flat)
         start = np.concatenate(([0], np.cumsum(n)))[:-1]
-        at_word, n_word = np.zeros(len(n), np.int64), np.zeros(len(n), np.int64)
+        at_word, n_word = np.zeros(len(n), np.int32), np.zeros(len(n), np.int32)
         at_word[order], n_word[order] = start, n
         codes = unpack_codes(blobs.field("codes")[0].as_py())
         lens = blobs.field("lens").flatten().to_numpy().astype(np.int64)
         m = n_word[codes]
-        ends = np.concatenate(([0], np.cumsum(m)))
+        ends = np.concatenate((np.zeros(1, np.int32), np.cumsum(m, dtype=np.int32)))
         at = np.repeat(at_word[codes] - ends[:-1], m)
-        at += np.arange(len(at))
+        at += np.arange(len(at), dtype=np.int32)
         lists = pa.ListArray.from_arrays(pa.array(ends[np.concatenate(([0], np.cumsum(lens)))], pa.int32()), pa.array(flat[at].astype(np.int32)))
         return pa.table({key: blobs.field("keys").flatten(), "ids": lists})
 
@@ -152,9 +153,12 @@ def decode(encoded: DataFrame, tokenizer: str, ids: str = "ids", out: str = "dec
         t = word_tokenizer(tokenizer)
         pieces = pa.array([t.id_to_token(i) or "" for i in range(t.get_vocab_size(with_added_tokens=True))], pa.large_string())
         for b in batches:
-            lists = pc.fill_null(b.column(b.schema.get_field_index(ids)), pa.scalar([], pa.list_(pa.int32())))
-            lens = pc.list_value_length(lists).to_numpy(zero_copy_only=False).astype(np.int64)
-            joined = pa.LargeListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(lens))), pa.int64()), pieces.take(lists.flatten()))
-            yield pa.record_batch([*b.columns, pc.binary_join(joined, pa.scalar(" ", pa.large_string())).cast(pa.string())], names=[*b.schema.names, out])
+            whole = pc.fill_null(b.column(b.schema.get_field_index(ids)), pa.scalar([], pa.list_(pa.int32())))
+            cut, lo = np.concatenate(([0], np.cumsum(pc.list_value_length(whole).to_numpy(zero_copy_only=False).astype(np.int64)))), 0
+            while lo < len(b):  # so many ids at a time, or one text's
+                hi = max(lo + 1, int(np.searchsorted(cut, cut[lo] + DECODED_IDS, side="right")) - 1)
+                lists = pa.LargeListArray.from_arrays(pa.array(cut[lo : hi + 1] - cut[lo], pa.int64()), pieces.take(whole.slice(lo, hi - lo).flatten()))
+                yield pa.record_batch([*b.slice(lo, hi - lo).columns, pc.binary_join(lists, pa.scalar(" ", pa.large_string())).cast(pa.string())], names=[*b.schema.names, out])
+                lo = hi
 
     return encoded.drop(out).mapInArrow(run, extended(encoded.drop(out).schema, f"{out} string"))
