@@ -230,10 +230,13 @@ class NestedSlicingIndex(RangeIndex):
 
     def candidates(self, q: RangeQuery) -> DataFrame:
         if self.policy == "deferred":
-            out = self._read(self.leaves(q, refine=False))
+            found = self.leaves(q, refine=False)
+            self.counts["candidates"] += sum(s.n for s in found)
+            out = self._read(found)
             self.leaves(q)
             return out
         found = self.leaves(q)
+        self.counts["candidates"] += sum(s.n for s in found)
         if self.policy in ("touched_only", "eager"):
             self._write(self._all_leaves() if self.policy == "eager" else found)
         return self._read(found)
@@ -271,7 +274,6 @@ class NestedSlicingIndex(RangeIndex):
         for source, own in groups.values():
             part = source.where(any_of([s.where(self.spec) for s in own]))
             out = part if out is None else out.unionByName(part)
-        self.counts["candidates"] += sum(s.n for s in slices)
         return self.df.where(F.lit(False)) if out is None else out
 
     def catalog(self) -> list[Slice]:

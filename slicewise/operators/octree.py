@@ -66,6 +66,8 @@ class IncrementalOctree(RangeIndex):
         self.cells = [c for c in self.cells if not any(c is x for x in cells)] + [c for c in new if c.n]
 
     def candidates(self, q: RangeQuery) -> DataFrame:
+        if not self.stats[0]:
+            return self.df
         if not self.cells:
             self._start()
         for _ in range(self.levels):
@@ -74,7 +76,7 @@ class IncrementalOctree(RangeIndex):
                 self._split(open_[i : i + 16])
         met = self._touched(q)
         self.counts["candidates"] += sum(c.n for c in met)
-        if not met or not self.stats[0]:
+        if not met:
             return self.df.where(F.lit(False))
         if self.assign == "center":
             return self.df.where(any_of([self._has(c) for c in met]))
