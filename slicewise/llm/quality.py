@@ -91,7 +91,7 @@ def learn(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "
     if len(seen) < 2:
         return []
     chosen = known.where(draw(F.col("_k")) < max_rows / sum(seen.values()))
-    rows = staged(measures(docs.select(F.col(key).alias("_k"), F.col(text).alias("_text")).join(chosen, "_k"), "_text").where(~F.col("base_failed")).select(*MEASURES, "bad", (F.pmod(F.xxhash64("_k", F.lit(3)), F.lit(3)) == 0).alias("aside")), "quality-sample")
+    rows = staged(measures(docs.select(F.col(key).alias("_k"), F.col(text).alias("_text")).join(F.broadcast(chosen), "_k"), "_text").where(~F.col("base_failed")).select(*MEASURES, "bad", (F.pmod(F.xxhash64("_k", F.lit(3)), F.lit(3)) == 0).alias("aside")), "quality-sample")
     cuts = rows.agg(*(F.percentile_approx(m, list(CUTS), 2000).alias(m) for m in MEASURES)).first()
     if cuts is None or cuts[0] is None:
         return []

@@ -54,7 +54,7 @@ def _training_features(batches):
         yield pa.record_batch([pa.array(rows, pa.binary()), b.column(1)], names=["f", "y"])
 
 
-def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", label: str = "toxic", max_rows: int = 3000, steps: int = 250, l2: float = 1e-4) -> dict:
+def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "text", label: str = "toxic", max_rows: int = 2000, steps: int = 250, l2: float = 1e-4) -> dict:
     """Learns from rows of ``docs`` that ``labels`` marks and whose fold isn't the held-out one. Returns weights and intercept."""
     known = labels.where(F.col(label).isNotNull() & F.col(key).isNotNull() & (fold(F.col(key)) != HELD_OUT_FOLD)).select(F.col(key).alias("_k"), (F.col(label) == 1).alias("_y")).distinct()
     n = {r["_y"]: r["n"] for r in known.groupBy("_y").agg(F.count("*").alias("n")).collect()}
@@ -64,17 +64,18 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
         return flat
     rate = F.when(F.col("_y"), max_rows / 2 / pos).otherwise(max_rows / 2 / neg)
     chosen = known.where(draw(F.col("_k")) < rate)
-    rows = docs.select(F.col(text).alias("t"), F.col(key).alias("_k")).join(chosen, "_k").select("t", F.col("_y").cast("int").alias("y")).mapInArrow(_training_features, "f binary, y int").collect()
+    rows = docs.select(F.col(text).alias("t"), F.col(key).alias("_k")).join(F.broadcast(chosen), "_k").select("t", F.col("_y").cast("int").alias("y")).mapInArrow(_training_features, "f binary, y int").collect()
     y = np.array([r["y"] for r in rows], np.float64)
     if not len(y) or y.min() == y.max():
         return flat
     x = [np.frombuffer(r["f"], np.int32) for r in rows]
+    del rows
     return _train(x, y, np.log(pos / neg) - np.log(y.mean() / (1 - y.mean())), steps, l2)
 
 
 def _train(x: list[np.ndarray], y: np.ndarray, shift: float, steps: int, l2: float) -> dict:
     lens = np.array([len(v) for v in x])
-    idx, row = np.concatenate(x), np.repeat(np.arange(len(x)), lens)
+    idx, row = np.concatenate(x), np.repeat(np.arange(len(x), dtype=np.int32), lens)
     p = np.bincount(idx[y[row] == 1], minlength=BUCKETS) + 1.0
     q = np.bincount(idx[y[row] == 0], minlength=BUCKETS) + 1.0
     r = np.log((p / p.sum()) / (q / q.sum()))
