@@ -27,6 +27,7 @@ GROUP_ITEMS = 8192
 SLACKS = (0.01, 0.03, 0.1)
 SLICE_WORDS = 200_000
 CACHED_WORDS = 700_000
+CHUNK = 50_000
 
 
 def _offsets(lens: np.ndarray) -> np.ndarray:
@@ -46,12 +47,13 @@ def encoded_rows(tokenizer: str, end_id: int):
             new = [w for w in vocab if w not in place]
             if len(place) + len(new) > CACHED_WORDS:
                 place, flat, ends, new = {}, [np.zeros(0, np.uint32)], [np.zeros(1, np.int64)], vocab
-            if new:
-                ids = encode(new)
-                place.update(zip(new, range(len(place), len(place) + len(new))))
+            for i in range(0, len(new), CHUNK):
+                part = new[i : i + CHUNK]
+                ids = encode(part)
+                place.update(zip(part, range(len(place), len(place) + len(part))))
                 ends.append(ends[-1][-1] + np.cumsum(np.fromiter(map(len, ids), np.int64, len(ids))))
                 flat.append(np.fromiter(chain.from_iterable(ids), np.uint32, int(ends[-1][-1] - ends[-2][-1])))
-                flat, ends = [np.concatenate(flat)], [np.concatenate(ends)]
+            flat, ends = [np.concatenate(flat)], [np.concatenate(ends)]
             of_word = pa.ListArray.from_arrays(pa.array(ends[0].astype(np.int32)), pa.array(flat[0]))
             number = np.fromiter(map(place.__getitem__, vocab), np.int32, len(vocab))
             cut = words.offsets.to_numpy().astype(np.int64) - words.offsets[0].as_py()
