@@ -53,7 +53,7 @@ CARRIERS = {
     "uni3": Carrier("orders", ("o_orderkey",), _uni("(o_orderkey + 1)"), ((0, 10000),) * 3),
     "uni3_big": Carrier("lineitem", _LINE, _uni(_BIG, tuple(f" + l_suppkey * {c}" for c in (97, 89, 83))), ((0, 10000),) * 3),
     "order2": Carrier("orders", ("o_orderkey",), (("{day:o_orderdate}", "{day:o_orderdate} + 1 + o_custkey % 30"), ("o_totalprice", "o_totalprice * 1.05e0")), ((0, 2600), (0, 520000))),
-    "act3": Carrier("events", ("event_id",), (("{sec}", "{sec} + 60 * {json_k}"), ("user_id", "user_id"), ("value", "value * 1.1e0")), ((0, 2600000), (0, 1000), (0, 120))),
+    "act3": Carrier("events", ("event_id",), (("{sec}", "{sec} + 60 * {json_k}"), ("user_id", "user_id"), ("value", "value * 1.1e0")), ((0, 2600000), (0, 150), (0, 100))),
     "vec3": Carrier("embeddings", ("vec_id",), tuple((f"least({{v{a}}}, {{v{a + 1}}})", f"greatest({{v{a}}}, {{v{a + 1}}})") for a in (1, 3, 5)), ((-0.4, 0.4),) * 3),
     "part2": Carrier("part", ("p_partkey",), (("p_size", "p_size"), ("p_retailprice", "p_retailprice")), ((0, 51), (900, 2100))),
     "doc1": Carrier("documents", ("doc_id",), (("n_chars", "n_chars"),), ((0, 20000),)),
