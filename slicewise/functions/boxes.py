@@ -33,6 +33,11 @@ def contains(q: RangeQuery, spec: BoxSpec) -> Column:
     return _all((F.col(spec.lo(i)) <= q.lo[i]) & (F.col(spec.hi(i)) >= q.hi[i]) for i in range(spec.d))
 
 
+def touches(q: RangeQuery, spec: BoxSpec) -> Column:
+    """The box and the query share points of their surfaces only."""
+    return intersects(q, spec) & any_of([(F.col(spec.hi(i)) == q.lo[i]) | (F.col(spec.lo(i)) == q.hi[i]) for i in range(spec.d)])
+
+
 def partial(q: RangeQuery, spec: BoxSpec, dims) -> Column:
     return _all((F.col(spec.hi(i)) >= q.lo[i]) & (F.col(spec.lo(i)) <= q.hi[i]) for i in dims)
 

@@ -28,6 +28,17 @@ def morton(cells: list[Column], bits: int) -> Column:
     return code
 
 
+def unmorton(code: Column, d: int, bits: int) -> list[Column]:
+    """The cells of a code, one column per dimension."""
+    out = []
+    for i in range(d):
+        c = F.lit(0).cast("long")
+        for b in range(bits):
+            c = c.bitwiseOR(F.shiftleft(F.shiftright(code, b * d + d - 1 - i).bitwiseAND(F.lit(1).cast("long")), b))
+        out.append(c)
+    return out
+
+
 def morton_of(cells: tuple[int, ...], bits: int) -> int:
     d = len(cells)
     return sum(((c >> b) & 1) << (b * d + d - 1 - i) for i, c in enumerate(cells) for b in range(bits))

@@ -203,3 +203,6 @@ def k_knn(spark, sf):
 
     best = hits.orderBy("d", "o_orderkey").limit(10)
     return best.select(F.row_number().over(Window.orderBy("d", "o_orderkey")).alias("rank"), "o_orderkey")
+
+
+from . import around, experiments  # noqa: E402,F401  they add their queries to those above
