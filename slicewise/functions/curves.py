@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import heapq
 
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -44,9 +45,41 @@ def morton_of(cells: tuple[int, ...], bits: int) -> int:
     return sum(((c >> b) & 1) << (b * d + d - 1 - i) for i, c in enumerate(cells) for b in range(bits))
 
 
-def decompose(lo: tuple[int, ...], hi: tuple[int, ...], bits: int, cap: int | None = 256) -> list[tuple[int, int]]:
+def hilbert_of(cells, bits: int):
+    """Hilbert codes of cells; one integer or array per dimension. Axes are turned level by level, then Gray-coded and interleaved."""
+    x, d = [c + 0 for c in cells], len(cells)
+    for b in range(bits - 1, 0, -1):
+        low = (1 << b) - 1
+        for i in range(d):
+            high = (x[i] >> b) & 1  # where set, turn the first axis over; elsewhere swap its low bits with this one's
+            swap = (x[0] ^ x[i]) & low & -(1 - high)
+            x[0] = x[0] ^ (low & -high) ^ swap
+            x[i] = x[i] ^ swap
+    for i in range(1, d):
+        x[i] = x[i] ^ x[i - 1]
+    turn = x[0] & 0
+    for b in range(bits - 1, 0, -1):
+        turn = turn ^ (((1 << b) - 1) & -((x[d - 1] >> b) & 1))
+    code = x[0] & 0
+    for b in range(bits - 1, -1, -1):
+        for i in range(d):
+            code = (code << 1) | (((x[i] ^ turn) >> b) & 1)
+    return code
+
+
+def hilbert(cells: list[Column], bits: int) -> Column:
+    """Hilbert codes, by Arrow batches: as expressions they would nest once for every bit and dimension."""
+    @F.pandas_udf("long")
+    def code(parts: pd.DataFrame) -> pd.Series:
+        return pd.Series(hilbert_of([parts[c].to_numpy(dtype="int64") for c in parts.columns], bits))
+
+    return code(F.struct(*(c.alias(f"c{i}") for i, c in enumerate(cells))))
+
+
+def decompose(lo: tuple[int, ...], hi: tuple[int, ...], bits: int, cap: int | None = 256, code_of=None) -> list[tuple[int, int]]:
     """Disjoint ascending closed intervals that cover the codes of all cells in the box. Whole blocks of the curve are opened largest
-    first until ``cap`` of them wait; what is then still open is taken whole. Without a cap the cover is exact."""
+    first until ``cap`` of them wait; what is then still open is taken whole. Without a cap the cover is exact. ``code_of``: another curve
+    on which each aligned block is one run of codes, by the codes of its cells."""
     d = len(lo)
     done, queue = [], [(-bits, 0, (0,) * d)]  # (minus level, first code, corner)
     while queue:
@@ -59,7 +92,9 @@ def decompose(lo: tuple[int, ...], hi: tuple[int, ...], bits: int, cap: int | No
             continue
         half = side >> 1
         for k in range(1 << d):
-            heapq.heappush(queue, (level + 1, first + k * half**d, tuple(c + half * ((k >> (d - 1 - i)) & 1) for i, c in enumerate(corner))))
+            at = tuple(c + half * ((k >> (d - 1 - i)) & 1) for i, c in enumerate(corner))
+            start = code_of(at, bits) // half**d * half**d if code_of else first + k * half**d
+            heapq.heappush(queue, (level + 1, start, at))
     out: list[tuple[int, int]] = []
     for a, b in sorted(done):
         if out and out[-1][1] + 1 == a:

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.boxes import any_of
-from ..functions.curves import cell, cell_of, decompose, morton
+from ..functions.curves import cell, cell_of, decompose, hilbert, hilbert_of, morton
 from ..model import BoxSpec, RangeQuery
 from .base import RangeIndex, segment_dir, tally
 
@@ -64,11 +64,13 @@ class ColumnCracker(RangeIndex):
 class _Curve(RangeIndex):
     """Boxes by the code of their centre's cell; queries grow by the extents: half of the largest on either side, or the whole."""
 
-    def __init__(self, df: DataFrame, spec: BoxSpec, bits: int = 10, mode: str = "cover", max_intervals: int | None = 256, extension: str = "half"):
+    def __init__(self, df: DataFrame, spec: BoxSpec, bits: int = 10, mode: str = "cover", max_intervals: int | None = 256, extension: str = "half", curve: str = "z"):
         super().__init__(df, BoxSpec(spec.keys, spec.d, "center"))
         if bits * spec.d > 62:
             raise ValueError("bits * dimensions must not exceed 62")
-        self.bits, self.mode, self.cap, self.extension = bits, mode, max_intervals, extension
+        if curve == "hilbert" and mode == "naive":
+            raise ValueError("the corners of a box do not bound its Hilbert codes")
+        self.bits, self.mode, self.cap, self.extension, self.curve = bits, mode, max_intervals, extension, curve
         self._coded = None
 
     @property
@@ -76,7 +78,7 @@ class _Curve(RangeIndex):
         """All boxes with their codes, written once."""
         if self._coded is None:
             s, domain = self.spec, self.stats[1]
-            code = morton([cell(s.at(i), *domain[i], self.bits) for i in range(s.d)], self.bits)
+            code = (hilbert if self.curve == "hilbert" else morton)([cell(s.at(i), *domain[i], self.bits) for i in range(s.d)], self.bits)
             path = segment_dir(self.df.sparkSession, "coded")
             out = self.df.withColumn("code", code)
             self._laid_out(out).write.parquet(path)
@@ -100,7 +102,7 @@ class _Curve(RangeIndex):
             from ..functions.curves import morton_of
 
             return [(morton_of(lo, self.bits), morton_of(hi, self.bits))]
-        return decompose(lo, hi, self.bits, None if self.mode == "exact" else self.cap)
+        return decompose(lo, hi, self.bits, None if self.mode == "exact" else self.cap, hilbert_of if self.curve == "hilbert" else None)
 
     def _in(self, found: list[tuple[int, int]]) -> DataFrame:
         code = F.col("code")

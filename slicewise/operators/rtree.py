@@ -1,4 +1,7 @@
-"""An R-tree packed by sort-tile-recursion: equal slabs by x, in each by y, in each by z, down to nodes of the capacity."""
+"""An R-tree packed by sort-tile-recursion: equal slabs by x, in each by y, in each by z, down to nodes of the capacity.
+
+``order``: ``sort`` by exact ranks; ``percentile`` by approximate cut points, which needs no total order and makes nodes of nearly the
+capacity; ``hilbert`` by runs of the Hilbert order of the centres."""
 
 from __future__ import annotations
 
@@ -8,6 +11,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..model import BoxSpec, RangeQuery
+from ..functions.curves import cell, hilbert
 from .base import RangeIndex, segment_dir
 
 
@@ -29,15 +33,29 @@ NODE_STEP = 1 << 20
 
 
 class StrRTree(RangeIndex):
-    def __init__(self, df: DataFrame, spec: BoxSpec, capacity: int = 60):
+    def __init__(self, df: DataFrame, spec: BoxSpec, capacity: int = 60, order: str = "sort"):
         super().__init__(df, spec)
-        self.capacity, self.levels = capacity, None
+        self.capacity, self.order, self.levels = capacity, order, None
 
-    def _pack(self) -> None:
-        s, d, n = self.spec, self.spec.d, self.stats[0]
-        leaves = max(1, math.ceil(n / self.capacity))
-        slabs = max(1, math.ceil(round(leaves ** (1 / d), 9)))
-        ids = list(s.keys)
+    def _by_percentiles(self, slabs: int):
+        """Slab numbers _s0, _s1, ... from cut points within the slabs before."""
+        out, s = self.df, self.spec
+        for i in range(s.d):
+            before = [f"_s{k}" for k in range(i)]
+            cuts = out.groupBy(*before).agg(F.percentile_approx(s.lo(i), [k / slabs for k in range(1, slabs)] or [1.0], 10000).alias("_cuts"))
+            out = out.join(cuts, before) if before else out.crossJoin(F.broadcast(cuts))
+            out = out.withColumn(f"_s{i}", F.size(F.filter("_cuts", lambda c, at=F.col(s.lo(i)): c < at)).cast("long")).drop("_cuts")
+        return out
+
+    def _by_hilbert(self, bits: int = 16):
+        s, domain = BoxSpec(self.spec.keys, self.spec.d, "center"), self.stats[1]
+        wide = min(bits, 62 // s.d)
+        code = hilbert([cell(s.at(i), domain[i][0], domain[i][1] + self.stats[2][i], wide) for i in range(s.d)], wide)
+        ranked = global_rank(self.df.withColumn("_h", code), ["_h", *s.keys], "_r")
+        return ranked.withColumn("_s0", F.floor(F.col("_r") / self.capacity).cast("long")).drop("_r", "_h")
+
+    def _by_ranks(self, slabs: int):
+        s, d, ids = self.spec, self.spec.d, list(self.spec.keys)
         out = global_rank(self.df, [s.lo(0), *ids], "_r")
         # slab sizes in rows, whole nodes each
         per = [self.capacity * slabs ** (d - 1 - i) for i in range(d)]
@@ -45,11 +63,24 @@ class StrRTree(RangeIndex):
         for i in range(1, d):
             w = Window.partitionBy(*(f"_s{k}" for k in range(i))).orderBy(s.lo(i), *ids)
             out = out.withColumn(f"_s{i}", F.floor((F.row_number().over(w) - 1) / per[i]).cast("long"))
+        return out
+
+    def _pack(self) -> None:
+        s, d, n = self.spec, self.spec.d, self.stats[0]
+        leaves = max(1, math.ceil(n / self.capacity))
+        slabs = max(1, math.ceil(round(leaves ** (1 / d), 9)))
+        if self.order == "hilbert":
+            out = self._by_hilbert()
+        elif self.order == "percentile":
+            out = self._by_percentiles(slabs)
+        else:
+            out = self._by_ranks(slabs)
+        steps = [c for c in out.columns if c in {f"_s{i}" for i in range(d)}]
         node = F.lit(0).cast("long")
-        for i in range(d):
-            node = node * NODE_STEP + F.col(f"_s{i}")
+        for c in steps:
+            node = node * NODE_STEP + F.col(c)
         where = segment_dir(self.df.sparkSession, "rtree")
-        packed = out.withColumn("node", node).drop(*(f"_s{i}" for i in range(d)))
+        packed = out.withColumn("node", node).drop(*steps)
         packed.repartitionByRange("node").sortWithinPartitions("node").write.parquet(where)
         self.rows = self.df.sparkSession.read.schema(packed.schema).parquet(where)
         box = lambda lo, hi: [f(F.col(c.format(i))).alias(c.format(i)) for i in range(d) for f, c in ((F.min, lo), (F.max, hi))]

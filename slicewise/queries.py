@@ -205,4 +205,4 @@ def k_knn(spark, sf):
     return best.select(F.row_number().over(Window.orderBy("d", "o_orderkey")).alias("rank"), "o_orderkey")
 
 
-from . import around, experiments  # noqa: E402,F401  they add their queries to those above
+from . import around, experiments, streams  # noqa: E402,F401  they add their queries to those above

@@ -58,6 +58,7 @@ CARRIERS = {
     "part2": Carrier("part", ("p_partkey",), (("p_size", "p_size"), ("p_retailprice", "p_retailprice")), ((0, 51), (900, 2100))),
     "doc1": Carrier("documents", ("doc_id",), (("n_chars", "n_chars"),), ((0, 20000),)),
     "price1": Carrier("orders", ("o_orderkey",), (("o_totalprice", "o_totalprice"),), ((0, 520000),)),
+    "bal1": Carrier("customer", ("c_custkey",), (("c_acctbal", "c_acctbal"),), ((-1000, 10000),)),
     "turn2": Carrier("conversations", ("conv_id", "turn"), (("conv_id", "conv_id + 1"), ("turn", "turn + length(text) / 100e0")), ((0, 200), (0, 12))),
     "page1": Carrier("pages", ("page_id",), (("least(length(url), length(html))", "greatest(length(url), length(html))"),), ((0, 20000),)),
 }
