@@ -55,11 +55,11 @@ def _and(part) -> str:
 
 _P = (5000.0,) * 3
 for _name, _f, _sql in (
-    ("p_disjoint", ~B.intersects(CENTER, U), "NOT (" + _and(lambda i: f"hi_{i} >= 4000e0 AND lo_{i} <= 6000e0") + ")"),
-    ("p_partial", B.partial(CENTER, U, (0, 2)), "hi_0 >= 4000e0 AND lo_0 <= 6000e0 AND hi_2 >= 4000e0 AND lo_2 <= 6000e0"),
-    ("p_extended", B.extended(CENTER, U, (1000.0,) * 3), _and(lambda i: f"lo_{i} BETWEEN 3000e0 AND 6000e0")),
+    ("p_disjoint", lambda: ~B.intersects(CENTER, U), "NOT (" + _and(lambda i: f"hi_{i} >= 4000e0 AND lo_{i} <= 6000e0") + ")"),
+    ("p_partial", lambda: B.partial(CENTER, U, (0, 2)), "hi_0 >= 4000e0 AND lo_0 <= 6000e0 AND hi_2 >= 4000e0 AND lo_2 <= 6000e0"),
+    ("p_extended", lambda: B.extended(CENTER, U, (1000.0,) * 3), _and(lambda i: f"lo_{i} BETWEEN 3000e0 AND 6000e0")),
 ):
-    put(_name, f"SELECT o_orderkey FROM {UNI} WHERE {_sql}", lambda spark, sf, f=_f: boxes(spark, sf, "uni3").where(f).select("o_orderkey"))
+    put(_name, f"SELECT o_orderkey FROM {UNI} WHERE {_sql}", lambda spark, sf, f=_f: boxes(spark, sf, "uni3").where(f()).select("o_orderkey"))
 
 
 _ORDER2, _PART2 = CARRIERS["order2"].spec, CARRIERS["part2"].spec
@@ -165,14 +165,17 @@ def grouped(name: str, sql: str, f) -> None:
 
 
 _FLAGS = ("l_returnflag", "l_linestatus")
-_N = F.count("*").alias("n")
+def _n():
+    return F.count("*").alias("n")
+
+
 put("a_extent_stats", f"SELECT {', '.join(f'min(hi_{i} - lo_{i}) AS least_{i}, max(hi_{i} - lo_{i}) AS most_{i}' for i in range(3))} FROM {UNI}", lambda spark, sf: boxes(spark, sf, "uni3").agg(*(f(F.col(f"hi_{i}") - F.col(f"lo_{i}")).alias(f"{n}_{i}") for i in range(3) for n, f in (("least", F.min), ("most", F.max)))))
 grouped("a_enclosing_box", f"l_returnflag, {', '.join(f'min(lo_{i}) AS lo_{i}, max(hi_{i}) AS hi_{i}' for i in range(3))} FROM {HITS} GROUP BY ALL", lambda h: h.groupBy("l_returnflag").agg(*(f(f"{e}_{i}").alias(f"{e}_{i}") for i in range(3) for e, f in (("lo", F.min), ("hi", F.max)))))
 grouped("a_distinct", f"qid, count(DISTINCT l_partkey) AS n FROM {HITS} GROUP BY qid", lambda h: h.groupBy("qid").agg(F.count_distinct("l_partkey").alias("n")))
-grouped("a_rollup", f"l_returnflag, l_linestatus, count(*) AS n FROM {HITS} GROUP BY ROLLUP (l_returnflag, l_linestatus)", lambda h: h.rollup(*_FLAGS).agg(_N))
-grouped("a_grouping_sets", f"l_returnflag, l_linestatus, count(*) AS n, CAST(grouping(l_returnflag, l_linestatus) AS BIGINT) AS which FROM {HITS} GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus))", lambda h: h.groupingSets([["l_returnflag"], ["l_linestatus"]], *_FLAGS).agg(_N, F.grouping_id().cast("long").alias("which")))
+grouped("a_rollup", f"l_returnflag, l_linestatus, count(*) AS n FROM {HITS} GROUP BY ROLLUP (l_returnflag, l_linestatus)", lambda h: h.rollup(*_FLAGS).agg(_n()))
+grouped("a_grouping_sets", f"l_returnflag, l_linestatus, count(*) AS n, CAST(grouping(l_returnflag, l_linestatus) AS BIGINT) AS which FROM {HITS} GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus))", lambda h: h.groupingSets([["l_returnflag"], ["l_linestatus"]], *_FLAGS).agg(_n(), F.grouping_id().cast("long").alias("which")))
 grouped("a_pivot", f"qid, {', '.join(f'''nullif(count(*) FILTER (WHERE l_returnflag = '{v}'), 0) AS {v}''' for v in 'ANR')} FROM {HITS} GROUP BY qid", lambda h: h.groupBy("qid").pivot("l_returnflag", ["A", "N", "R"]).count())
-grouped("a_having", f"l_returnflag, l_linestatus, count(*) AS n FROM {HITS} GROUP BY ALL HAVING count(*) > 3", lambda h: h.groupBy(*_FLAGS).agg(_N).where("n > 3"))
+grouped("a_having", f"l_returnflag, l_linestatus, count(*) AS n FROM {HITS} GROUP BY ALL HAVING count(*) > 3", lambda h: h.groupBy(*_FLAGS).agg(_n()).where("n > 3"))
 grouped("a_filter_agg", f"qid, count(*) FILTER (WHERE l_quantity > 25) AS n, max(CASE WHEN l_returnflag = 'N' THEN l_extendedprice END) AS top FROM {HITS} GROUP BY qid", lambda h: h.groupBy("qid").agg(F.count_if(F.col("l_quantity") > 25).alias("n"), F.max(F.when(F.col("l_returnflag") == "N", F.col("l_extendedprice"))).alias("top")))
 grouped("a_collect", f"qid, string_agg(CAST(l_orderkey AS VARCHAR), ',' ORDER BY l_orderkey) AS found FROM {HITS} GROUP BY qid", lambda h: h.groupBy("qid").agg(F.concat_ws(",", F.array_sort(F.collect_list("l_orderkey")).cast("array<string>")).alias("found")))
 grouped("a_percentile_exact", f"qid, quantile_cont(l_quantity, 0.5) AS p50 FROM {HITS} GROUP BY qid", lambda h: h.groupBy("qid").agg(F.percentile("l_quantity", 0.5).alias("p50")))
@@ -185,38 +188,39 @@ put("a_kll", None, lambda spark, sf: boxes(spark, sf, "trade3").agg(F.kll_sketch
 _ORDER = ("l_extendedprice", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
 _FULL = f"(PARTITION BY qid ORDER BY {', '.join(_ORDER)})"
 _TIED = "(PARTITION BY qid ORDER BY l_quantity)"
-_WF, _WT = Window.partitionBy("qid").orderBy(*_ORDER), Window.partitionBy("qid").orderBy("l_quantity")
-_WD = Window.partitionBy("qid").orderBy("day").rangeBetween(-30, 0)
+
+
+def _by(*order):
+    return Window.partitionBy("qid").orderBy(*order)
+
+
 _MICRO = "CAST(floor({} * 1000000e0) AS BIGINT)"
 for _name, _f, _sql in (
-    ("row_number", F.row_number().over(_WF).cast("long"), f"row_number() OVER {_FULL}"),
-    ("rank", F.rank().over(_WT).cast("long"), f"rank() OVER {_TIED}"),
-    ("dense_rank", F.dense_rank().over(_WT).cast("long"), f"dense_rank() OVER {_TIED}"),
-    ("ntile", F.ntile(7).over(_WF).cast("long"), f"ntile(7) OVER {_FULL}"),
-    ("percent_rank", F.floor(F.percent_rank().over(_WT) * 1e6).cast("long"), _MICRO.format(f"percent_rank() OVER {_TIED}")),
-    ("cume_dist", F.floor(F.cume_dist().over(_WT) * 1e6).cast("long"), _MICRO.format(f"cume_dist() OVER {_TIED}")),
-    ("lag", F.lag("l_orderkey").over(_WF), f"lag(l_orderkey) OVER {_FULL}"),
-    ("lead", F.lead("l_orderkey", 2).over(_WF), f"lead(l_orderkey, 2) OVER {_FULL}"),
-    ("first", F.first("l_orderkey").over(_WF), f"first_value(l_orderkey) OVER {_FULL}"),
-    ("last", F.last("l_orderkey").over(_WF.rowsBetween(0, Window.unboundedFollowing)), f"last_value(l_orderkey) OVER {_FULL[:-1]} ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING)"),
-    ("nth", F.nth_value("l_orderkey", 3).over(_WF), f"nth_value(l_orderkey, 3) OVER {_FULL}"),
-    ("running", F.count("*").over(_WF), f"count(*) OVER {_FULL}"),
-    ("moving", F.max("l_quantity").over(_WF.rowsBetween(-9, 0)), f"max(l_quantity) OVER {_FULL[:-1]} ROWS BETWEEN 9 PRECEDING AND CURRENT ROW)"),
-    ("range", F.count("*").over(_WD), "count(*) OVER (PARTITION BY qid ORDER BY day RANGE BETWEEN 30 PRECEDING AND CURRENT ROW)"),
+    ("row_number", lambda: F.row_number().over(_by(*_ORDER)).cast("long"), f"row_number() OVER {_FULL}"),
+    ("rank", lambda: F.rank().over(_by("l_quantity")).cast("long"), f"rank() OVER {_TIED}"),
+    ("dense_rank", lambda: F.dense_rank().over(_by("l_quantity")).cast("long"), f"dense_rank() OVER {_TIED}"),
+    ("ntile", lambda: F.ntile(7).over(_by(*_ORDER)).cast("long"), f"ntile(7) OVER {_FULL}"),
+    ("percent_rank", lambda: F.floor(F.percent_rank().over(_by("l_quantity")) * 1e6).cast("long"), _MICRO.format(f"percent_rank() OVER {_TIED}")),
+    ("cume_dist", lambda: F.floor(F.cume_dist().over(_by("l_quantity")) * 1e6).cast("long"), _MICRO.format(f"cume_dist() OVER {_TIED}")),
+    ("lag", lambda: F.lag("l_orderkey").over(_by(*_ORDER)), f"lag(l_orderkey) OVER {_FULL}"),
+    ("lead", lambda: F.lead("l_orderkey", 2).over(_by(*_ORDER)), f"lead(l_orderkey, 2) OVER {_FULL}"),
+    ("first", lambda: F.first("l_orderkey").over(_by(*_ORDER)), f"first_value(l_orderkey) OVER {_FULL}"),
+    ("last", lambda: F.last("l_orderkey").over(_by(*_ORDER).rowsBetween(0, Window.unboundedFollowing)), f"last_value(l_orderkey) OVER {_FULL[:-1]} ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING)"),
+    ("nth", lambda: F.nth_value("l_orderkey", 3).over(_by(*_ORDER)), f"nth_value(l_orderkey, 3) OVER {_FULL}"),
+    ("running", lambda: F.count("*").over(_by(*_ORDER)), f"count(*) OVER {_FULL}"),
+    ("moving", lambda: F.max("l_quantity").over(_by(*_ORDER).rowsBetween(-9, 0)), f"max(l_quantity) OVER {_FULL[:-1]} ROWS BETWEEN 9 PRECEDING AND CURRENT ROW)"),
+    ("range", lambda: F.count("*").over(_by("day").rangeBetween(-30, 0)), "count(*) OVER (PARTITION BY qid ORDER BY day RANGE BETWEEN 30 PRECEDING AND CURRENT ROW)"),
 ):
-    grouped(f"w_{_name}", f"qid, {KEYS}, {_sql} AS v FROM (SELECT *, CAST(lo_1 AS INTEGER) AS day FROM {HITS})", lambda h, f=_f: h.withColumn("day", F.col("lo_1").cast("int")).select("qid", *T.keys, f.alias("v")))
+    grouped(f"w_{_name}", f"qid, {KEYS}, {_sql} AS v FROM (SELECT *, CAST(lo_1 AS INTEGER) AS day FROM {HITS})", lambda h, f=_f: h.withColumn("day", F.col("lo_1").cast("int")).select("qid", *T.keys, f().alias("v")))
 
 # top-k, order, set operators
 
-_C0 = cell(F.col("lo_0"), 0.0, 10000.0, 4).alias("c")
-
-
 @query(f"SELECT c, count(*) AS n FROM (SELECT CAST(floor(lo_0 / 625e0) AS BIGINT) AS c FROM {UNI}) GROUP BY c ORDER BY n DESC, c LIMIT 5")
 def k_topk(spark, sf):
-    return boxes(spark, sf, "uni3").groupBy(_C0).agg(_N).orderBy(F.desc("n"), "c").limit(5)
+    return boxes(spark, sf, "uni3").groupBy(cell(F.col("lo_0"), 0.0, 10000.0, 4).alias("c")).agg(_n()).orderBy(F.desc("n"), "c").limit(5)
 
 
-grouped("k_topk_per_group", f"qid, {KEYS} FROM (SELECT *, row_number() OVER {_FULL} AS r FROM {HITS}) WHERE r <= 3", lambda h: h.withColumn("r", F.row_number().over(_WF)).where("r <= 3").select("qid", *T.keys))
+grouped("k_topk_per_group", f"qid, {KEYS} FROM (SELECT *, row_number() OVER {_FULL} AS r FROM {HITS}) WHERE r <= 3", lambda h: h.withColumn("r", F.row_number().over(_by(*_ORDER))).where("r <= 3").select("qid", *T.keys))
 put("k_sort", f"SELECT o_orderkey, lo_0 FROM {UNI}", lambda spark, sf: boxes(spark, sf, "uni3").select("o_orderkey", "lo_0").orderBy("lo_0", "o_orderkey"))
 put("k_offset", f"SELECT o_orderkey, lo_0 FROM {UNI} ORDER BY lo_0, o_orderkey LIMIT 10 OFFSET 5", lambda spark, sf: boxes(spark, sf, "uni3").select("o_orderkey", "lo_0").orderBy("lo_0", "o_orderkey").offset(5).limit(10))
 for _name, _f, _sql in (
@@ -231,29 +235,41 @@ for _name, _f, _sql in (
 
 # functions
 
-_SHARED = [F.greatest(F.lit(0.0), F.least(F.col(f"hi_{i}"), F.lit(6000.0)) - F.greatest(F.col(f"lo_{i}"), F.lit(4000.0))) for i in range(3)]
-_OVER, _OVER_SQL = _SHARED[0] * _SHARED[1] * _SHARED[2], " * ".join(f"greatest(0e0, least(hi_{i}, 6000e0) - greatest(lo_{i}, 4000e0))" for i in range(3))
+
+
+def _over():
+    """Volume a box shares with the cube in the middle."""
+    side = [F.greatest(F.lit(0.0), F.least(F.col(f"hi_{i}"), F.lit(6000.0)) - F.greatest(F.col(f"lo_{i}"), F.lit(4000.0))) for i in range(3)]
+    return side[0] * side[1] * side[2]
+
+
+_OVER_SQL = " * ".join(f"greatest(0e0, least(hi_{i}, 6000e0) - greatest(lo_{i}, 4000e0))" for i in range(3))
 _VOL_SQL = "(hi_0 - lo_0) * (hi_1 - lo_1) * (hi_2 - lo_2)"
 _DIST_SQL = " + ".join(f"greatest(0e0, lo_{i} - 5000e0, 5000e0 - hi_{i}) * greatest(0e0, lo_{i} - 5000e0, 5000e0 - hi_{i})" for i in range(3))
 for _name, _f, _sql in (
-    ("volume", B.volume(U), _VOL_SQL),
-    ("center", (F.col("lo_0") + F.col("hi_0")) / 2, "(lo_0 + hi_0) / 2"),
-    ("overlap", _OVER, _OVER_SQL),
-    ("mindist", B.min_distance2(_P, U), _DIST_SQL),
-    ("iou", _OVER * 1e12 / (B.volume(U) + 8e9 - _OVER), f"({_OVER_SQL}) * 1e12 / ({_VOL_SQL} + 8e9 - ({_OVER_SQL}))"),
+    ("volume", lambda: B.volume(U), _VOL_SQL),
+    ("center", lambda: (F.col("lo_0") + F.col("hi_0")) / 2, "(lo_0 + hi_0) / 2"),
+    ("overlap", lambda: _over(), _OVER_SQL),
+    ("mindist", lambda: B.min_distance2(_P, U), _DIST_SQL),
+    ("iou", lambda: _over() * 1e12 / (B.volume(U) + 8e9 - _over()), f"({_OVER_SQL}) * 1e12 / ({_VOL_SQL} + 8e9 - ({_OVER_SQL}))"),
 ):
-    put(f"f_{_name}", f"SELECT o_orderkey, CAST(floor({_sql}) AS BIGINT) AS v FROM {UNI}", lambda spark, sf, f=_f: boxes(spark, sf, "uni3").select("o_orderkey", F.floor(f).cast("long").alias("v")))
+    put(f"f_{_name}", f"SELECT o_orderkey, CAST(floor({_sql}) AS BIGINT) AS v FROM {UNI}", lambda spark, sf, f=_f: boxes(spark, sf, "uni3").select("o_orderkey", F.floor(f()).cast("long").alias("v")))
+
+
+
+def _two():
+    return [cell(F.col(f"lo_{i}"), 0.0, 10000.0, 8) for i in range(2)]
+
 
-_TWO = [cell(F.col(f"lo_{i}"), 0.0, 10000.0, 8) for i in range(2)]
 _TWO_SQL = f"(SELECT o_orderkey, {', '.join(f'CAST(floor(lo_{i} / 39.0625e0) AS BIGINT) AS c{i}' for i in range(2))} FROM {UNI})"
-put("f_morton2", f"SELECT o_orderkey, CAST({' + '.join(f'((c{i} // {1 << b}) % 2) * {1 << (2 * b + 1 - i)}' for b in range(8) for i in range(2))} AS BIGINT) AS code FROM {_TWO_SQL}", lambda spark, sf: boxes(spark, sf, "uni3").select("o_orderkey", morton(_TWO, 8).alias("code")))
+put("f_morton2", f"SELECT o_orderkey, CAST({' + '.join(f'((c{i} // {1 << b}) % 2) * {1 << (2 * b + 1 - i)}' for b in range(8) for i in range(2))} AS BIGINT) AS code FROM {_TWO_SQL}", lambda spark, sf: boxes(spark, sf, "uni3").select("o_orderkey", morton(_two(), 8).alias("code")))
 
 
 @query(f"SELECT o_orderkey, c0, c1 FROM {_TWO_SQL}")
 def f_unmorton(spark, sf):
     from .functions.curves import unmorton
 
-    coded = boxes(spark, sf, "uni3").select("o_orderkey", morton(_TWO, 8).alias("code"))
+    coded = boxes(spark, sf, "uni3").select("o_orderkey", morton(_two(), 8).alias("code"))
     return coded.select("o_orderkey", *(c.alias(f"c{i}") for i, c in enumerate(unmorton(F.col("code"), 2, 8))))
 
 

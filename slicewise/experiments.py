@@ -82,14 +82,19 @@ def m_extended_candidates(spark, sf):
 
 
 _CELLS = ((6, 5, 3), (11, 9, 8))
-_CODE = [cell((F.col(f"lo_{i}") + F.col(f"hi_{i}")) / 2, 0.0, 10000.0, 4) for i in range(3)]
+
+
+def _code():
+    return [cell((F.col(f"lo_{i}") + F.col(f"hi_{i}")) / 2, 0.0, 10000.0, 4) for i in range(3)]
+
+
 _CODED = f"(SELECT o_orderkey, {', '.join(f'CAST(least(15, floor((lo_{i} + hi_{i}) / 2 / 625e0)) AS BIGINT) AS c{i}' for i in range(3))} FROM {UNI})"
 _BITS = " + ".join(f"((c{i} // {1 << b}) % 2) * {1 << (3 * b + 2 - i)}" for b in range(4) for i in range(3))
 
 
 @query(f"SELECT o_orderkey FROM {_CODED} WHERE {_BITS} BETWEEN {morton_of(_CELLS[0], 4)} AND {morton_of(_CELLS[1], 4)}")
 def c_naive_interval_candidates(spark, sf):
-    return boxes(spark, sf, "uni3").where(morton(_CODE, 4).between(*(morton_of(c, 4) for c in _CELLS))).select("o_orderkey")
+    return boxes(spark, sf, "uni3").where(morton(_code(), 4).between(*(morton_of(c, 4) for c in _CELLS))).select("o_orderkey")
 
 
 @query(f"SELECT o_orderkey FROM {_CODED} WHERE " + " AND ".join(f"c{i} BETWEEN {_CELLS[0][i]} AND {_CELLS[1][i]}" for i in range(3)))
@@ -97,7 +102,7 @@ def c_interval_hits(spark, sf):
     """Boxes whose code lies in the exact intervals of a box of cells: those whose cell lies in it."""
     found = decompose(*_CELLS, 4, None)
     rows = F.broadcast(spark.createDataFrame(found, "a long, b long"))
-    return boxes(spark, sf, "uni3").withColumn("code", morton(_CODE, 4)).join(rows, F.col("code").between(F.col("a"), F.col("b")), "left_semi").select("o_orderkey")
+    return boxes(spark, sf, "uni3").withColumn("code", morton(_code(), 4)).join(rows, F.col("code").between(F.col("a"), F.col("b")), "left_semi").select("o_orderkey")
 
 
 _PQ = workload.uniform(CARRIERS["price1"].domain, 3, 0.05)
