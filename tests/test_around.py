@@ -58,10 +58,13 @@ def test_growing_index_finds_boxes_wider_than_those_before(spark):
     index = GrowingIndex(S2, most=2, tau=5)
     with pytest.raises(ValueError):
         index.query(q)
+    seen = []
     for rows in ([(i, i / 10, i / 10 + 0.1, 0.0, 1.0) for i in range(100)], [(200, 1.0, 4.0, 1.0, 2.0)], [(201, -50.0, 50.0, 3.0, 9.0)]):
         index.append(spark.createDataFrame(rows, SCHEMA2))
+        seen += rows
         found = sorted(r["id"] for r in index.query(q).collect())
-    assert len(index.parts) == 1 and found[-2:] == [200, 201] and len(found) == 23
+    want = [i for i, a, b, c, d in seen if b >= 3 and a <= 5 and d >= 0 and c <= 3]
+    assert len(index.parts) == 1 and want[-2:] == [200, 201] and found == want
 
 
 @pytest.mark.parametrize("order", ["percentile", "hilbert"])
