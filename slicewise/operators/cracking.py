@@ -9,56 +9,115 @@ from __future__ import annotations
 import bisect
 import math
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.boxes import any_of
 from ..functions.curves import cell, cell_of, decompose, hilbert, hilbert_of, morton
 from ..model import BoxSpec, RangeQuery
-from .base import RangeIndex, segment_dir, tally
+from .base import RangeIndex, between, segment_dir, tally
 
 
 class Pieces:
-    """Piece bounds over one column, with the rows of each piece."""
+    """Piece bounds over the column ``at``, with the rows of each piece and the table that holds them.
 
-    def __init__(self, n: int):
+    A piece is read from where it was last written: the source at first, then the segment of the query that first took it whole."""
+
+    def __init__(self, source: DataFrame, at: Column, n: int):
+        self.at = at
         self.bounds: list[float] = []
         self.n = [n]
+        self.home = [source]
+        self.own = [False]  # whether ``home`` was written for this very piece
+
+    def span(self, p: int) -> tuple[float, float]:
+        return (self.bounds[p - 1] if p else -math.inf), (self.bounds[p] if p < len(self.bounds) else math.inf)
 
-    def crack(self, df: DataFrame, at, ends: list[float]) -> tuple[int, int]:
+    def crack(self, ends: list[float]) -> tuple[int, int]:
         """Adds the ends; returns rows in the pieces they fall in, and the cuts made."""
-        new = sorted({e for e in ends if e not in self.bounds})
+        new = sorted({*ends}.difference(self.bounds))
         if not new:
             return 0, 0
-        touched = sorted({bisect.bisect_right(self.bounds, e) for e in new})
-        parts = []
-        for p in touched:
-            lo, hi = (self.bounds[p - 1] if p else -math.inf), (self.bounds[p] if p < len(self.bounds) else math.inf)
-            own = [e for e in new if lo < e < hi]
-            parts.append((p, lo, hi, own))
-        live = [x for x in parts if self.n[x[0]]]
+        fall: dict[int, list[float]] = {}
+        for e in new:
+            fall.setdefault(bisect.bisect_right(self.bounds, e), []).append(e)
+        by_home: dict[int, list[int]] = {}
+        for p in fall:
+            if self.n[p]:
+                by_home.setdefault(id(self.home[p]), []).append(p)
         counts: dict[tuple[int, int], int] = {}
-        if live:
-            where = lambda lo, hi: (F.lit(True) if lo == -math.inf else at >= lo) & (F.lit(True) if hi == math.inf else at < hi)
-            for r in tally(df, [(where(lo, hi), at.cast("double"), own) for _, lo, hi, own in live], []):
-                counts[live[r["_part"]][0], r["_cell"]] = r["n"]
-        moved = sum(self.n[p] for p, *_ in parts)
-        for p, _, _, own in reversed(parts):
-            self.n[p : p + 1] = [counts.get((p, k), 0) for k in range(len(own) + 1)]
-            self.bounds[p:p] = own
+        for ps in by_home.values():
+            for r in tally(self.home[ps[0]], [(between(self.at, *self.span(p)), self.at.cast("double"), fall[p]) for p in ps], []):
+                counts[ps[r["_part"]], r["_cell"]] = r["n"]
+        moved = sum(self.n[p] for p in fall)
+        for p in sorted(fall, reverse=True):
+            k = len(fall[p]) + 1
+            self.n[p : p + 1] = [counts.get((p, i), 0) for i in range(k)]
+            self.home[p : p + 1] = [self.home[p]] * k
+            self.own[p : p + 1] = [False] * k
+            self.bounds[p:p] = fall[p]
         return moved, len(new)
 
+    def within(self, spans: list[tuple[float, float]]) -> list[int]:
+        """Pieces with rows in half-open spans whose ends are bounds."""
+        return [p for a, b in spans for p in range(bisect.bisect_right(self.bounds, a), bisect.bisect_left(self.bounds, b) + 1) if self.n[p]]
+
+    def by_home(self, pieces: list[int]) -> list[tuple[DataFrame, list[tuple[float, float]]]]:
+        """Each table with the spans to read from it, neighbours put together."""
+        out: dict[int, tuple[DataFrame, list[tuple[float, float]]]] = {}
+        for p in sorted(pieces):
+            spans = out.setdefault(id(self.home[p]), (self.home[p], []))[1]
+            lo, hi = self.span(p)
+            if spans and spans[-1][1] == lo:
+                spans[-1] = (spans[-1][0], hi)
+            else:
+                spans.append((lo, hi))
+        return list(out.values())
+
+    def write(self, pieces: list[int], read, name: str) -> int:
+        """Puts pieces that share a table with others into one sorted segment; returns the rows written."""
+        new = [p for p in pieces if not self.own[p]]
+        if not new:
+            return 0
+        rows = read(self.by_home(new))
+        path = segment_dir(rows.sparkSession, name)
+        rows.sortWithinPartitions(self.at).write.parquet(path)
+        segment = rows.sparkSession.read.schema(rows.schema).parquet(path)
+        for p in new:
+            self.home[p], self.own[p] = segment, True
+        return sum(self.n[p] for p in new)
+
+
+def _union(parts: list[DataFrame]) -> DataFrame:
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
+
 
 class ColumnCracker(RangeIndex):
-    """One dimension of points: below the range first, above it last, the answer between."""
+    """One dimension of points: below the range first, above it last, the answer between. ``policy``: ``touched_only`` writes a
+    query's pieces to a sorted segment, ``virtual`` only cuts."""
+
+    def __init__(self, df: DataFrame, spec: BoxSpec, policy: str = "touched_only"):
+        super().__init__(df, spec)
+        self.policy, self.pieces = policy, None
+
+    def _read(self, homes) -> DataFrame:
+        return _union([rows.where(any_of([between(self.spec.at(0), a, b) for a, b in spans])) for rows, spans in homes])
 
     def candidates(self, q: RangeQuery) -> DataFrame:
-        if not hasattr(self, "pieces"):
-            self.pieces = Pieces(self.stats[0])
-        at, ends = self.spec.at(0), [q.lo[0], math.nextafter(q.hi[0], math.inf)]
-        moved, cuts = self.pieces.crack(self.df, at, ends)
+        if self.pieces is None:
+            self.pieces = Pieces(self.df, self.spec.at(0), self.stats[0])
+        ends = (q.lo[0], math.nextafter(q.hi[0], math.inf))
+        moved, cuts = self.pieces.crack(list(ends))
         self.counts.update(moved=moved, cuts=cuts)
-        return self.df.where((at >= ends[0]) & (at < ends[1]))
+        met = self.pieces.within([ends])
+        if not met:
+            return self.df.where(F.lit(False))
+        if self.policy == "touched_only":
+            self.counts["written"] += self.pieces.write(met, self._read, "pieces")
+        return self._read(self.pieces.by_home(met))
 
 
 class _Curve(RangeIndex):
@@ -104,31 +163,48 @@ class _Curve(RangeIndex):
             return [(morton_of(lo, self.bits), morton_of(hi, self.bits))]
         return decompose(lo, hi, self.bits, None if self.mode == "exact" else self.cap, hilbert_of if self.curve == "hilbert" else None)
 
-    def _in(self, found: list[tuple[int, int]]) -> DataFrame:
-        code = F.col("code")
+    def _in(self, found: list[tuple[int, int]], source: DataFrame | None = None) -> DataFrame:
+        """Rows of ``source`` (all coded boxes) whose code is in one of the disjoint closed intervals, ascending."""
+        code, rows = F.col("code"), self.coded if source is None else source
         if len(found) <= 32:
-            return self.coded.where(any_of([code.between(a, b) for a, b in found])).drop("code")
-        # sorted bounds and a look-up of the code among them: the intervals are capped, so the literal is bounded
+            return rows.where(any_of([code.between(a, b) for a, b in found]))
+        # by blocks of codes, an equi-join; the intervals are capped, so what is broadcast is bounded
         shift = max(0, self.bits * self.spec.d - 12)
-        by_block: dict[int, list[tuple[int, int]]] = {}
-        for a, b in found:
-            for block in range(a >> shift, (b >> shift) + 1):
-                by_block.setdefault(block, []).append((a, b))
-        rows = self.df.sparkSession.createDataFrame([(k, a, b) for k, v in by_block.items() for a, b in v], "_block long, _a long, _b long")
-        return self.coded.join(F.broadcast(rows), (F.shiftright(code, shift) == F.col("_block")) & code.between(F.col("_a"), F.col("_b")), "left_semi").drop("code")
+        by_block = [(block, a, b) for a, b in found for block in range(a >> shift, (b >> shift) + 1)]
+        known = self.df.sparkSession.createDataFrame(by_block, "_block long, _a long, _b long")
+        near = rows.where(code.between(found[0][0], found[-1][1]))
+        return near.join(F.broadcast(known), (F.shiftright(code, shift) == F.col("_block")) & code.between(F.col("_a"), F.col("_b")), "left_semi")
 
 
 class CurveCracking(_Curve):
+    """Pieces of codes, cut at the interval ends of each query. ``policy``: ``touched_only`` writes a query's pieces to a segment of
+    their own, sorted by code, so that a region asked for again is read from there; ``virtual`` only cuts."""
+
+    def __init__(self, df: DataFrame, spec: BoxSpec, bits: int = 10, policy: str = "touched_only", **options):
+        super().__init__(df, spec, bits, **options)
+        if bits * spec.d > 52:
+            raise ValueError("bits * dimensions must not exceed 52, so that piece bounds are exact")
+        self.policy, self.pieces = policy, None
+
+    def _read(self, homes) -> DataFrame:
+        top = 1 << self.bits * self.spec.d
+        return _union([self._in([(int(max(a, 0)), int(min(b, top)) - 1) for a, b in spans], rows) for rows, spans in homes])
+
     def candidates(self, q: RangeQuery) -> DataFrame:
-        if not hasattr(self, "pieces"):
-            self.pieces = Pieces(self.stats[0])
+        if self.pieces is None:
+            self.pieces = Pieces(self.coded, F.col("code"), self.stats[0])
             self.counts["encoded"] += self.stats[0]
-        found = self.intervals(q)
-        if not found:
+        spans = [(float(a), float(b + 1)) for a, b in self.intervals(q)]
+        if not spans:
+            return self.df.where(F.lit(False))
+        moved, cuts = self.pieces.crack([e for span in spans for e in span])
+        self.counts.update(moved=moved, cuts=cuts, intervals=len(spans))
+        met = self.pieces.within(spans)
+        if not met:
             return self.df.where(F.lit(False))
-        moved, cuts = self.pieces.crack(self.coded, F.col("code"), [float(e) for a, b in found for e in (a, b + 1)])
-        self.counts.update(moved=moved, cuts=cuts, intervals=len(found))
-        return self._in(found)
+        if self.policy == "touched_only":
+            self.counts["written"] += self.pieces.write(met, self._read, "pieces")
+        return self._read(self.pieces.by_home(met)).drop("code")
 
 
 class SortedCurve(_Curve):
@@ -140,4 +216,4 @@ class SortedCurve(_Curve):
     def candidates(self, q: RangeQuery) -> DataFrame:
         found = self.intervals(q)
         self.counts["intervals"] += len(found)
-        return self._in(found) if found else self.df.where(F.lit(False))
+        return self._in(found).drop("code") if found else self.df.where(F.lit(False))

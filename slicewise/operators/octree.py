@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions.boxes import any_of
 from ..model import BoxSpec, RangeQuery
-from .base import RangeIndex, between
+from .base import RangeIndex, between, segment_dir
 
 
 @dataclass(eq=False)
@@ -19,15 +19,20 @@ class Cell:
     hi: tuple[float, ...]
     depth: int
     n: int
+    home: DataFrame | None = None  # the table that holds the cell's boxes; the source if none
+    own: bool = False  # whether that table was written for this cell
 
 
 class IncrementalOctree(RangeIndex):
-    """assign: ``center`` (queries grow by half the largest extents) or ``replicate`` (a box is in every cell it meets; answers are
+    """Cells that a query splits and reads are written, those of one table together, to a segment of their own (``policy``
+    ``touched_only``; ``virtual`` writes nothing), so a later query reads, splits and moves only what lies in them.
+
+    assign: ``center`` (queries grow by half the largest extents) or ``replicate`` (a box is in every cell it meets; answers are
     taken from the one cell that holds the low corner of what box and query share, so none comes twice)."""
 
-    def __init__(self, df: DataFrame, spec: BoxSpec, capacity: int = 60, max_depth: int = 20, levels_per_query: int = 1, assign: str = "center"):
+    def __init__(self, df: DataFrame, spec: BoxSpec, capacity: int = 60, max_depth: int = 20, levels_per_query: int = 1, assign: str = "center", policy: str = "touched_only"):
         super().__init__(df, BoxSpec(spec.keys, spec.d, "center"))
-        self.capacity, self.max_depth, self.levels, self.assign = capacity, max_depth, levels_per_query, assign
+        self.capacity, self.max_depth, self.levels, self.assign, self.policy = capacity, max_depth, levels_per_query, assign, policy
         self.cells: list[Cell] = []
 
     def _start(self) -> None:
@@ -57,10 +62,12 @@ class IncrementalOctree(RangeIndex):
             mid = tuple((a + b) / 2 for a, b in zip(c.lo, c.hi))
             for k in range(1 << d):
                 up = [(k >> i) & 1 for i in range(d)]
-                new.append(Cell(tuple(m if u else a for a, m, u in zip(c.lo, mid, up)), tuple(b if u else m for b, m, u in zip(c.hi, mid, up)), c.depth + 1, 0))
-        rows = self.df.where(any_of([self._has(c) for c in cells])).agg(*(F.count_if(self._has(c)).alias(f"c{k}") for k, c in enumerate(new))).first()
-        for k, c in enumerate(new):
-            c.n = rows[f"c{k}"]
+                new.append(Cell(tuple(m if u else a for a, m, u in zip(c.lo, mid, up)), tuple(b if u else m for b, m, u in zip(c.hi, mid, up)), c.depth + 1, 0, c.home))
+        for home, own in self._by_home(new):
+            parents = [c for c in cells if c.home is own[0].home]
+            rows = home.where(any_of([self._has(c) for c in parents])).agg(*(F.count_if(self._has(c)).alias(f"c{k}") for k, c in enumerate(own))).first()
+            for k, c in enumerate(own):
+                c.n = rows[f"c{k}"]
         self.counts["moved"] += sum(c.n for c in cells)
         self.counts["reads"] += d * sum(c.n for c in cells)
         self.cells = [c for c in self.cells if not any(c is x for x in cells)] + [c for c in new if c.n]
@@ -78,10 +85,33 @@ class IncrementalOctree(RangeIndex):
         self.counts["candidates"] += sum(c.n for c in met)
         if not met:
             return self.df.where(F.lit(False))
-        if self.assign == "center":
-            return self.df.where(any_of([self._has(c) for c in met]))
+        if self.policy == "touched_only":
+            self._write([c for c in met if not c.own])
         corner = [F.greatest(F.col(self.spec.lo(i)), F.lit(q.lo[i])) for i in range(self.spec.d)]
-        return self.df.where(any_of([self._has(c) & _corner_in(corner, c) for c in met]))
+        wanted = self._has if self.assign == "center" else (lambda c: self._has(c) & _corner_in(corner, c))
+        out = None
+        for home, own in self._by_home(met):
+            part = home.where(any_of([wanted(c) for c in own]))
+            out = part if out is None else out.unionByName(part)
+        return out
+
+    def _by_home(self, cells: list[Cell]) -> list[tuple[DataFrame, list[Cell]]]:
+        out: dict[int, tuple[DataFrame, list[Cell]]] = {}
+        for c in cells:
+            home = self.df if c.home is None else c.home
+            out.setdefault(id(home), (home, []))[1].append(c)
+        return list(out.values())
+
+    def _write(self, cells: list[Cell]) -> None:
+        """One segment for each table they lie in: a box in several cells is written once to it, and no table holds a box twice."""
+        for home, own in self._by_home(cells):
+            path = segment_dir(home.sparkSession, "cells")
+            anchors = [self.spec.at(i) for i in range(self.spec.d)]
+            home.where(any_of([self._has(c) for c in own])).sortWithinPartitions(*anchors).write.parquet(path)
+            segment = home.sparkSession.read.schema(home.schema).parquet(path)
+            self.counts["written"] += sum(c.n for c in own)
+            for c in own:
+                c.home, c.own = segment, True
 
 
 def _corner_in(corner, c: Cell):
