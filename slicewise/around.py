@@ -14,7 +14,7 @@ from .operators.nested import NestedSlicingIndex
 from .plans import workload
 from .queries import QUERIES, SQL, hits_sql, load, query
 from .sources.carriers import CARRIERS, boxes, boxes_sql
-from .sources.files import read_boxes, write_boxes, write_segments
+from .sources.files import read_boxes, scan_files, write_boxes, write_segments
 
 T, U = CARRIERS["trade3"].spec, CARRIERS["uni3"].spec
 KEYS = ", ".join(T.keys)
@@ -87,6 +87,14 @@ def s_partitioned_sink(spark, sf):
     return spark.read.parquet(write_segments(boxes(spark, sf, "uni3"), ["lo_0"], segment_dir(spark, "ranges"))).select("o_orderkey", "lo_0")
 
 
+@query(f"SELECT o_orderkey FROM {UNI} WHERE {_and(lambda i: f'hi_{i} >= 4000e0 AND lo_{i} <= 6000e0')}")
+def s_scan_files(spark, sf):
+    """Only files whose range of lo_0 can hold answers are opened."""
+    written = spark.read.parquet(write_segments(boxes(spark, sf, "uni3"), ["lo_0"], segment_dir(spark, "ranges")))
+    spans = written.groupBy(F.input_file_name().alias("path")).agg(F.min("lo_0").alias("a"), F.max("hi_0").alias("b")).where("a <= 6000 AND b >= 4000")
+    return scan_files(spark, [r["path"] for r in spans.collect()], written.schema, RangeQuery(0, (4000.0,) * 3, (6000.0,) * 3), CARRIERS["uni3"].spec).select("o_orderkey")
+
+
 # joins
 
 _UQ = load("uni3", 1e-3, 20)

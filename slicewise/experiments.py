@@ -7,11 +7,13 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from .functions.boxes import intersects
 from .functions.curves import cell, decompose, morton, morton_of
 from .model import RangeQuery
 from .operators.base import FullScan, tally
 from .operators.cracking import ColumnCracker, CurveCracking, SortedCurve
 from .operators.grid import UniformGrid
+from .operators.joins import range_broadcast
 from .operators.nested import NestedSlicingIndex
 from .operators.octree import IncrementalOctree
 from .operators.rtree import StrRTree
@@ -186,6 +188,77 @@ def e1_replication_factor(spark, sf):
 
 QUERIES["e1_candidates_rtree"] = lambda spark, sf: spark.createDataFrame(trace(boxes(spark, sf, "trade3"), T, ["rtree"], W1), TRACE).select("qid", F.col("candidates").alias("n"))
 
+def _span_sql(i: int) -> str:
+    return f"generate_series(CAST({_CELL.format(x=f'lo_{i}', i=i)} AS BIGINT), CAST({_CELL.format(x=f'hi_{i}', i=i)} AS BIGINT)) AS r_{i}"
+
+
+@query(f"""{_HEAD}, r AS (SELECT {', '.join(_span_sql(i) for i in range(3))} FROM b, s), x AS (SELECT unnest(r_0) AS g_0, r_1, r_2 FROM r), y AS (SELECT g_0, unnest(r_1) AS g_1, r_2 FROM x), z AS (SELECT g_0, g_1, unnest(r_2) AS g_2 FROM y)
+SELECT CAST(g_0 AS INTEGER) AS g_0, CAST(g_1 AS INTEGER) AS g_1, CAST(g_2 AS INTEGER) AS g_2, count(*) AS n FROM z GROUP BY ALL""")
+def g_replicas(spark, sf):
+    """Replicas in each cell."""
+    index = UniformGrid(boxes(spark, sf, "trade3"), T, assign="replicate")
+    return index.cells.groupBy("g_0", "g_1", "g_2").agg(F.count("*").alias("n"))
+
+
+_REF = ", ".join(f"CAST({_CELL.format(x=f'greatest(lo_{i}, {_Q.lo[i]!r}e0)', i=i)} AS INTEGER) AS g_{i}" for i in range(3))
+
+
+@query(f"{_HEAD} SELECT {_REF}, count(*) AS n FROM b, s WHERE {' AND '.join(f'hi_{i} >= {_Q.lo[i]!r}e0 AND lo_{i} <= {_Q.hi[i]!r}e0' for i in range(3))} GROUP BY ALL")
+def g_refpoint_hits(spark, sf):
+    """Hits of one query by the cell that counts them."""
+    index = UniformGrid(boxes(spark, sf, "trade3"), T, assign="replicate", dedupe="refpoint")
+    return index.in_cells(_Q).where(intersects(_Q, T)).groupBy("g_0", "g_1", "g_2").agg(F.count("*").alias("n"))
+
+
+# the octree's cells, after queries for everything
+
+_WHOLE = RangeQuery(0, (-1e9,) * 3, (1e9,) * 3)
+_MID = ", ".join(f"min((lo_{i} + hi_{i}) / 2) AS a_{i}, (min((lo_{i} + hi_{i}) / 2) + max((lo_{i} + hi_{i}) / 2)) / 2 AS m_{i}, max((lo_{i} + hi_{i}) / 2) AS z_{i}" for i in range(3))
+_UP = [f"CAST((lo_{i} + hi_{i}) / 2 >= m_{i} AS INTEGER)" for i in range(3)]
+_UP2 = [f"CAST((lo_{i} + hi_{i}) / 2 >= CASE WHEN {_UP[i]} = 1 THEN (m_{i} + z_{i}) / 2 ELSE (a_{i} + m_{i}) / 2 END AS INTEGER)" for i in range(3)]
+_OCTANTS = f"WITH b AS {UNI}, s AS (SELECT {_MID} FROM b), k AS (SELECT {_UP[0]} + 2 * {_UP[1]} + 4 * {_UP[2]} AS first, {_UP2[0]} + 2 * {_UP2[1]} + 4 * {_UP2[2]} AS second FROM b, s)"
+
+
+def _octants(spark, sf, times: int) -> list[tuple[int, int, int]]:
+    """depth, path (an octal digit a level) and rows of each leaf after ``times`` queries for everything."""
+    index = IncrementalOctree(boxes(spark, sf, "uni3"), U, policy="virtual")
+    for _ in range(times):
+        index.candidates(_WHOLE)
+    root = [a for a, _ in index.stats[1]], [b for _, b in index.stats[1]]
+    out = []
+    for c in index.cells:
+        path, lo, hi = 0, *root
+        for _ in range(c.depth):
+            mid = [(a + b) / 2 for a, b in zip(lo, hi)]
+            up = [x >= m for x, m in zip(c.lo, mid)]
+            path = path * 8 + sum(u << i for i, u in enumerate(up))
+            lo, hi = [m if u else a for a, m, u in zip(lo, mid, up)], [b if u else m for b, m, u in zip(hi, mid, up)]
+        out.append((c.depth, path, c.n))
+    return out
+
+
+@query(f"{_OCTANTS} SELECT CAST(first AS INTEGER) AS child, count(*) AS n FROM k GROUP BY first")
+def o_children_counts(spark, sf):
+    return spark.createDataFrame([(path, n) for _, path, n in _octants(spark, sf, 1)], "child int, n long")
+
+
+@query(f"{_OCTANTS}, l AS (SELECT *, CASE WHEN count(*) OVER (PARTITION BY first) > 60 THEN 2 ELSE 1 END AS depth FROM k) SELECT CAST(depth AS INTEGER) AS depth, CAST(CASE WHEN depth = 2 THEN first * 8 + second ELSE first END AS INTEGER) AS leaf, count(*) AS n FROM l GROUP BY ALL")
+def o_leaf_counts(spark, sf):
+    return spark.createDataFrame(_octants(spark, sf, 2), "depth int, leaf int, n long")
+
+
+# the workloads themselves
+
+_WORKLOADS = [(f"w_clustered_{c}", c, load(c)) for c in ("trade3", "act3")]
+_WORKLOADS += [(f"w_uniform_uni3_{v}", "uni3", load("uni3", x, 20)) for v, x in (("v5", 1e-5), ("v3", 1e-3), ("v2", 1e-2), ("v1", 1e-1))]
+for _label, _name, _rows in _WORKLOADS:
+
+    def _sizes(spark, sf, carrier=_name, rows=_rows):
+        met = range_broadcast(boxes(spark, sf, carrier), workload.frame(spark, rows), 3)
+        return met.groupBy("qid").agg(F.count("*").alias("hits"))
+
+    QUERIES[_label], SQL[_label] = _sizes, f"SELECT qid, count(*) AS hits FROM ({hits_sql(_name, _rows)}) GROUP BY qid"
+
 PARTS = (4, 8, 16, 32)
 for _name in ("uni3", "act3"):
 

@@ -46,7 +46,8 @@ class UniformGrid(RangeIndex):
             self._cells = self.df.sparkSession.read.schema(out.schema).parquet(path)
         return self._cells
 
-    def candidates(self, q: RangeQuery) -> DataFrame:
+    def in_cells(self, q: RangeQuery) -> DataFrame:
+        """Rows of ``cells`` the query reads, with their cell; by reference point, each box in one cell only."""
         out, s = self.cells, self.spec
         for i in range(s.d):
             a, b = self.reach(q, i) if self.assign == "center" else (q.lo[i], q.hi[i])
@@ -54,8 +55,11 @@ class UniformGrid(RangeIndex):
         if self.assign == "replicate" and self.dedupe == "refpoint":
             for i in range(s.d):
                 out = out.where(F.col(f"g_{i}") == self._cell(F.greatest(F.col(s.lo(i)), F.lit(q.lo[i])), i))
-        out = out.drop(*(f"g_{i}" for i in range(s.d)))
-        return out.dropDuplicates(list(s.keys)) if self.assign == "replicate" and self.dedupe == "distinct" else out
+        return out
+
+    def candidates(self, q: RangeQuery) -> DataFrame:
+        out = self.in_cells(q).drop(*(f"g_{i}" for i in range(self.spec.d)))
+        return out.dropDuplicates(list(self.spec.keys)) if self.assign == "replicate" and self.dedupe == "distinct" else out
 
 
 def sweep(df: DataFrame, spec: BoxSpec, queries: list[RangeQuery], parts: list[int], **options) -> dict[int, int]:

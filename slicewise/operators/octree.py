@@ -65,13 +65,30 @@ class IncrementalOctree(RangeIndex):
                 new.append(Cell(tuple(m if u else a for a, m, u in zip(c.lo, mid, up)), tuple(b if u else m for b, m, u in zip(c.hi, mid, up)), c.depth + 1, 0, c.home))
         for home, own in self._by_home(new):
             parents = [c for c in cells if c.home is own[0].home]
-            rows = home.where(any_of([self._has(c) for c in parents])).agg(*(F.count_if(self._has(c)).alias(f"c{k}") for k, c in enumerate(own))).first()
+            rows = home.where(any_of([self._has(c) for c in parents]))
+            if self.assign == "center":
+                self._count_by_edges(rows, own)
+                continue
+            counted = rows.agg(*(F.count_if(self._has(c)).alias(f"c{k}") for k, c in enumerate(own))).first()
             for k, c in enumerate(own):
-                c.n = rows[f"c{k}"]
+                c.n = counted[f"c{k}"]
         self.counts["moved"] += sum(c.n for c in cells)
         self.counts["reads"] += d * sum(c.n for c in cells)
         self.cells = [c for c in self.cells if not any(c is x for x in cells)] + [c for c in new if c.n]
 
+    def _count_by_edges(self, rows: DataFrame, cells: list[Cell]) -> None:
+        """Sets n of disjoint cells. Each coordinate is looked up among the cells' edges, and rows are counted by these places, so the plan
+        does not grow with the cells; a cell adds up its places."""
+        from pyspark.ml.feature import Bucketizer
+
+        d = range(self.spec.d)
+        edges = [sorted({x for c in cells for x in (c.lo[i], c.hi[i])}) for i in d]
+        for i in d:
+            rows = Bucketizer(splits=[-math.inf, *edges[i], math.inf], inputCol=f"_at_{i}", outputCol=f"_place_{i}").transform(rows.withColumn(f"_at_{i}", self.spec.at(i)))
+        for r in rows.groupBy(*(f"_place_{i}" for i in d)).agg(F.count("*").alias("n")).collect():
+            corner = [edges[i][int(r[f"_place_{i}"]) - 1] for i in d]
+            next(c for c in cells if all(c.lo[i] <= corner[i] < c.hi[i] for i in d)).n += r["n"]
+
     def candidates(self, q: RangeQuery) -> DataFrame:
         if not self.stats[0]:
             return self.df
@@ -79,8 +96,9 @@ class IncrementalOctree(RangeIndex):
             self._start()
         for _ in range(self.levels):
             open_ = [c for c in self._touched(q) if c.n > self.capacity and c.depth < self.max_depth and all(a < (a + b) / 2 < b for a, b in zip(c.lo, c.hi))]
-            for i in range(0, len(open_), 16):
-                self._split(open_[i : i + 16])
+            most = 64 if self.assign == "center" else 4  # by cell, a replica's count is an aggregate of its own: generated code has a size limit
+            for i in range(0, len(open_), most):
+                self._split(open_[i : i + most])
         met = self._touched(q)
         self.counts["candidates"] += sum(c.n for c in met)
         if not met:

@@ -4,7 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ..model import BoxSpec
+from ..functions.boxes import intersects
+from ..model import BoxSpec, RangeQuery
 
 
 def write_boxes(df: DataFrame, path: str, fmt: str = "parquet") -> str:
@@ -22,3 +23,10 @@ def write_segments(df: DataFrame, by: list[str], path: str) -> str:
     """Range-partitioned and sorted, so that the statistics of files and row groups tell ranges apart."""
     df.repartitionByRange(*by).sortWithinPartitions(*by).write.parquet(path)
     return path
+
+
+def scan_files(spark: SparkSession, paths: list[str], schema, q: RangeQuery, spec: BoxSpec) -> DataFrame:
+    """Boxes of an explicit list of Parquet files that meet q; no other file is opened, and row groups are pruned by the test."""
+    if not paths:
+        return spark.createDataFrame([], schema)
+    return spark.read.schema(schema).parquet(*paths).where(intersects(q, spec))

@@ -5,6 +5,8 @@ A stream here reads files, runs until all that is there has been read, and leave
 
 from __future__ import annotations
 
+import time
+
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -41,6 +43,16 @@ def window_counts(events: DataFrame, length: str, slide: str | None = None) -> D
     return out.select(F.unix_micros(F.col("w.start")).alias("start"), "n")
 
 
+def in_turn(spark: SparkSession, frames: list[DataFrame], name: str) -> DataFrame:
+    """A stream that reads one frame a batch, in order; each is written as a single file."""
+    base = segment_dir(spark, name)
+    for k, frame in enumerate(frames):
+        frame.coalesce(1).write.mode("append").parquet(base)
+        if k + 1 < len(frames):
+            time.sleep(1.1)  # files are taken by the second they were written
+    return spark.readStream.schema(frames[0].schema).option("maxFilesPerTrigger", 1).parquet(base)
+
+
 def latest(emitted: DataFrame, key: str) -> DataFrame:
     """The last state of each key: counts only grow, so the largest."""
     return emitted.groupBy(key).agg(F.max("n").alias("n"))

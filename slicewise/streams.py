@@ -51,6 +51,15 @@ def t_session(spark, sf):
     return S.session_counts(_events(spark, sf), "user_id", "6 hours")
 
 
+@query("SELECT epoch_us(ts) // 21600000000 * 21600000000 AS start, count(*) AS n FROM events WHERE ts >= TIMESTAMP '2024-01-20' GROUP BY ALL")
+def t_late(spark, sf):
+    """Windows when the events before 20 January come after all others, a batch after the watermark has passed their windows: Spark
+    judges late rows by the watermark of the batch before."""
+    rows, late = _events(spark, sf).select("event_id", "ts"), F.col("ts") < F.lit("2024-01-20").cast("timestamp")
+    frames = [rows.where(~late & (F.col("event_id") % 2 == 0)), rows.where(~late & (F.col("event_id") % 2 == 1)), rows.where(late)]
+    return S.latest(S.drained(S.window_counts(S.in_turn(spark, frames, "late"), "6 hours"), "update", "late"), "start")
+
+
 @query("SELECT DISTINCT event_id FROM events")
 def t_dedup(spark, sf):
     twice = _stream(spark, sf).withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2))))
