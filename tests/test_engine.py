@@ -198,3 +198,13 @@ def test_registry_equals_sql(spark, name):
     assert sorted(got.columns) == sorted(want.columns)
     rows = sorted(map(str, map(tuple, got.select(*want.columns).collect())))
     assert rows == sorted(map(str, want.fetchall()))
+
+
+@pytest.mark.parametrize("make", [CurveCracking, IncrementalOctree, lambda df, s: IncrementalOctree(df, s, assign="replicate")])
+def test_a_query_asked_again_is_read_from_its_own_segments(spark, make):
+    df, spec = boxes(spark, SF, "uni3"), CARRIERS["uni3"].spec
+    index, q = make(df, spec), RangeQuery(0, (4000.0,) * 3, (6000.0,) * 3)
+    want = sorted(r[0] for r in df.where(intersects(q, spec)).select("o_orderkey").collect())
+    for _ in range(3):
+        assert sorted(r[0] for r in index.query(q).select("o_orderkey").collect()) == want
+    assert index.counts["written"] > 0
