@@ -198,20 +198,25 @@ def _groups(keyed: DataFrame) -> DataFrame:
     return met.groupBy("n", "who", "least").agg(F.min("grp").alias("grp")).select("grp", "n")
 
 
-def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
-    """node, label: the least node reachable, for each node with an edge. Labels spread along edges and jump along labels."""
+def components(edges: DataFrame) -> DataFrame:
+    """node, label: the least node reachable, for each node with an edge. Runs until no label moves, which labels that only fall must reach.
+
+    In each round the least label of a label beside a node goes to the node and to the node's own label, so whole trees
+    of labels hook onto one another, and each node jumps to the label of its label.
+    """
     both = staged(edges.select(F.col("x").alias("a"), F.col("y").alias("b")).union(edges.select("y", "x")).distinct(), "edges")
     labels = staged(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("node"), F.least("a", "m").alias("label")), "labels")
-    for _ in range(rounds):
-        seen = both.join(labels, both.b == labels.node).groupBy("a").agg(F.min("label").alias("m"))
-        near = labels.join(seen, labels.node == seen.a).select("node", F.col("label").alias("old"), F.least("label", "m").alias("label"))
-        up = labels.select(F.col("node").alias("_n"), F.col("label").alias("_l"))
-        new = staged(near.join(up, near.label == up._n, "left").select("node", "old", F.least("label", "_l").alias("label")), "labels")
+    while True:
+        up = labels.select(F.col("node").alias("_n"), F.col("label").alias("far"))
+        known = labels.join(up, labels.label == up._n).select("node", "label", "far")
+        seen = both.join(known.select(F.col("node").alias("b"), "far"), "b").groupBy("a").agg(F.min("far").alias("m"))
+        own = known.join(seen, known.node == seen.a).select("node", "label", F.least("far", "m").alias("new"))
+        offers = own.select("node", F.col("label").alias("old"), "new").unionByName(own.select(F.col("label").alias("node"), F.lit(None).cast("binary").alias("old"), "new"))
+        new = staged(offers.groupBy("node").agg(F.max("old").alias("old"), F.min("new").alias("label")), "labels")
         moved = new.where("label <> old").limit(1).count()
         labels = new.select("node", "label")
         if not moved:
-            break
-    return labels
+            return labels
 
 
 def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: int = THRESHOLD, group: int = GROUP) -> DataFrame:

@@ -221,6 +221,27 @@ def test_components_of_the_documents_table(spark):
     assert got == want and sorted(r["doc_id"] for r in neardup.deduplicated(docs).collect()) == sorted(k for k, v in want.items() if k == v[1])
 
 
+def revisions(n):
+    """Each text changes one more word of the one before, so only neighbours link (51 of 61 shingles; 46 of 66 two apart)."""
+    w = [f"w{i}" for i in range(60)]
+    for r in range(n):
+        yield r, " ".join(w)
+        w[4 + 7 * r % 52] = f"r{r}"
+
+
+def test_a_long_chain_of_revisions_is_one_component(spark):
+    df = spark.createDataFrame(list(revisions(1000)), "doc_id long, text string")
+    assert Counter(r[2] for r in rows(neardup.classes(df))) == {0: 1000}
+
+
+def test_labels_of_chains_stars_and_rings(spark):
+    name = lambda *v: hashlib.md5(repr(v).encode()).digest()
+    edges = [("c", i, i + 1) for i in range(1000)] + [("s", 0, i) for i in range(1, 50)] + [("r", i, (i + 1) % 90) for i in range(90)]
+    got = dict(rows(neardup.components(spark.createDataFrame([(name(k, a), name(k, b)) for k, a, b in edges], "x binary, y binary"))))
+    ends = {(k, v) for k, *e in edges for v in e}
+    assert got == {name(*v): min(name(*u) for u in ends if u[0] == v[0]) for v in ends}
+
+
 # BPE
 
 
