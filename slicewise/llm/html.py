@@ -4,8 +4,9 @@ Markup is stripped to lines: each block-level element starts one. Elements that
 navigation, and whatever their class or id calls a menu, advert, notice, comment ...) leave a run of empty lines
 instead of text, and so do the ends of page sections. Text lengths are summed over sliding windows of ``WINDOW`` lines; a surge is where
 a sum rises from zero, the dive where it is back at zero; the lines between the two are one passage. The longest passage
-is the article; passages inside its <article> or <main> element belong to it too, and without such an element those at
-least ``SHARE`` as long as the longest do.
+is the article. If it lies in <article> or <main>, all text in such elements belongs to it. Passages elsewhere are kept if they are at least
+``SHARE`` as long as the article (without such an element, as the longest passage). An <article> whose class or id says
+comment, related ... counts only if it holds the longest passage.
 
 Defined results: a null or empty page, or one without text, gives an empty text; broken markup is read as far as it goes
 (an unclosed script or comment runs to the end); character references are decoded, in-block white space becomes one
@@ -45,10 +46,11 @@ def _marked(attrs: str) -> bool:
     return False
 
 
-def line_blocks(page: str) -> list[tuple[str, bool]]:
-    """Lines of the page in order, with whether each is inside <article> or <main>."""
-    lines: list[tuple[str, bool]] = []
+def line_blocks(page: str) -> list[tuple[str, bool, bool]]:
+    """Lines of the page in order: text, whether inside <article> or <main>, whether in an <article> marked as none."""
+    lines: list[tuple[str, bool, bool]] = []
     part: list[str] = []
+    path: list[tuple[str, bool]] = []  # open <article> and <main>: name, whether marked
     skip: list[str] = []  # open elements from the skipped one inwards
     inside, at, low = 0, 0, None
 
@@ -56,8 +58,15 @@ def line_blocks(page: str) -> list[tuple[str, bool]]:
         t = " ".join(html.unescape("".join(part)).split())
         part.clear()
         if t:
-            lines.append((t, inside > 0))
-        lines.extend([("", inside > 0)] * empty)
+            lines.append((t, inside > 0, any(x[1] for x in path)))
+        lines.extend([("", inside > 0, False)] * empty)
+
+    def nest(name: str, closing: bool, attrs: str) -> None:
+        if not closing:
+            path.append((name, name == "article" and bool(attrs) and _marked(attrs)))
+        elif any(x[0] == name for x in path):
+            while path.pop()[0] != name:
+                pass
 
     for m in iter(lambda: TAG.search(page, at), None):
         if not skip:
@@ -98,6 +107,7 @@ def line_blocks(page: str) -> list[tuple[str, bool]]:
             flush(GAP if name in ("article", "main") or not inside else 0)
             if name in ("article", "main"):
                 inside = max(0, inside + (-1 if closing else 1))
+                nest(name, closing, m[3])
         elif name in BLOCK:
             flush()
         elif name == "br":
@@ -112,7 +122,7 @@ def main_text(page: str | None) -> str:
     if not page:
         return ""
     lines = line_blocks(page)
-    size = [len(t) for t, _ in lines]
+    size = [len(x[0]) for x in lines]
     passages, start = [], None
     window = sum(size[:WINDOW])
     for i in range(len(lines) + 1):  # window over lines i .. i + WINDOW - 1
@@ -127,11 +137,18 @@ def main_text(page: str | None) -> str:
     if not passages:
         return ""
     total = [sum(size[a:b]) for a, b in passages]
-    has = lambda p: any(size[i] and lines[i][1] for i in range(*p))
-    if any(map(has, passages)):
-        return "\n".join(t for p in passages for t, own in lines[slice(*p)] if t and own)
     most = max(total)
-    return "\n".join(t for p, n in zip(passages, total) if n >= SHARE * most for t, _ in lines[slice(*p)] if t)
+    best = range(*passages[total.index(most)])
+    marked = any(lines[i][2] for i in best if size[i])
+    if any(lines[i][1] for i in best if size[i]):
+        own = {i for i, x in enumerate(lines) if x[1] and (marked or not x[2])}
+        most = sum(size[i] for i in own)
+    else:
+        own = set()
+    for p, n in zip(passages, total):
+        if n >= SHARE * most:
+            own.update(i for i in range(*p) if marked or not lines[i][2])
+    return "\n".join(x[0] for i, x in enumerate(lines) if x[0] and i in own)
 
 
 def extract(pages: DataFrame, html_col: str = "html", out: str = "text") -> DataFrame:

@@ -92,6 +92,19 @@ def test_main_text_without_an_article_element_and_broken_markup():
     assert html.main_text("<nav><p>menu<article><p>text</article>") in ("", "text")
 
 
+def test_main_text_outside_the_article_element():
+    long, remark = "words of the story that go on for a while, " * 9, "I read it first and liked it."
+    body = f"<div id=story><p>{long}</p><p>{long}</p></div>"
+    for mark in ("<article>", "<article class=comment>", "<main>"):
+        end = mark.split()[0].rstrip(">").replace("<", "</") + ">"
+        for page in (f"<body>{mark}<p>{remark}</p>{end}{body}</body>", f"<body>{body}{mark}<p>{remark}</p>{end}</body>"):
+            assert html.main_text(page).split("\n") == [long.strip()] * 2
+    page = f"<article class='post comments-open'><h1>Head</h1><p>{long}</p><article class=comment><p>{remark}</p></article></article>"
+    assert html.main_text(page).split("\n")[:2] == ["Head", long.strip()]
+    assert html.main_text(page.replace(" class='post comments-open'", "")).split("\n") == ["Head", long.strip()]
+    assert html.main_text(f"<div><p>{remark}</p></div><main><p>{long}</p><aside>x</aside><p>End.</p></main>").split("\n") == [long.strip(), "End."]
+
+
 def test_main_text_of_the_pages_table(spark):
     pages = table(spark, SF, "pages")
     for page, text in zip(pages.orderBy("page_id").collect(), html.extract(pages).orderBy("page_id").collect()):
