@@ -2,9 +2,11 @@
 
 Markup is stripped to lines: each block-level element starts one. Elements that never hold an article (scripts, forms,
 navigation, and whatever their class or id calls a menu, advert, notice, comment ...) leave a run of empty lines
-instead of text, and so do the ends of page sections. Text lengths are summed over sliding windows of ``WINDOW`` lines; a surge is where
+instead of text, and so do the ends of page sections; none is left between two lines of one container (an <article>, <main> or a
+<div> of several lines). Text lengths are summed over sliding windows of ``WINDOW`` lines; a surge is where
 a sum rises from zero, the dive where it is back at zero; the lines between the two are one passage. The longest passage
-is the article. If it lies in <article> or <main>, all text in such elements belongs to it. Passages elsewhere are kept if they are at least
+is the article. If it lies in <article> or <main>, all text in such elements belongs to it; otherwise the passages do that
+hold a line of the innermost container of half its text, whatever their length. Passages elsewhere are kept if they are at least
 ``SHARE`` as long as the article (without such an element, as the longest passage). An <article> whose class or id says
 comment, related ... counts only if it holds the longest passage.
 
@@ -17,6 +19,7 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -46,11 +49,12 @@ def _marked(attrs: str) -> bool:
     return False
 
 
-def line_blocks(page: str) -> list[tuple[str, bool, bool]]:
-    """Lines of the page in order: text, whether inside <article> or <main>, whether in an <article> marked as none."""
-    lines: list[tuple[str, bool, bool]] = []
+def line_blocks(page: str) -> list[tuple[str, bool, bool, tuple[int, ...]]]:
+    """Lines of the page in order: text, whether inside <article> or <main>, whether in an <article> marked as none, containers from the outermost."""
+    lines: list[tuple[str, bool, bool, tuple[int, ...]]] = []
     part: list[str] = []
-    path: list[tuple[str, bool]] = []  # open <article> and <main>: name, whether marked
+    path: list[tuple[str, int, bool]] = []  # open <div>, <article> and <main>: name, number, whether marked
+    opened = 0
     skip: list[str] = []  # open elements from the skipped one inwards
     inside, at, low = 0, 0, None
 
@@ -58,12 +62,14 @@ def line_blocks(page: str) -> list[tuple[str, bool, bool]]:
         t = " ".join(html.unescape("".join(part)).split())
         part.clear()
         if t:
-            lines.append((t, inside > 0, any(x[1] for x in path)))
-        lines.extend([("", inside > 0, False)] * empty)
+            lines.append((t, inside > 0, any(x[2] for x in path), tuple(x[1] for x in path)))
+        lines.extend([("", inside > 0, False, ())] * empty)
 
     def nest(name: str, closing: bool, attrs: str) -> None:
+        nonlocal opened
         if not closing:
-            path.append((name, name == "article" and bool(attrs) and _marked(attrs)))
+            opened += 1
+            path.append((name, opened, name == "article" and bool(attrs) and _marked(attrs)))
         elif any(x[0] == name for x in path):
             while path.pop()[0] != name:
                 pass
@@ -110,6 +116,8 @@ def line_blocks(page: str) -> list[tuple[str, bool, bool]]:
                 nest(name, closing, m[3])
         elif name in BLOCK:
             flush()
+            if name == "div":
+                nest(name, closing, m[3])
         elif name == "br":
             part.append(" ")
     if not skip:
@@ -118,10 +126,26 @@ def line_blocks(page: str) -> list[tuple[str, bool, bool]]:
     return lines
 
 
+def _joined(lines: list) -> list:
+    """``lines`` with the containers of several lines only, and without the empty lines between two lines of one container."""
+    held = Counter(c for x in lines for c in x[3])
+    out, gap, last = [], [], None
+    for t, inside, marked, path in lines:
+        if not t:
+            gap.append((t, inside, marked, path))
+            continue
+        path = tuple(c for c in path if held[c] > 1)
+        if last != (inside, marked, path):
+            out += gap
+        gap, last = [], (inside, marked, path)
+        out.append((t, inside, marked, path))
+    return out
+
+
 def main_text(page: str | None) -> str:
     if not page:
         return ""
-    lines = line_blocks(page)
+    lines = _joined(line_blocks(page))
     size = [len(x[0]) for x in lines]
     passages, start = [], None
     window = sum(size[:WINDOW])
@@ -144,7 +168,13 @@ def main_text(page: str | None) -> str:
         own = {i for i, x in enumerate(lines) if x[1] and (marked or not x[2])}
         most = sum(size[i] for i in own)
     else:
-        own = set()
+        weight = Counter()
+        for i in best:
+            for c in lines[i][3]:
+                weight[c] += size[i]
+        box = max((c for c, n in weight.items() if 2 * n >= most), default=None)  # numbers rise inwards
+        shares = lambda x: box in x[3] if box else not x[1]
+        own = {i for p in passages if any(size[i] and shares(lines[i]) for i in range(*p)) for i in range(*p) if not lines[i][2]}
     for p, n in zip(passages, total):
         if n >= SHARE * most:
             own.update(i for i in range(*p) if marked or not lines[i][2])

@@ -105,6 +105,15 @@ def test_main_text_outside_the_article_element():
     assert html.main_text(f"<div><p>{remark}</p></div><main><p>{long}</p><aside>x</aside><p>End.</p></main>").split("\n") == [long.strip(), "End."]
 
 
+def test_main_text_around_removed_elements_and_in_sections():
+    long = "words of the story that go on for a while, " * 9
+    for out in ("<script>var a;</script>", "<style>p{}</style>", "<div class=ad>Buy.</div>", "<form><input>Find</form>", "<aside>See.</aside>"):
+        assert html.main_text(f"<body><div><p>{long}</p>{out}<p>Short end.</p></div></body>").split("\n") == [long.strip(), "Short end."]
+        assert html.main_text(f"<div><div><p>{long}</p></div>{out}<div><p>One.</p><p>Two.</p></div>{out}<p>Three.</p></div>").split("\n") == [long.strip(), "One.", "Two.", "Three."]
+    assert html.main_text(f"<div><section><h2>A</h2><p>{long}</p></section><section><h2>B</h2><p>Short.</p></section></div>").split("\n") == ["A", long.strip(), "B", "Short."]
+    assert html.main_text(f"<div><p>A slogan.</p><p>And more.</p></div><div class=ad>x</div><div><p>{long}</p><p>{long}</p></div>").split("\n") == [long.strip()] * 2
+
+
 def test_main_text_of_the_pages_table(spark):
     pages = table(spark, SF, "pages")
     for page, text in zip(pages.orderBy("page_id").collect(), html.extract(pages).orderBy("page_id").collect()):
