@@ -9,8 +9,8 @@ covering radius lets them hold something as good as its k-th score. In a shard,
 best possible score; stored parent distances rule entries out by the triangle inequality before any distance is
 computed. Scores are integer, bounds are kept half a unit wide of rounding, so results are exact; every row is indexed.
 
-Defined results: vectors that are null, hold null or non-finite components, or differ in length from the longest
-take no part; rows with the query's own id are not candidates for it; ties go to the smaller id; with fewer candidates than k all are
+Defined results: vectors that are null, empty or hold null or non-finite components take no part; vectors of
+different lengths are not compared, each length with a query has an index of its own; rows with the query's own id are not candidates for it; ties go to the smaller id; with fewer candidates than k all are
 returned; a repeated query row is one query, a repeated candidate row counts as often as it occurs. Components must be below 2^26.
 """
 
@@ -239,9 +239,11 @@ def search(queries: DataFrame, index, k: int = 10) -> DataFrame:
 def top_k(vectors: DataFrame, is_query: Column, key: str = "vec_id", vector: str = "embedding", k: int = 10, scale: int = 1024) -> DataFrame:
     """The k rows of highest integer inner product for each row of ``vectors`` that ``is_query`` marks."""
     x = vectors.where(F.col(key).isNotNull()).select(F.col(key), integer_vectors(vectors, vector, scale).alias("v"), is_query.alias("_q")).where(F.col("v").isNotNull())
-    longest = x.agg(F.max(F.size("v"))).first()[0]
-    if longest is None:
-        return vectors.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score long")
-    x = x.where(F.size("v") == longest)
-    queries = x.where("_q").select(F.col(key).cast("long").alias("id"), "v").dropDuplicates(["id"])
-    return search(queries, build(x, key, "v"), k)
+    sizes = x.groupBy(F.size("v").alias("n")).agg(F.max("_q").alias("asked")).where("asked").orderBy("n").collect()
+    found = vectors.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score long") if not sizes else None
+    for size in sizes:
+        part = x.where(F.size("v") == size["n"])
+        queries = part.where("_q").select(F.col(key).cast("long").alias("id"), "v").dropDuplicates(["id"])
+        best = search(queries, build(part, key, "v"), k)
+        found = best if found is None else found.unionByName(best)
+    return found

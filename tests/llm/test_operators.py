@@ -170,6 +170,12 @@ def test_top_k_of_few_or_no_vectors(spark):
     assert rows(topk.top_k(make([(0, [1.0]), (1, [2.0]), (2, [2.0])]), F.col("vec_id") % 100 == 0)) == [(0, 1, 1, 2097152), (0, 2, 2, 2097152)]
 
 
+def test_a_longer_vector_leaves_the_others_in(spark):
+    df = spark.createDataFrame([(0, [1.0]), (1, [2.0]), (2, [3.0]), (3, [1.0, 1.0]), (100, [1.0, 2.0])], "vec_id long, embedding array<double>")
+    assert sorted(rows(topk.top_k(df, F.col("vec_id") % 100 == 0))) == [(0, 1, 2, 3 << 20), (0, 2, 1, 2 << 20), (100, 1, 3, 3 << 20)]
+    assert sorted(rows(topk.top_k(df.where("vec_id < 4"), F.col("vec_id") % 100 == 0))) == [(0, 1, 2, 3 << 20), (0, 2, 1, 2 << 20)]
+
+
 def test_tree_spares_distances():
     g = np.random.default_rng(5)
     x = np.floor(1024 * (g.normal(0, 1, (20, 8))[g.integers(0, 20, 4000)] + g.normal(0, 0.02, (4000, 8)))).astype(np.int64)
