@@ -22,10 +22,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share (``spark.checkpoint.dir``); a temporary one of our own where the session names none."""
+    """The folder all executors share (``spark.checkpoint.dir``); on one machine a temporary one of our own where the session names none."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
     app = spark.sparkContext.applicationId
     if app not in _own_dirs:
         _own_dirs[app] = tempfile.mkdtemp(prefix="slicewise-")
@@ -46,6 +48,20 @@ def extended(schema: StructType, ddl: str) -> StructType:
     return StructType(schema.fields + StructType.fromDDL(ddl).fields)
 
 
+def others(df: DataFrame, *names: str) -> list[Column]:
+    """The columns of ``df`` but those named so, in any case."""
+    gone = {n.lower() for n in names}
+    return [df[f"`{c}`"] for c in df.columns if c.lower() not in gone]
+
+
+def free_name(df: DataFrame, base: str = "_text") -> str:
+    """``base``, longer where ``df`` has a column of that name."""
+    taken = {c.lower() for c in df.columns}
+    while base.lower() in taken:
+        base += "_"
+    return base
+
+
 def let(value: Column, body) -> Column:
     """``body(value)`` with ``value`` evaluated once, also where ``body`` uses it within lambda functions."""
     return F.element_at(F.transform(F.array(value), body), 1)
