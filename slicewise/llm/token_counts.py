@@ -7,11 +7,15 @@ a token that crosses a border is given whole to one section by ``rule``: ``start
 a document's sections add up to the tokens of the document.
 
 Here sections are the text's lines, each with the line feed that ends it. A null text has no section and no row; an
-empty one has one empty section. Whole texts are read; repeated rows are counted row by row.
+empty one has one empty section. Whole texts are read; repeated rows are counted row by row. White-space runs of
+``LONG_GAP`` characters or more, which the tokenizer's pattern cannot match (it stops with a stack overflow near a
+million), are cut out where the pattern cuts them anyway and encoded as the one piece they are.
 """
 
 from __future__ import annotations
 
+import re
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -20,6 +24,20 @@ from pyspark.sql import functions as F
 from .common import cached_by_path, extended
 
 RULES = ("start", "end", "majority")
+LONG_GAP = 10_000
+# fixed values: the characters of Unicode's White_Space property
+_GAP = re.compile("[\t-\r\\x20\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]{%d,}" % LONG_GAP)
+
+
+def encode_whole(enc, text: str) -> list[int]:
+    """Ids of the whole text. The pattern must give a run of white space as one piece, but for its last character before other text."""
+    out, at = [], 0
+    for m in _GAP.finditer(text):
+        end = m.end() - (m.end() < len(text))
+        out += enc.encode_ordinary(text[at : m.start()])
+        out += enc._encode_single_piece(text[m.start() : end])
+        at = end
+    return out + enc.encode_ordinary(text[at:])
 
 
 def attribute(lengths: np.ndarray, bounds: np.ndarray, rule: str = "start") -> np.ndarray:
@@ -73,7 +91,7 @@ def section_counts(docs: DataFrame, vocabulary: str, pattern: str, key: str = "d
                 ends = np.flatnonzero(raw == 10) + 1
                 if not len(ends) or ends[-1] < len(raw):
                     ends = np.append(ends, len(raw))
-                ids = np.array(enc.encode_ordinary(t), np.int64)
+                ids = np.array(encode_whole(enc, t), np.int64)
                 own = attribute(size[ids], ends, rule)
                 at.append(np.full(len(ends), i))
                 sec.append(np.arange(len(ends)))
