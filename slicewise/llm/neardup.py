@@ -11,10 +11,11 @@ worked once. A group of more than ``GROUP`` members is dealt out by the whole ke
 worked in blocks, and then, with the components known, the members outside the group's largest component meet every
 block. So no link between different texts is lost to a group's size, and no group is held whole by a task. Within a
 group an estimate of the similarity from the 256 minhashes (one byte each) spares exact tests; it lets pass everything
-above 0.64, four standard deviations below the threshold.
+above 0.55, seven standard deviations below the threshold (a miss of 1e-12, nothing beside the banding's).
 
 Defined results: null and empty texts have the empty set and link with nothing; a row with a null key is compared with
-nothing, has a null component and is kept; rows repeated with the same key and text are one document, each row marked alike.
+nothing, has a null component and is kept; rows repeated with the same key and text are one document, each row marked alike
+(``deduplicated`` keeps one of them); texts that share a key are documents of their own, though ``classes`` can only name the key.
 """
 
 from __future__ import annotations
@@ -24,13 +25,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import extended, staged
+from .common import extended, free_name, staged
 
 SHINGLE = 5
 THRESHOLD = 75
 FACTORS, ROWS = 32, 4
 GROUP = 2048
-ESTIMATE = 0.64
+ESTIMATE = 0.55
 CACHED_WORDS = 1_000_000
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -219,8 +220,8 @@ def components(edges: DataFrame) -> DataFrame:
             return labels
 
 
-def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: int = THRESHOLD, group: int = GROUP) -> DataFrame:
-    """key, n_shingles, component (the least key reachable), kept (whether that is its own): a row per row of ``docs``."""
+def _resolved(docs: DataFrame, key: str, text: str, threshold: int, group: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """key, n_shingles, node of every row; node, rep (the least key of a class); node, component of every class."""
     sig = staged(docs.select(F.col(key).alias("key"), F.col(text).alias("t")).mapInArrow(_signatures, extended(docs.select(F.col(key).alias("key")).schema, "n_shingles long, node binary, a array<long>, b array<long>")), "signatures")
     named = sig.where("node is not null and key is not null")
     reps = staged(named.groupBy("node").agg(F.min("key").alias("rep")), "classes")
@@ -250,12 +251,41 @@ def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold:
     at = reps.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
     least = at.groupBy("label").agg(F.min("rep").alias("component"))
     of_class = at.join(least, "label").select("node", "component")
-    out = sig.select("key", "n_shingles", "node").join(of_class, "node", "left")
-    out = out.withColumn("component", F.when(F.col("key").isNotNull(), F.coalesce("component", "key")))
+    return sig.select("key", "n_shingles", "node"), reps, of_class
+
+
+def classes(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: int = THRESHOLD, group: int = GROUP) -> DataFrame:
+    """key, n_shingles, component (the least key reachable), kept (whether that is its own): a row per row of ``docs``."""
+    sig, _, of_class = _resolved(docs, key, text, threshold, group)
+    out = sig.join(of_class, "node", "left").withColumn("component", F.when(F.col("key").isNotNull(), F.coalesce("component", "key")))
     return out.select(F.col("key").alias(key), "n_shingles", "component", F.coalesce(F.col("component") == F.col("key"), F.lit(True)).alias("kept"))
 
 
+def _digests(batches):
+    seen = _WordHashes()
+    for b in batches:
+        *own, texts = b.columns
+        sets = [shingles(t, seen) for t in texts.to_pylist()]
+        yield pa.record_batch([*own, pa.array([_digest(s) if len(s) else b"" for s in sets], pa.binary())], names=b.schema.names)
+
+
 def deduplicated(docs: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """``docs`` with one document of each component, that of the least key (of rows that repeat it, one each text's row)."""
-    gone = classes(docs, key, text, **options).where(~F.col("kept")).select(F.col(key).alias("_gone")).distinct()
-    return docs.join(gone, docs[key] == gone._gone, "left_anti")
+    """``docs`` with one document of each component, that of the least key, and one row of each document. Of a key with several texts
+    each text stands for itself; rows without a key stay, as do those without words, of which one a key."""
+    sig, reps, of_class = _resolved(docs, key, text, **{"threshold": THRESHOLD, "group": GROUP, **options})
+    gone = sig.where("key is not null").join(of_class, "node").where("component <> key").select("key", "node")
+    repeated = staged(sig.where("key is not null").groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select(F.col("key").alias("_key")), "repeated-keys")
+    by_key = gone.select(F.col("key").alias("_gone"))
+    if not repeated.limit(1).count():
+        return docs.join(by_key, by_key["_gone"] == docs[key], "left_anti")
+    # rows that share their key with another are told apart by their text
+    name, mark = free_name(docs, "_row"), free_name(docs, "_node")
+    alone = docs.join(repeated, docs[key] == repeated["_key"], "left_anti")
+    alone = alone.join(by_key, by_key["_gone"] == alone[key], "left_anti")
+    shared = docs.join(repeated, docs[key] == repeated["_key"], "left_semi")
+    marked = shared.select(F.struct(*(shared[f"`{c}`"] for c in docs.columns)).alias(name), shared[key].alias("key"), shared[text].alias(mark))
+    told = marked.mapInArrow(_digests, extended(marked.drop(mark).schema, f"{mark} binary")).dropDuplicates(["key", mark])
+    least = of_class.join(reps, "node").where("rep = component").groupBy("component").agg(F.min("node").alias("node"))
+    other = of_class.join(reps, "node").where("rep = component").select("node", F.col("rep").alias("key")).join(least, "node", "left_anti")
+    told = told.join(gone.unionByName(other.select("key", "node")).select("key", F.col("node").alias(mark)), ["key", mark], "left_anti")
+    return alone.unionByName(told.select(f"{name}.*"))
