@@ -3,7 +3,8 @@
 Documents are encoded and cut into pieces of at most ``capacity`` tokens. Pieces are dealt out to groups of bounded
 size; each packs its own by best fit (longest first, into the fullest sequence that has room) and emits sequences that
 are full but for a small slack. The underfull ones become items of the next level, whose fewer groups merge them by
-best fit again, until one group is left. Groups are dealt by the row's place in a written table, so no key is hot.
+best fit again, until one group is left or a level no longer makes a seventh of its items go (as when none fits beside
+another): a further one would only deal the same items out again. Groups are dealt by the row's place in a written table, so no key is hot.
 
 Defined results: a null or empty text is its end token alone; repeated rows are packed one by one; a null key is kept;
 an empty table gives no row. Only documents longer than the capacity are cut.
@@ -11,6 +12,8 @@ an empty table gives no row. Only documents longer than the capacity are cut.
 
 from __future__ import annotations
 
+import itertools
+import math
 import zlib
 from itertools import chain
 
@@ -134,16 +137,17 @@ def _merge(level: int, capacity: int, slack: int):
     return run
 
 
-def pack(pieces: DataFrame, capacity: int = CAPACITY, group_items: int = GROUP_ITEMS, size: str = "length", levels: int = 8) -> DataFrame:
+def pack(pieces: DataFrame, capacity: int = CAPACITY, group_items: int = GROUP_ITEMS, size: str = "length") -> DataFrame:
     """``pieces`` with ``sequence_id`` and ``offset``. ``size``: the column with sizes, from 1 to ``capacity``."""
     columns = [c for c in pieces.columns if c not in ("sequence_id", "offset")]
     items = staged(pieces.select(F.col(size).cast("long").alias("size"), F.array(F.struct(*columns)).alias("members")), "pack-items")
-    done = []
+    done, before = [], math.inf
     member = items.schema["members"].dataType.simpleString()
-    for level in range(levels):
+    for level in itertools.count():
         n = items.count()
         groups = max(1, -(-n // group_items))
-        last = groups == 1 or level == levels - 1
+        last = groups == 1 or n > 0.85 * before
+        before = n
         slack = capacity if last else int(capacity * SLACKS[min(level, len(SLACKS) - 1)])
         dealt = items.withColumn("grp", F.pmod(F.xxhash64(F.monotonically_increasing_id()), F.lit(groups)))
         merged = dealt.groupBy("grp").applyInArrow(_merge(level, capacity, slack), f"bin long, size long, open boolean, members {member}")
