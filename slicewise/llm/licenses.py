@@ -1,10 +1,12 @@
 """License scan: MinHash bands over text windows retrieve templates, exact shingle containment verifies them.
 
-All in DataFrame functions. A text's lower-cased words give shingles of 3 words. Windows of 4 shingles start every 2;
-each has ``BANDS`` minhashes (bands of one row). Templates are cut to windows of 3 shingles, each of which lies whole in
-some window of a text that quotes it, with a similarity of 3/4 there. Sharing one band retrieves the template, which
-fails with probability (1 - 3/4)^6 = 2e-4 for each of its windows. A template is reported when ``share`` percent of its
-distinct shingles are in the text's set.
+All in DataFrame functions. A text's lower-cased words give shingles of 3 words. A window is two neighbouring shingles, one
+starting at each shingle of a text as of a template, and has ``BANDS`` minhashes (bands of one row). A passage that quotes
+one whole window of a template has that very window, so every band retrieves the template with probability 1. Of n >= 2 shingles in
+a row with a fifth missing some two neighbours remain (0.8 n in at most 0.2 n + 1 runs), so a quote in the template's order is never
+missed; where the shingles lie scattered over a text a window still shares a shingle with the template's, a similarity of 1/3
+a band. A template is reported when ``share`` percent of its distinct shingles are in the text's set. Templates are worked in
+batches of at most ``BATCH`` distinct shingles, one pass over the texts each, so that no plan or broadcast outgrows that.
 
 Defined results: null texts and texts without words match nothing; texts or templates of one or two words have one
 shingle, the whole; rows repeated under one key give one row a template, with the highest containment.
@@ -12,13 +14,16 @@ shingle, the whole; rows repeated under one key give one row a template, with th
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import WORD_GAP, computed, let
 
-BANDS = 6
-SHINGLE, STEP, PIECE = 3, 2, 3
+BANDS = 3
+SHINGLE = 3
+BATCH = 5_000
 SHARE = 80
 # fixed values: short notices of common public licenses
 TEMPLATES = (
@@ -53,32 +58,46 @@ def _hashes(text: Column) -> Column:
     return let(w, lambda w: F.when(F.size(w) > 0, each(w)).otherwise(F.array().cast("array<bigint>")))
 
 
-def _band(h: Column, k: int, size: int, step: int) -> Column:
-    """Minhashes of band ``k`` of the windows of ``size`` shingles that start every ``step``."""
-    least = lambda x: F.transform(F.sequence(F.lit(1), F.greatest(F.size(x) - (size - step), F.lit(1)), F.lit(step)), lambda i: F.array_min(F.slice(x, i, size)))
-    return let(F.transform(h, lambda x: F.xxhash64(x, F.lit(k))), least)
+def _band(h: Column, k: int) -> Column:
+    """Minhashes of band ``k`` of the windows: of each shingle and the next, of a single one alone."""
+    least = lambda x: F.transform(F.sequence(F.lit(0), F.greatest(F.size(x) - 2, F.lit(0))), lambda i: F.least(F.get(x, i), F.get(x, i + 1)))
+    return let(F.transform(h, lambda x: F.xxhash64(x, F.lit(k))) if k else h, least)
 
 
-def _template_keys(templates: DataFrame) -> list[tuple[int, int, str]]:
-    """(band, minhash, template) of every window of every template: bounded by the templates given."""
-    t = computed(templates.select("template", "notice"), _h=_hashes(F.col("notice"))).where(F.size("_h") > 0)
-    rows = t.select("template", *(_band(F.col("_h"), k, PIECE, 2).alias(f"b{k}") for k in range(BANDS))).collect()
-    return sorted({(k, v, r["template"]) for r in rows for k in range(BANDS) for v in r[f"b{k}"]})
+def _in_batches(templates: DataFrame) -> list[list]:
+    """Names and distinct shingles of the templates, which the driver holds, in batches of at most ``BATCH`` shingles or one template."""
+    out, n = [], 0
+    rows = computed(templates.select("template", "notice"), _h=_hashes(F.col("notice"))).where(F.size("_h") > 0)
+    for r in rows.select("template", F.array_distinct("_h").alias("own"), *(_band(F.col("_h"), k).alias(f"b{k}") for k in range(BANDS))).orderBy("template", "own").toLocalIterator():
+        if not out or n + len(r["own"]) > BATCH:
+            out.append([])
+            n = 0
+        out[-1].append(r)
+        n += len(r["own"])
+    return out
 
 
 def scan(docs: DataFrame, templates: DataFrame, key: str = "doc_id", text: str = "text", share: int = SHARE) -> DataFrame:
     """key, template, n_shared, n_template (distinct shingles): a row per template found in a text."""
-    keys = _template_keys(templates)
-    if not keys:
-        return docs.where("false").select(key, F.lit("").alias("template"), F.lit(0).cast("long").alias("n_shared"), F.lit(0).cast("long").alias("n_template"))
-    of_band = {k: [v for b, v, _ in keys if b == k] for k in range(BANDS)}
-    within = lambda h, k: F.array_intersect(_band(h, k, STEP + PIECE - 1, STEP), F.lit(of_band[k]).cast("array<bigint>"))
-    tagged = lambda h, k: F.transform(within(h, k), lambda v: F.struct(F.lit(k).alias("band"), v.alias("value")))
-    hits = F.array_distinct(F.concat(*(tagged(F.col("_h"), k) for k in range(BANDS))))
-    found = computed(docs.select(key, F.col(text).alias("_text")), _h=_hashes(F.col("_text"))).select(key, "_h", F.explode(hits).alias("_hit"))
+    own = docs.select(docs[key].alias("_key"), docs[text].alias("_text"))
+    found = [_scan(own, batch, share) for batch in _in_batches(templates)]
+    if not found:
+        found = [own.where("false").select("_key", F.lit("").alias("template"), F.lit(0).cast("long").alias("n_shared"), F.lit(0).cast("long").alias("n_template"))]
+    return reduce(DataFrame.unionByName, found).withColumnRenamed("_key", key)
+
+
+def _scan(docs: DataFrame, templates: list, share: int) -> DataFrame:
     spark = docs.sparkSession
-    table = _literal_rows(spark, keys, "band int, value bigint, template string").join(computed(templates.select("template", "notice"), _t=F.array_distinct(_hashes(F.col("notice")))).drop("notice"), "template")
-    table = table.groupBy("band", "value").agg(F.collect_set(F.struct("template", "_t")).alias("_of"))
-    met = found.select(key, "_h", F.col("_hit.band").alias("band"), F.col("_hit.value").alias("value")).join(F.broadcast(table), ["band", "value"])
-    met = met.select(key, "_h", F.explode("_of").alias("_o")).select(key, F.col("_o.template").alias("template"), F.size(F.array_intersect("_o._t", "_h")).cast("long").alias("n_shared"), F.size("_o._t").cast("long").alias("n_template"))
-    return met.where(100 * F.col("n_shared") >= share * F.col("n_template")).groupBy(key, "template", "n_template").agg(F.max("n_shared").alias("n_shared")).select(key, "template", "n_shared", "n_template")
+    longs = lambda values: F.expr(f"array({', '.join(f'{v}L' for v in sorted(values))})")
+    known = longs({h for r in templates for h in r["own"]})
+    of_band = [longs({v for r in templates for v in r[f"b{k}"]}) for k in range(BANDS)]
+    tagged = lambda h, k: F.transform(F.array_intersect(_band(h, k), of_band[k]), lambda v: F.struct(F.lit(k).alias("band"), v.alias("value")))
+    hits = F.concat(*(tagged(F.col("_h"), k) for k in range(BANDS)))
+    # of a text with hits only the shingles that some template has go on
+    met = computed(docs, _h=_hashes(F.col("_text"))).drop("_text").withColumn("_hits", hits).where(F.size("_hits") > 0)
+    met = met.select("_key", F.array_intersect("_h", known).alias("_known"), F.explode("_hits").alias("_hit")).select("_key", "_known", "_hit.band", "_hit.value")
+    keys = spark.createDataFrame([(k, v, i) for i, r in enumerate(templates) for k in range(BANDS) for v in sorted(set(r[f"b{k}"]))], "band int, value long, number int")
+    sets = spark.createDataFrame([(i, r["template"], r["own"]) for i, r in enumerate(templates)], "number int, template string, own array<long>")
+    met = met.join(F.broadcast(keys), ["band", "value"]).select("_key", "_known", "number").distinct()
+    met = met.join(F.broadcast(sets), "number").select("_key", "template", F.size(F.array_intersect("own", "_known")).cast("long").alias("n_shared"), F.size("own").cast("long").alias("n_template"))
+    return met.where(100 * F.col("n_shared") >= share * F.col("n_template")).groupBy("_key", "template", "n_template").agg(F.max("n_shared").alias("n_shared")).select("_key", "template", "n_shared", "n_template")
