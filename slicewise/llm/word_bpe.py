@@ -3,7 +3,9 @@
 Spark splits texts at ASCII white space, which the tokenizer drops and never merges across. Blocks of documents are
 dictionary-coded: each keeps, per position, the number of the word. Their distinct words are dealt out by a hash of the
 word, so that each distinct word is encoded once, however often and wherever it occurs; a block takes its words' ids
-back and joins them to its positions. A task holds a block's or a part's distinct words, never a whole table of them. Decoding joins ids to their pieces by id.
+back and joins them to its positions. A task holds a block's or a part's distinct words, never a whole table of them. Decoding joins ids to
+their pieces by id; the pieces, as many as the tokenizer has, lie in an array by id in each worker, so that the join is a look-up by place
+and the ids, which are most of the data, are not exploded to rows and grouped back.
 
 Fits tokenizers without a decoder (pieces joined by one space) whose pre-tokenizer drops white space. Defined results:
 null and empty texts have no ids and decode to an empty text; repeated rows and keys give a row each; a null key stays.
@@ -11,6 +13,7 @@ null and empty texts have no ids and decode to an empty text; repeated rows and
 
 from __future__ import annotations
 
+import math
 import zlib
 from itertools import chain
 
@@ -23,7 +26,8 @@ from pyspark.sql import functions as F
 from .common import WORD_GAP, WordEncoder, extended, word_tokenizer
 
 BLOCK_WORDS = 2_000_000
-#: Parts the words are dealt to; a task holds the distinct words of one part at a time.
+#: Parts the words are dealt to at least; a task holds the distinct words of one part at a time. Distinct words grow like the square
+#: root of a text or a little faster, and so do the parts: ``PARTS`` for each square root of a gigabyte of input.
 PARTS = 64
 DECODED_IDS = 500_000
 
@@ -105,8 +109,17 @@ def _encode_words(path: str):
     return run
 
 
-def encode(docs: DataFrame, tokenizer: str, key: str = "doc_id", text: str = "text", block_words: int = BLOCK_WORDS, parts: int = PARTS) -> DataFrame:
+def parts_for(docs: DataFrame) -> int:
+    """Parts by the size of the files below ``docs`` (what the scan's statistics say, no job); results do not depend on it."""
+    size = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    if size >= 1 << 60:  # not known
+        return PARTS
+    return min(16_384, max(PARTS, math.ceil(PARTS * math.sqrt(size / 2**30))))
+
+
+def encode(docs: DataFrame, tokenizer: str, key: str = "doc_id", text: str = "text", block_words: int = BLOCK_WORDS, parts: int | None = None) -> DataFrame:
     """key, ids (array of int): each text's token ids, as the ``tokenizers`` file ``tokenizer`` gives them."""
+    parts = parts or parts_for(docs)
     kind = docs.schema[key].dataType.simpleString()
     split = docs.select(F.col(key), F.split(F.coalesce(F.col(text), F.lit("")), WORD_GAP).alias("w"))
     held = f"struct<keys:array<{kind}>,lens:array<int>,codes:binary,`order`:binary,blobs:array<struct<part:int,words:binary>>>"
