@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import HELD_OUT_FOLD, draw, extended, fold
+from .common import HELD_OUT_FOLD, draw, extended, fold, free_name, others
 
 DIMS = 1 << 13
 UNKNOWN = "und"
@@ -82,14 +82,15 @@ def fit(docs: DataFrame, key: str = "doc_id", text: str = "text", lang: str = "l
 
 
 def predict(docs: DataFrame, model: dict, text: str = "text") -> DataFrame:
-    """``docs`` with ``lang_pred``, ``score`` and ``rejected``."""
+    """``docs`` with ``lang_pred``, ``score`` and ``rejected``, in place of columns of these names."""
     shared = docs.sparkSession.sparkContext.broadcast(model)  # a few centroids a language
 
     def run(batches):
         m = shared.value
         for b in batches:
             lang, score, far = [], [], []
-            for t in b.column("_text").to_pylist():
+            *own, texts = b.columns
+            for t in texts.to_pylist():
                 best, s = UNKNOWN, 0.0
                 if len(m["c"]) and has_letter(t):
                     near = m["c"] @ _unit(counts(t) * m["idf"])
@@ -98,9 +99,8 @@ def predict(docs: DataFrame, model: dict, text: str = "text") -> DataFrame:
                 lang.append(best)
                 score.append(s)
                 far.append(s < m["least"] or best == UNKNOWN)
-            i = b.schema.get_field_index("_text")
-            yield pa.record_batch([c for k, c in enumerate(b.columns) if k != i] + [pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(far, pa.bool_())], names=[f.name for k, f in enumerate(b.schema) if k != i] + ["lang_pred", "score", "rejected"])
+            yield pa.record_batch([*own, pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(far, pa.bool_())], names=[*b.schema.names[:-1], "lang_pred", "score", "rejected"])
 
-    kept = [c for c in docs.columns if c not in ("lang_pred", "score", "rejected")]
+    kept = others(docs, "lang_pred", "score", "rejected")
     schema = extended(docs.select(*kept).schema, "lang_pred string, score double, rejected boolean")
-    return docs.select(*kept, F.col(text).alias("_text")).mapInArrow(run, schema)
+    return docs.select(*kept, F.col(text).alias(free_name(docs))).mapInArrow(run, schema)

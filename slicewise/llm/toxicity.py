@@ -12,12 +12,14 @@ smoothed share of toxic labels (0 without labels). Whole texts are scored, howev
 
 from __future__ import annotations
 
+import zlib
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import HELD_OUT_FOLD, draw, extended, fold
+from .common import HELD_OUT_FOLD, draw, extended, fold, free_name, others
 
 BUCKETS = 1 << 18
 SIZES = (3, 4, 5)
@@ -50,7 +52,11 @@ def _distinct(buckets: np.ndarray, seen: np.ndarray) -> np.ndarray:
 def _training_features(batches):
     seen = np.zeros(BUCKETS, bool)
     for b in batches:
-        rows = [_distinct(ngram_buckets(t), seen).astype(np.int32).tobytes() for t in b.column(0).to_pylist()]
+        rows = []
+        for t in b.column(0).to_pylist():
+            seen[:] = False
+            seen[ngram_buckets(t)] = True
+            rows.append(zlib.compress(np.packbits(seen).tobytes(), 1))
         yield pa.record_batch([pa.array(rows, pa.binary()), b.column(1)], names=["f", "y"])
 
 
@@ -68,21 +74,24 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     y = np.array([r["y"] for r in rows], np.float64)
     if not len(y) or y.min() == y.max():
         return flat
-    x = [np.frombuffer(r["f"], np.int32) for r in rows]
-    del rows
-    return _train(x, y, np.log(pos / neg) - np.log(y.mean() / (1 - y.mean())), steps, l2)
+    return _train([r["f"] for r in rows], y, np.log(pos / neg) - np.log(y.mean() / (1 - y.mean())), steps, l2)
+
+
+def _buckets(kept: bytes) -> np.ndarray:
+    return np.flatnonzero(np.unpackbits(np.frombuffer(zlib.decompress(kept), np.uint8)))
 
 
-def _train(x: list[np.ndarray], y: np.ndarray, shift: float, steps: int, l2: float) -> dict:
-    lens = np.array([len(v) for v in x])
-    idx, row = np.concatenate(x), np.repeat(np.arange(len(x), dtype=np.int32), lens)
-    p = np.bincount(idx[y[row] == 1], minlength=BUCKETS) + 1.0
-    q = np.bincount(idx[y[row] == 0], minlength=BUCKETS) + 1.0
+def _train(x: list[bytes], y: np.ndarray, shift: float, steps: int, l2: float) -> dict:
+    """x: the compressed bucket sets, opened one at a time."""
+    p, q = np.ones(BUCKETS), np.ones(BUCKETS)
+    for kept, toxic in zip(x, y):
+        (p if toxic else q)[_buckets(kept)] += 1
     r = np.log((p / p.sum()) / (q / q.sum()))
     r -= np.log((y.sum() / p.sum()) / ((1 - y).sum() / q.sum()))  # so that a gram as common in both has 0
     r[(p + q < 6) | (np.abs(r) < 0.7)] = 0  # too rare or too even to tell
-    use = r[idx] != 0
-    idx, row, val = idx[use], row[use], r[idx[use]]
+    told = [b[r[b] != 0].astype(np.int32) for b in map(_buckets, x)]
+    idx, row = np.concatenate(told), np.repeat(np.arange(len(x), dtype=np.int32), [len(b) for b in told])
+    val = r[idx]
     w, b, m, v, mb, vb = np.zeros(BUCKETS), 0.0, np.zeros(BUCKETS), np.zeros(BUCKETS), 0.0, 0.0
     for t in range(1, steps + 1):
         z = np.bincount(row, w[idx] * val, minlength=len(x)) + b
@@ -97,21 +106,21 @@ def _train(x: list[np.ndarray], y: np.ndarray, shift: float, steps: int, l2: flo
 
 
 def score(docs: DataFrame, model: dict, text: str = "text") -> DataFrame:
-    """``docs`` with its columns and ``score`` (0 to 1)."""
+    """``docs`` with its columns and ``score`` (0 to 1), in place of a column of that name."""
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast(model)  # BUCKETS floats, whatever the input
 
     def run(batches):
         w, b0, seen = shared.value["w"], shared.value["b"], np.zeros(BUCKETS, bool)
         for b in batches:
-            z = np.array([w[_distinct(ngram_buckets(t), seen)].sum(dtype=np.float64) for t in b.column("_text").to_pylist()]) + b0
+            *own, texts = b.columns
+            z = np.array([w[_distinct(ngram_buckets(t), seen)].sum(dtype=np.float64) for t in texts.to_pylist()]) + b0
             s = 1 / (1 + np.exp(-np.clip(z, -50, 50)))
-            i = b.schema.get_field_index("_text")
-            yield pa.record_batch([c for k, c in enumerate(b.columns) if k != i] + [pa.array(s, pa.float64())], names=[f.name for k, f in enumerate(b.schema) if k != i] + ["score"])
+            yield pa.record_batch([*own, pa.array(s, pa.float64())], names=[*b.schema.names[:-1], "score"])
 
-    kept = [c for c in docs.columns if c != "score"]
+    kept = others(docs, "score")
     schema = extended(docs.select(*kept).schema, "score double")
-    return docs.select(*kept, F.col(text).alias("_text")).mapInArrow(run, schema)
+    return docs.select(*kept, F.col(text).alias(free_name(docs))).mapInArrow(run, schema)
 
 
 def classify(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD, **fit_options) -> DataFrame:
