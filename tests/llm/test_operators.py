@@ -2,6 +2,8 @@
 
 import hashlib
 import re
+import time
+import unicodedata
 import zlib
 from collections import Counter
 
@@ -11,7 +13,7 @@ import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from slicewise.llm import html, langid, licenses, neardup, packing, quality, token_counts, topk, toxicity, word_bpe
+from slicewise.llm import entry, html, langid, licenses, neardup, packing, quality, token_counts, topk, toxicity, word_bpe
 from slicewise.llm.common import table
 from slicewise.llm.entry import BYTE_BPE, WORD_BPE
 
@@ -73,6 +75,32 @@ def test_license_scan_finds_planted_notices_and_edge_cases(spark, odd, nothing):
     assert rows(one) == [(1, "two-words", 1, 1)]
 
 
+def brute_licenses(text, templates, share=licenses.SHARE):
+    grams = lambda t: {tuple(w[i : i + 3]) for w in [WORD.findall(t.lower())] for i in range(max(1, len(w) - 2)) if w}
+    own = grams(text or "")
+    return {(n, len(own & grams(t)), len(grams(t))) for n, t in templates if grams(t) and 100 * len(own & grams(t)) >= share * len(grams(t))}
+
+
+@pytest.mark.parametrize("batch", [licenses.BATCH, 40])
+def test_license_scan_equals_brute_force_on_edited_and_scattered_quotes(spark, monkeypatch, batch):
+    """Words changed, passages moved apart, templates of one window beside all sorts of neighbours; small batches of templates."""
+    monkeypatch.setattr(licenses, "BATCH", batch)
+    g = np.random.default_rng(8)
+    templates = [*licenses.TEMPLATES, ("one", "just one"), ("nothing", " ")]
+    texts = []
+    for _, notice in licenses.TEMPLATES:
+        w = notice.split()
+        for _ in range(30):
+            kept = [x if g.random() > 0.04 else f"e{g.integers(99)}" for x in w]
+            at = int(g.integers(0, len(kept)))
+            far = [f"n{g.integers(10**6)}" for _ in range(int(g.integers(0, 30)))]
+            texts.append(" ".join([f"a{g.integers(10**6)}", *kept[: at + 2 * int(g.integers(0, 2))], *far, *kept[at:], f"b{g.integers(10**6)}"]))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = {(i, *m) for i, t in enumerate(texts) for m in brute_licenses(t, templates)}
+    assert set(rows(licenses.scan(docs, licenses.template_table(spark, templates)))) == want and len(want) > 150
+    assert rows(licenses.scan(docs, licenses.template_table(spark, [("nothing", " ")]))) == []
+
+
 # main text of pages
 
 
@@ -114,6 +142,24 @@ def test_main_text_around_removed_elements_and_in_sections():
     assert html.main_text(f"<div><p>A slogan.</p><p>And more.</p></div><div class=ad>x</div><div><p>{long}</p><p>{long}</p></div>").split("\n") == [long.strip()] * 2
 
 
+def test_main_text_of_odd_markup_in_time():
+    assert html.main_text("\u0130" * 40 + "<p>a</p><script>x</script><p>after the script</p>").split("\n")[-1] == "after the script"
+    assert html.main_text("<body><article class='social-security-notice-article'><p>It stays.</p></article></body>") == "It stays."
+    assert html.main_text("<div class='social-security-notice-article'><p>It stays.</p></div><div class='cookie-notice'>It goes.</div><div class='related-content'>So does it.</div>") == "It stays."
+    assert html.main_text("<p title='a > b'>One.</p><p title=\"x>Two.</p>") == "One.\nTwo."
+    start = time.perf_counter()
+    for page in ("<p a='" * 40_000, "<p a='\">" * 100_000, "<a" * 200_000, "<div>x" * 50_000, "<div>" * 50_000 + "</main>" * 50_000, "<nav>" + "<div>" * 50_000 + "</b>" * 50_000, "<svg>" * 50_000, "<!--" * 50_000, "<p class=" * 50_000 + ">"):
+        html.main_text(page)
+    assert time.perf_counter() - start < 30
+
+
+def test_texts_pass_columns_of_clashing_names(spark):
+    docs = spark.createDataFrame([(1, "some text here", "mine", "own", 5, "<p>x y</p>")], "doc_id long, text string, _text string, _html string, _TEXT_ int, html string")
+    assert rows(html.extract(docs.drop("text")))[0] == (1, "mine", "own", 5, "x y")
+    assert rows(langid.predict(docs, langid.fit(docs.withColumn("lang", F.lit(None).cast("string")))))[0][:6] == tuple(docs.first())
+    assert rows(toxicity.score(docs, {"w": np.zeros(toxicity.BUCKETS, np.float32), "b": 0.0}))[0] == (*docs.first(), 0.5)
+
+
 def test_main_text_of_the_pages_table(spark):
     pages = table(spark, SF, "pages")
     for page, text in zip(pages.orderBy("page_id").collect(), html.extract(pages).orderBy("page_id").collect()):
@@ -207,6 +253,17 @@ def test_attribution_rules():
     assert token_counts.attribute(np.array([4]), np.array([2, 4]), "majority").tolist() == [1, 0]
 
 
+@pytest.mark.parametrize("unit", [" ", "\n", "\u3000", " \n\t", "x", "x  ", "7", "!", "\u0130 ", "'s"])
+def test_sections_of_very_long_runs(spark, unit):
+    enc, size = token_counts._encoding(BYTE_BPE, _tokenizer_assets.PATTERN)
+    for text in (unit * 30_000, "a" + unit * 30_000 + "b'll  c", unit * 12_000 + " " + unit * 30_000):
+        assert token_counts.encode_whole(enc, text) == enc.encode_ordinary(text)
+    text = "a" + unit * (5_000_000 // len(unit.encode())) + "b"
+    got = token_counts.section_counts(spark.createDataFrame([(1, text)], DOC.split(", lang")[0]), BYTE_BPE, _tokenizer_assets.PATTERN)
+    n, size = got.agg(F.sum("n_tokens"), F.sum("n_bytes")).first()
+    assert size == len(text.encode()) and enc.decode(token_counts.encode_whole(enc, text)) == text and n == len(token_counts.encode_whole(enc, text))
+
+
 # near-duplicates
 
 
@@ -249,6 +306,18 @@ def test_components_of_the_documents_table(spark):
     assert got == want and sorted(r["doc_id"] for r in neardup.deduplicated(docs).collect()) == sorted(k for k, v in want.items() if k == v[1])
 
 
+def test_one_row_stays_of_each_group(spark):
+    a, b, c = (" ".join(f"{k}{i}" for i in range(30)) for k in "abc")
+    data = [(3, b), (7, a), (7, b), (8, c), (8, c), (8, c + " more"), (9, ""), (9, ""), (None, a), (10, None), (11, a)]
+    docs = spark.createDataFrame([(i, t, "x") for i, t in data], "doc_id long, text string, _row string").repartition(3)
+    got = sorted(rows(neardup.deduplicated(docs)), key=str)
+    near = [r for r in got if r[0] == 8]
+    assert len(near) == 1 and near[0][1] in (c, c + " more")
+    assert [r for r in got if r[0] != 8] == sorted([(3, b, "x"), (7, a, "x"), (9, "", "x"), (None, a, "x"), (10, None, "x")], key=str)
+    once = docs.where("doc_id in (3, 10, 11)").union(spark.createDataFrame([(1, a + " z", "y")], docs.schema))
+    assert sorted(rows(neardup.deduplicated(once))) == [(1, a + " z", "y"), (3, b, "x"), (10, None, "x")]
+
+
 def revisions(n):
     """Each text changes one more word of the one before, so only neighbours link (51 of 61 shingles; 46 of 66 two apart)."""
     w = [f"w{i}" for i in range(60)]
@@ -329,6 +398,12 @@ def test_levels_merge_underfull_sequences(spark):
     assert sum(r["c"] for r in got) == 3000 and max(r["n"] for r in got) <= 1000 and len(got) <= 1.02 * (packing.best_fit(sizes, 1000).max() + 1)
 
 
+def test_packing_ends_where_nothing_fits_beside_another(spark):
+    items = spark.createDataFrame([(i, 600 + i % 100) for i in range(2000)], "id long, length long")
+    got = packing.pack(items, capacity=1000, group_items=64)
+    assert got.select("sequence_id").distinct().count() == 2000 and got.where("offset <> 0").count() == 0
+
+
 # quality
 
 
@@ -375,3 +450,108 @@ def test_toxicity_of_held_out_rows(spark, odd, nothing):
     assert toxicity.score(odd, model).where("score between 0 and 1").count() == len(ODD) and rows(toxicity.score(nothing, model)) == []
     assert {r["score"] > 0.01 for r in toxicity.score(odd, toxicity.fit(docs, labels.where("false"))).collect()} == {False}
     assert toxicity.score(odd, toxicity.fit(docs, labels.where("toxic = 0"))).where("score > 0.3").count() == 0
+
+
+# the queries
+
+
+def texts_of(spark):
+    return {r["doc_id"]: r["text"] for r in table(spark, SF, "documents").collect()}
+
+
+def held_out(key):
+    return zlib.crc32(str(key).encode()) % 4 == 2
+
+
+def test_query_main_text(spark):
+    got = entry.op2_html_main_text(spark, SF).collect()
+    want = [(p["page_id"], p["url"], html.main_text(p["html"])) for p in table(spark, SF, "pages").collect()]
+    assert sorted((r["page_id"], r["url"], r["text"], r["n_chars"]) for r in got) == sorted((*w, len(w[2])) for w in want)
+
+
+def test_query_language(spark):
+    docs = table(spark, SF, "documents")
+    got = {r["doc_id"]: r for r in entry.op3_language_id(spark, SF).collect()}
+    assert {k: r["held_out"] for k, r in got.items()} == {k: held_out(k) for k in texts_of(spark)}
+    # the same centroids by plain numpy
+    m = langid.fit(docs)
+    for k, t in texts_of(spark).items():
+        if not langid.has_letter(t):
+            assert (got[k]["lang_pred"], got[k]["score"]) == ("und", 0.0)
+            continue
+        x = langid.counts(t) * m["idf"]
+        cos = m["c"] @ (x / np.linalg.norm(x))
+        assert got[k]["lang_pred"] == m["lang"][int(cos.argmax())] and abs(got[k]["score"] - max(0.0, cos.max())) < 1e-5
+
+
+def test_query_token_counts(spark):
+    enc, _ = token_counts._encoding(BYTE_BPE, _tokenizer_assets.PATTERN)
+    got = {(r["doc_id"], r["section"]): (r["start_byte"], r["n_bytes"], r["n_tokens"]) for r in entry.op5_token_counts(spark, SF).collect()}
+    want = {}
+    for k, t in texts_of(spark).items():
+        at, lines = 0, []
+        for line in re.findall(rb"[^\n]*\n|[^\n]+$", t.encode()) or [b""]:
+            lines.append([at, len(line), 0])
+            at += len(line)
+        at = 0
+        for i in enc.encode_ordinary(t):
+            next(x for x in reversed(lines) if x[0] <= at)[2] += 1
+            at += len(enc.decode_single_token_bytes(i))
+        want |= {(k, i): tuple(x) for i, x in enumerate(lines)}
+    assert got == want
+
+
+def test_query_bpe_digests(spark):
+    t = Tokenizer.from_file(WORD_BPE)
+    t.no_truncation(), t.no_padding()
+    sha = lambda x: hashlib.sha256(x.encode()).hexdigest()
+    want = {}
+    for k, text in texts_of(spark).items():
+        ids = t.encode(text or "", add_special_tokens=False).ids
+        want[k] = (len(ids), sha(" ".join(map(str, ids))), sha(t.decode(ids, skip_special_tokens=False)))
+    assert {r["doc_id"]: (r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) for r in entry.op7_bpe_round_trip(spark, SF).collect()} == want
+
+
+def brute_shares(text):
+    """The learner's measures of a text in plain Python."""
+    n, size, symbols, dups, repeats, _ = brute_measures(text)
+    w, lines = WORD.findall(text), [x for x in text.split("\n") if WORD.search(x)]
+    upper, marks = sum(unicodedata.category(c) == "Lu" for c in text), sum(c in "!?.,;:" for c in text)
+    one = max(n, 1)
+    return {"n_words": n, "word_size": 100 * size // one, "symbol_share": 1000 * symbols // one, "dup_line_share": 1000 * dups // max(len(lines), 1), "repeat_share": 1000 * repeats // one, "upper_share": 1000 * upper // max(size, 1), "distinct_share": 1000 * len(set(w)) // one, "mark_share": 1000 * marks // one}
+
+
+def test_query_quality_rules(spark):
+    """All columns, the list's verdict too, against the same list in plain Python."""
+    rules = quality.learn(table(spark, BIG, "documents"), table(spark, BIG, "labels"))
+    got = {r["doc_id"]: r for r in entry.op8_quality_rules(spark, BIG).collect()}
+    texts = {r["doc_id"]: r["text"] or "" for r in table(spark, BIG, "documents").collect()}
+    assert rules and set(got) == set(texts)
+    for k, t in texts.items():
+        r, m = got[k], brute_shares(t)
+        assert (r["n_words"], r["word_chars"], r["n_symbols"], r["n_dup_lines"], r["n_repeat_words"], r["base_failed"]) == brute_measures(t)
+        met = [i + 1 for i, rule in enumerate(rules) if all((m[c.measure] > c.cut) if c.above else (m[c.measure] <= c.cut) for c in rule)]
+        assert r["rule"] == (met[0] if met else 0) and r["kept"] == (not r["base_failed"] and not met)
+
+
+def test_query_packing(spark):
+    got = entry.op9_best_fit_packing(spark, SF).collect()
+    t = Tokenizer.from_file(WORD_BPE)
+    t.no_truncation(), t.no_padding()
+    want, held = set(), {}
+    for k, text in texts_of(spark).items():
+        ids = np.array([*t.encode(text or "", add_special_tokens=False).ids, 1], "<u4")
+        want |= {(k, p, a, len(ids[a : a + 4096]), zlib.crc32(ids[a : a + 4096].tobytes())) for p, a in enumerate(range(0, len(ids), 4096))}
+    assert {(r["doc_id"], r["piece"], r["start"], r["length"], r["ids_crc32"]) for r in got} == want and len(got) == len(want)
+    for r in got:
+        held.setdefault(r["sequence_id"], []).append((r["offset"], r["length"]))
+    assert all(a == sum(n for _, n in sorted(s)[:i]) for s in held.values() for i, (a, _) in enumerate(sorted(s)))
+
+
+def test_query_toxicity(spark):
+    m = toxicity.fit(table(spark, SF, "documents"), table(spark, SF, "labels"))
+    texts, got = texts_of(spark), entry.op10_toxicity(spark, SF).collect()
+    assert {r["doc_id"]: r["held_out"] for r in got} == {k: held_out(k) for k in texts}
+    for r in got:
+        z = m["w"][sorted(set(toxicity.ngram_buckets(texts[r["doc_id"]]).tolist()))].sum(dtype=np.float64) + m["b"]
+        assert abs(r["score"] - 1 / (1 + np.exp(-z))) < 1e-6 and r["predicted"] == (r["score"] >= 0.3)

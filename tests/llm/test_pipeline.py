@@ -33,3 +33,19 @@ def test_stages_one_after_another(spark):
 def test_run_gives_the_last_stage(spark):
     out = corpus_pipeline.run(spark, SF)
     assert {"doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"} <= set(out.columns) and out.count() > 0
+
+
+def test_stages_on_odd_rows_and_clashing_columns(spark):
+    """Nulls, empty and repeated rows, an empty table; the documents' own columns of the operators' names pass unchanged."""
+    docs = table(spark, SF, "documents")
+    own = {"n_words": 7, "kept": "mine", "score": 0.25, "_text": "t", "predicted": 3, "held_out": "h", "node": 1}
+    clash = docs.select("*", *(F.lit(v).alias(k) for k, v in own.items()))
+    odd = clash.limit(40).unionByName(clash.limit(3)).unionByName(clash.limit(3).withColumn("text", F.lit(None).cast("string"))).unionByName(clash.limit(3).withColumn("doc_id", F.lit(None).cast("long"))).unionByName(clash.limit(1).withColumn("text", F.lit("")))
+    for name, stage in corpus_pipeline.STAGES:
+        assert stage(spark, docs.where("false"), SF).count() == 0
+        out = stage(spark, odd, SF)
+        if name == "best_fit_packing":
+            assert out.where("offset < 0 or length < 1 or offset + length > 4096").count() == 0 and out.select("doc_id").distinct().count() >= 40
+        else:
+            assert out.columns == odd.columns
+            assert out.count() and out.select(*own).distinct().collect() == [tuple(own.values())]
