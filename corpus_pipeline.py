@@ -14,16 +14,21 @@ from slicewise.llm.common import staged, table
 from slicewise.llm.entry import WORD_BPE
 
 
+def _where(docs: DataFrame, rate, condition: str) -> DataFrame:
+    """Rows of ``docs`` that meet ``condition`` on what ``rate`` adds. Columns it doesn't need pass under other names, so that none of
+    the documents' own is taken for a result."""
+    plain = docs.toDF(*(c if c in ("doc_id", "text") else f"passed_{i}" for i, c in enumerate(docs.columns)))
+    return rate(plain).where(condition).select(*plain.columns).toDF(*docs.columns)
+
+
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the base rule and the learned decision list accept."""
-    judged = quality.judge(docs, table(spark, sf_dir, "labels"))
-    return judged.where("kept").select(*docs.columns)
+    return _where(docs, lambda d: quality.judge(d, table(spark, sf_dir, "labels")), "kept")
 
 
 def toxic_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents scored below the classifier's threshold; it is trained on those that came so far."""
-    rated = toxicity.classify(docs, table(spark, sf_dir, "labels"))
-    return rated.where("predicted = 0").select(*docs.columns)
+    return _where(docs, lambda d: toxicity.classify(d, table(spark, sf_dir, "labels")), "predicted = 0")
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
