@@ -58,8 +58,7 @@ def m_dyadic_histogram(spark, sf):
     """Counts of the first dimension's anchors in the cells that five halvings make."""
     index = FullScan(boxes(spark, sf, "trade3"), T)
     a, z = index.stats[1][0]
-    rows = tally(index.df, [(F.lit(True), F.col("lo_0"), [a + k * (z - a) / 32 for k in range(1, 32)])], [])
-    return spark.createDataFrame([(r["_cell"], r["n"]) for r in rows], "cell int, n long")
+    return spark.createDataFrame(list(tally(index.df, F.col("lo_0"), [a + k * (z - a) / 32 for k in range(1, 32)]).items()), "cell int, n long")
 
 
 @query(f"""WITH b AS {TRADE}, e AS (SELECT max(hi_0 - lo_0) AS e FROM b)

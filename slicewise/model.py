@@ -43,13 +43,21 @@ class RangeQuery:
             raise ValueError(f"query {self.qid}: a low end above its high end, or not a number")
 
 
-def validate_boxes(df: DataFrame, spec: BoxSpec) -> DataFrame:
-    """``df`` itself; raises if a coordinate is null, not finite, or a low end above its high end."""
+FAULTY = "boxes need finite coordinates, low ends not above high ends"
+
+
+def faulty(spec: BoxSpec) -> Column:
+    """Whether a coordinate is null, not finite, or a low end above its high end."""
     bad = F.lit(False)
     for i in range(spec.d):
         for c in (spec.lo(i), spec.hi(i)):
             bad = bad | F.col(c).isNull() | F.isnan(c) | (F.abs(c) == math.inf)
         bad = bad | (F.col(spec.lo(i)) > F.col(spec.hi(i)))
-    if df.where(bad).limit(1).count():
-        raise ValueError("boxes need finite coordinates, low ends not above high ends")
+    return bad
+
+
+def validate_boxes(df: DataFrame, spec: BoxSpec) -> DataFrame:
+    """``df`` itself; raises if a box is faulty. The indexes check the same in their first pass; a full scan does not."""
+    if df.where(faulty(spec)).limit(1).count():
+        raise ValueError(FAULTY)
     return df

@@ -15,7 +15,20 @@ from pyspark.sql import functions as F
 from ..functions.boxes import any_of
 from ..functions.curves import cell, cell_of, decompose, hilbert, hilbert_of, morton
 from ..model import BoxSpec, RangeQuery
-from .base import RangeIndex, between, segment_dir, tally
+from .base import RangeIndex, between, one_row, placed, segment_dir, tally
+
+
+#: Ranges that reach the scan, and intervals of a query, at most.
+PUSHED, INTERVALS = 32, 200_000
+
+
+def enclosing(spans: list[tuple[int, int]], most: int) -> list[tuple[int, int]]:
+    """At most ``most`` ranges that hold the ascending spans: those with the smallest gaps between them are put together."""
+    if len(spans) <= most:
+        return spans
+    gaps = sorted(range(1, len(spans)), key=lambda i: spans[i - 1][1] - spans[i][0])[: most - 1]
+    cuts = [0, *sorted(gaps), len(spans)]
+    return [(spans[a][0], spans[b - 1][1]) for a, b in zip(cuts, cuts[1:])]
 
 
 class Pieces:
@@ -47,8 +60,14 @@ class Pieces:
                 by_home.setdefault(id(self.home[p]), []).append(p)
         counts: dict[tuple[int, int], int] = {}
         for ps in by_home.values():
-            for r in tally(self.home[ps[0]], [(between(self.at, *self.span(p)), self.at.cast("double"), fall[p]) for p in ps], []):
-                counts[ps[r["_part"]], r["_cell"]] = r["n"]
+            spans = [self.span(p) for p in sorted(ps)]
+            edges = sorted({x for p, (a, b) in zip(sorted(ps), spans) for x in (a, b, *fall[p]) if abs(x) < math.inf})
+            for cell, n in tally(self.home[ps[0]].where(between(self.at, spans[0][0], spans[-1][1])), self.at, edges).items():
+                low = edges[cell - 1] if cell else -math.inf
+                p = bisect.bisect_right(self.bounds, low)
+                if p in fall and self.span(p)[0] <= low:
+                    key = (p, bisect.bisect_right(fall[p], low))
+                    counts[key] = counts.get(key, 0) + n
         moved = sum(self.n[p] for p in fall)
         for p in sorted(fall, reverse=True):
             k = len(fall[p]) + 1
@@ -113,6 +132,7 @@ class ColumnCracker(RangeIndex):
         moved, cuts = self.pieces.crack(list(ends))
         self.counts.update(moved=moved, cuts=cuts)
         met = self.pieces.within([ends])
+        self.counts["candidates"] += sum(self.pieces.n[p] for p in met)
         if not met:
             return self.df.where(F.lit(False))
         if self.policy == "touched_only":
@@ -164,16 +184,17 @@ class _Curve(RangeIndex):
         return decompose(lo, hi, self.bits, None if self.mode == "exact" else self.cap, hilbert_of if self.curve == "hilbert" else None)
 
     def _in(self, found: list[tuple[int, int]], source: DataFrame | None = None) -> DataFrame:
-        """Rows of ``source`` (all coded boxes) whose code is in one of the disjoint closed intervals, ascending."""
+        """Rows of ``source`` (all coded boxes) whose code is in one of the disjoint closed intervals, ascending: at most ``PUSHED`` ranges that
+        enclose them reach the scan; more are then told apart by binary search in one broadcast row, of at most ``INTERVALS``."""
         code, rows = F.col("code"), self.coded if source is None else source
-        if len(found) <= 32:
-            return rows.where(any_of([code.between(a, b) for a, b in found]))
-        # by blocks of codes, an equi-join; the intervals are capped, so what is broadcast is bounded
-        shift = max(0, self.bits * self.spec.d - 12)
-        by_block = [(block, a, b) for a, b in found for block in range(a >> shift, (b >> shift) + 1)]
-        known = self.df.sparkSession.createDataFrame(by_block, "_block long, _a long, _b long")
-        near = rows.where(code.between(found[0][0], found[-1][1]))
-        return near.join(F.broadcast(known), (F.shiftright(code, shift) == F.col("_block")) & code.between(F.col("_a"), F.col("_b")), "left_semi")
+        if len(found) > INTERVALS:
+            raise ValueError(f"more than {INTERVALS} intervals: set max_intervals or fewer bits")
+        rows = rows.where(any_of([code.between(a, b) for a, b in enclosing(found, PUSHED)]))
+        if len(found) <= PUSHED:
+            return rows
+        known = one_row(self.df.sparkSession, _a=[a for a, _ in found], _z=[b for _, b in found])
+        near = placed(rows.join(F.broadcast(known)), _at=("code", "_a", len(found)))
+        return near.where(F.get("_z", F.col("_at") - 1) >= code).drop("_a", "_z", "_at")
 
 
 class CurveCracking(_Curve):
@@ -200,6 +221,7 @@ class CurveCracking(_Curve):
         moved, cuts = self.pieces.crack([e for span in spans for e in span])
         self.counts.update(moved=moved, cuts=cuts, intervals=len(spans))
         met = self.pieces.within(spans)
+        self.counts["candidates"] += sum(self.pieces.n[p] for p in met)
         if not met:
             return self.df.where(F.lit(False))
         if self.policy == "touched_only":

@@ -5,8 +5,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.boxes import min_distance2
+from ..model import RangeQuery
+from .base import RangeIndex
 
-def _at(c: Column, side: float) -> Column:
+
+def _at(c: Column, side: float | Column) -> Column:
     return F.floor(c / side).cast("long")
 
 
@@ -17,15 +21,33 @@ def _all(parts: list[Column]) -> Column:
     return out
 
 
+#: Sides of a coarser grid's cells against those of the next finer one.
+COARSER = 8
+
+
 def box_join(a: DataFrame, b: DataFrame, side: float, d: int) -> DataFrame:
-    """Pairs of boxes that meet. a has lo_i, hi_i, b has qlo_i, qhi_i. Both are laid on cells of the given side, which should be near
-    the usual extent; a pair is kept only in the cell of the low corner of what the two share, so none comes twice."""
-    for i in range(d):
-        a = a.withColumn(f"_g{i}", F.explode(F.sequence(_at(F.col(f"lo_{i}"), side), _at(F.col(f"hi_{i}"), side))))
-        b = b.withColumn(f"_g{i}", F.explode(F.sequence(_at(F.col(f"qlo_{i}"), side), _at(F.col(f"qhi_{i}"), side))))
-    meet = [(F.col(f"hi_{i}") >= F.col(f"qlo_{i}")) & (F.col(f"lo_{i}") <= F.col(f"qhi_{i}")) & (F.col(f"_g{i}") == _at(F.greatest(f"lo_{i}", f"qlo_{i}"), side)) for i in range(d)]
+    """Pairs of boxes that meet. a has lo_i, hi_i, b has qlo_i, qhi_i. Boxes lie on grids whose cells have the given side, near the usual
+    extent, and ``COARSER`` times more on each next grid. A box belongs to the finest grid on which it is at most two cells wide, and is laid
+    on that and all coarser ones, so it has a few cells on each however wide it is. A pair is joined on the coarser of its two grids, and
+    kept only in the cell of the low corner of what the two share, so none comes twice."""
+
+    def levels(df: DataFrame, lo: str, hi: str) -> DataFrame:
+        wide = F.greatest(*(F.col(f"{hi}{i}") - F.col(f"{lo}{i}") for i in range(d))) if d > 1 else F.col(f"{hi}0") - F.col(f"{lo}0")
+        return df.withColumn("_own", F.greatest(F.lit(0), F.ceil(F.log(float(COARSER), F.greatest(wide / (2 * side), F.lit(1.0))))).cast("int"))
+
+    def laid(df: DataFrame, lo: str, hi: str, most: int) -> DataFrame:
+        df = df.withColumn("_grid", F.explode(F.sequence("_own", F.lit(most)))).withColumn("_side", F.lit(side) * F.pow(F.lit(float(COARSER)), F.col("_grid")))
+        for i in range(d):
+            df = df.withColumn(f"_g{i}", F.explode(F.sequence(_at(F.col(f"{lo}{i}"), F.col("_side")), _at(F.col(f"{hi}{i}"), F.col("_side")))))
+        return df
+
+    a, b = levels(a, "lo_", "hi_"), levels(b, "qlo_", "qhi_")
+    most = max(r[0] or 0 for df in (a, b) for r in df.agg(F.max("_own")).collect())
+    a, b = laid(a, "lo_", "hi_", most).withColumnRenamed("_own", "_own_a"), laid(b, "qlo_", "qhi_", most).withColumnRenamed("_own", "_own_b").drop("_side")
+    meet = [(F.col(f"hi_{i}") >= F.col(f"qlo_{i}")) & (F.col(f"lo_{i}") <= F.col(f"qhi_{i}")) & (F.col(f"_g{i}") == _at(F.greatest(f"lo_{i}", f"qlo_{i}"), F.col("_side"))) for i in range(d)]
     cells = [f"_g{i}" for i in range(d)]
-    return a.join(b, cells).where(_all(meet)).drop(*cells)
+    joined = a.join(b, ["_grid", *cells]).where(F.col("_grid") == F.greatest("_own_a", "_own_b"))
+    return joined.where(_all(meet)).drop("_grid", "_side", "_own_a", "_own_b", *cells)
 
 
 def range_broadcast(boxes: DataFrame, queries: DataFrame, d: int, most: int = 10_000) -> DataFrame:
@@ -55,3 +77,18 @@ def asof(left: DataFrame, right: DataFrame, by: str, width: float) -> DataFrame:
     carried = buckets.select(by, "_b", F.last("_last", ignorenulls=True).over(before).alias("_carried"))
     near = rows.withColumn("_near", F.last(theirs, ignorenulls=True).over(inside)).where("side = 1")
     return near.join(carried, [by, "_b"]).select(by, "t", "id", F.coalesce("_near", "_carried").alias("found"))
+
+
+def nearest(index: RangeIndex, point: tuple[float, ...], k: int, side: float) -> DataFrame:
+    """``rank`` and keys of the k boxes nearest to a point, ties by key: range queries that grow from ``side`` until k boxes lie within the
+    radius searched, or the query holds the whole domain."""
+    spec, d = index.spec, range(index.spec.d)
+    n, domain, ext = index.stats
+    far = max([max(abs(point[i] - (domain[i][0] - ext[i])), abs(domain[i][1] + ext[i] - point[i])) for i in d])
+    while True:
+        hits = index.query(RangeQuery(0, tuple(x - side for x in point), tuple(x + side for x in point))).withColumn("_d", min_distance2(point, spec))
+        if side >= far or hits.where(F.col("_d") <= side * side).count() >= min(k, n):
+            break
+        side *= 2
+    best = hits.orderBy("_d", *spec.keys).limit(k)
+    return best.select(F.row_number().over(Window.orderBy("_d", *spec.keys)).alias("rank"), *spec.keys)

@@ -1,16 +1,21 @@
-"""The incremental octree: each query splits the cells it touches into 2^d equal ones, one level a query."""
+"""The incremental octree: each query splits the cells it touches into 2^d equal ones, one level a query.
+
+All cells of a query are split in one pass: rows find their cell by a broadcast join with the cells' boxes, their child by one comparison
+a dimension, and an aggregate counts the children, 2^d numbers a cell."""
 
 from __future__ import annotations
 
 import math
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.boxes import any_of
 from ..model import BoxSpec, RangeQuery
-from .base import RangeIndex, between, segment_dir
+from .base import Files, Places, RangeIndex
+
+FILE_ROWS = 1_000_000
 
 
 @dataclass(eq=False)
@@ -19,13 +24,14 @@ class Cell:
     hi: tuple[float, ...]
     depth: int
     n: int
-    home: DataFrame | None = None  # the table that holds the cell's boxes; the source if none
-    own: bool = False  # whether that table was written for this cell
+    files: tuple[int, ...] = ()  # those that hold the cell's boxes; none: the source
+    own: bool = False  # whether they were written for this cell
+    children: list["Cell"] = field(default_factory=list)
 
 
 class IncrementalOctree(RangeIndex):
-    """Cells that a query splits and reads are written, those of one table together, to a segment of their own (``policy``
-    ``touched_only``; ``virtual`` writes nothing), so a later query reads, splits and moves only what lies in them.
+    """Cells that a query splits and reads are written (``policy`` ``touched_only``; ``virtual`` writes nothing), so a later query reads,
+    splits and moves only what lies in them. Cells that are done share files, others have their own.
 
     assign: ``center`` (queries grow by half the largest extents) or ``replicate`` (a box is in every cell it meets; answers are
     taken from the one cell that holds the low corner of what box and query share, so none comes twice)."""
@@ -33,7 +39,10 @@ class IncrementalOctree(RangeIndex):
     def __init__(self, df: DataFrame, spec: BoxSpec, capacity: int = 60, max_depth: int = 20, levels_per_query: int = 1, assign: str = "center", policy: str = "touched_only"):
         super().__init__(df, BoxSpec(spec.keys, spec.d, "center"))
         self.capacity, self.max_depth, self.levels, self.assign, self.policy = capacity, max_depth, levels_per_query, assign, policy
-        self.cells: list[Cell] = []
+        self.root: Cell | None = None
+        self.files = Files(df, "cells")
+        self.places = Places(self.files, [self.spec.at(i) for i in range(spec.d)])
+        self.last_refined = False
 
     def _start(self) -> None:
         s = self.spec
@@ -41,99 +50,112 @@ class IncrementalOctree(RangeIndex):
         if self.assign == "replicate":
             row = self.df.agg(*(f(c(i)).alias(f"{k}{i}") for i in range(s.d) for k, f, c in (("a", F.min, s.lo), ("b", F.max, s.hi)))).first()
             domain = [(row[f"a{i}"], row[f"b{i}"]) for i in range(s.d)]
-        self.cells = [Cell(tuple(a for a, _ in domain), tuple(math.nextafter(b, math.inf) for _, b in domain), 0, n)]
-
-    def _has(self, c: Cell):
-        out = F.lit(True)
-        for i in range(self.spec.d):
-            if self.assign == "center":
-                out = out & between(self.spec.at(i), c.lo[i], c.hi[i])
-            else:
-                out = out & (F.col(self.spec.lo(i)) < c.hi[i]) & (F.col(self.spec.hi(i)) >= c.lo[i])
+        self.root = Cell(tuple(a for a, _ in domain), tuple(math.nextafter(b, math.inf) for _, b in domain), 0, n)
+
+    @property
+    def cells(self) -> list[Cell]:
+        """The leaves."""
+        out, stack = [], [self.root] if self.root else []
+        while stack:
+            c = stack.pop()
+            out += [] if c.children else [c]
+            stack += c.children
         return out
 
     def _touched(self, q: RangeQuery) -> list[Cell]:
         ends = [self.reach(q, i) if self.assign == "center" else (q.lo[i], q.hi[i]) for i in range(self.spec.d)]
-        return [c for c in self.cells if c.n and all(c.lo[i] <= b and c.hi[i] > a for i, (a, b) in enumerate(ends))]
+        out, stack = [], [self.root]
+        while stack:
+            c = stack.pop()
+            self.counts["visited"] += 1
+            if c.n and all(x <= b and y > a for x, y, (a, b) in zip(c.lo, c.hi, ends)):
+                stack += c.children
+                out += [] if c.children else [c]
+        return out
 
-    def _split(self, cells: list[Cell]) -> None:
-        d, new = self.spec.d, []
-        for c in cells:
-            mid = tuple((a + b) / 2 for a, b in zip(c.lo, c.hi))
-            for k in range(1 << d):
-                up = [(k >> i) & 1 for i in range(d)]
-                new.append(Cell(tuple(m if u else a for a, m, u in zip(c.lo, mid, up)), tuple(b if u else m for b, m, u in zip(c.hi, mid, up)), c.depth + 1, 0, c.home))
-        for home, own in self._by_home(new):
-            parents = [c for c in cells if c.home is own[0].home]
-            rows = home.where(any_of([self._has(c) for c in parents]))
-            if self.assign == "center":
-                self._count_by_edges(rows, own)
-                continue
-            counted = rows.agg(*(F.count_if(self._has(c)).alias(f"c{k}") for k, c in enumerate(own))).first()
-            for k, c in enumerate(own):
-                c.n = counted[f"c{k}"]
-        self.counts["moved"] += sum(c.n for c in cells)
-        self.counts["reads"] += d * sum(c.n for c in cells)
-        self.cells = [c for c in self.cells if not any(c is x for x in cells)] + [c for c in new if c.n]
-
-    def _count_by_edges(self, rows: DataFrame, cells: list[Cell]) -> None:
-        """Sets n of disjoint cells. Each coordinate is looked up among the cells' edges, and rows are counted by these places, so the plan
-        does not grow with the cells; a cell adds up its places."""
-        from pyspark.ml.feature import Bucketizer
+    def _open(self, c: Cell) -> bool:
+        return c.n > self.capacity and c.depth < self.max_depth and all(a < (a + b) / 2 < b for a, b in zip(c.lo, c.hi))
 
-        d = range(self.spec.d)
-        edges = [sorted({x for c in cells for x in (c.lo[i], c.hi[i])}) for i in d]
-        for i in d:
-            rows = Bucketizer(splits=[-math.inf, *edges[i], math.inf], inputCol=f"_at_{i}", outputCol=f"_place_{i}").transform(rows.withColumn(f"_at_{i}", self.spec.at(i)))
-        for r in rows.groupBy(*(f"_place_{i}" for i in d)).agg(F.count("*").alias("n")).collect():
-            corner = [edges[i][int(r[f"_place_{i}"]) - 1] for i in d]
-            next(c for c in cells if all(c.lo[i] <= corner[i] < c.hi[i] for i in d)).n += r["n"]
+    def _rows(self, cells: list[Cell], **more) -> DataFrame:
+        """Boxes in the cells, with the number ``_w`` and the ends ``_a0``, ``_z0``, ... of the cell."""
+        replicas = None if self.assign == "center" else ([F.col(self.spec.lo(i)) for i in range(self.spec.d)], [F.col(self.spec.hi(i)) for i in range(self.spec.d)])
+        rows, scanned = self.places.rows([(c.files, c.lo, c.hi) for c in cells], more, replicas)
+        self.counts["scanned"] += scanned + (self.stats[0] if any(not c.files for c in cells) else 0)
+        return rows
+
+    def _split(self, cells: list[Cell]) -> None:
+        d, s = range(self.spec.d), self.spec
+        mids = [tuple((a + b) / 2 for a, b in zip(c.lo, c.hi)) for c in cells]
+        rows = self._rows(cells, **{f"_m{i}": (pa.float64(), [m[i] for m in mids]) for i in d})
+        upper = [F.col(f"_at{i}") >= F.col(f"_m{i}") for i in d]
+        if self.assign == "center":
+            child = sum((u.cast("int") * (1 << i) for i, u in enumerate(upper)), F.lit(0))
+            counted = {(r["_w"], r["_child"]): r["n"] for r in rows.groupBy("_w", child.alias("_child")).agg(F.count("*").alias("n")).collect()}
+        else:
+            in_ = lambda k: [F.col(s.hi(i)) >= F.col(f"_m{i}") if k >> i & 1 else F.col(s.lo(i)) < F.col(f"_m{i}") for i in d]
+            every = [F.count_if(all_of(in_(k))).alias(f"c{k}") for k in range(1 << s.d)]
+            counted = {(r["_w"], k): r[f"c{k}"] for r in rows.groupBy("_w").agg(*every).collect() for k in range(1 << s.d)}
+        for w, (c, mid) in enumerate(zip(cells, mids)):
+            for k in range(1 << s.d):
+                n = counted.get((w, k), 0)
+                if n:
+                    up = [k >> i & 1 for i in d]
+                    c.children.append(Cell(tuple(m if u else a for a, m, u in zip(c.lo, mid, up)), tuple(b if u else m for b, m, u in zip(c.hi, mid, up)), c.depth + 1, n, c.files))
+        moved = sum(c.n for c in cells)
+        self.counts.update(moved=moved, reads=s.d * moved, cuts=len(cells))
 
     def candidates(self, q: RangeQuery) -> DataFrame:
         if not self.stats[0]:
             return self.df
-        if not self.cells:
+        if not self.root:
             self._start()
-        for _ in range(self.levels):
-            open_ = [c for c in self._touched(q) if c.n > self.capacity and c.depth < self.max_depth and all(a < (a + b) / 2 < b for a, b in zip(c.lo, c.hi))]
-            most = 64 if self.assign == "center" else 4  # by cell, a replica's count is an aggregate of its own: generated code has a size limit
-            for i in range(0, len(open_), most):
-                self._split(open_[i : i + most])
+        for level in range(self.levels):
+            open_ = [c for c in self._touched(q) if self._open(c)]
+            self.last_refined = not open_ if not level else self.last_refined
+            if open_:
+                self._split(open_)
         met = self._touched(q)
         self.counts["candidates"] += sum(c.n for c in met)
         if not met:
             return self.df.where(F.lit(False))
         if self.policy == "touched_only":
             self._write([c for c in met if not c.own])
-        corner = [F.greatest(F.col(self.spec.lo(i)), F.lit(q.lo[i])) for i in range(self.spec.d)]
-        wanted = self._has if self.assign == "center" else (lambda c: self._has(c) & _corner_in(corner, c))
-        out = None
-        for home, own in self._by_home(met):
-            part = home.where(any_of([wanted(c) for c in own]))
-            out = part if out is None else out.unionByName(part)
-        return out
+        d = range(self.spec.d)
+        if self.assign == "center" and all(c.own and not self._open(c) for c in met):
+            numbers = {f for c in met for f in c.files}  # done cells alone: what else is there lies out of reach
+            rows = self.files.read(numbers)
+            self.counts["scanned"] += sum(self.files.rows_in[f] for f in numbers)
+            for i in d:
+                rows = rows.where((self.spec.at(i) >= min(c.lo[i] for c in met)) & (self.spec.at(i) < max(c.hi[i] for c in met)))
+            return rows.select(*self.df.columns)
+        rows = self._rows(met)
+        if self.assign == "replicate":
+            corner = [F.greatest(F.col(self.spec.lo(i)), F.lit(q.lo[i])) for i in d]
+            rows = rows.where(all_of([(x >= F.col(f"_a{i}")) & (x < F.col(f"_z{i}")) for i, x in enumerate(corner)]))
+        return rows.select(*self.df.columns)
 
-    def _by_home(self, cells: list[Cell]) -> list[tuple[DataFrame, list[Cell]]]:
-        out: dict[int, tuple[DataFrame, list[Cell]]] = {}
+    def _write(self, cells: list[Cell]) -> None:
+        if not cells:
+            return
+        sizes, place, base, room = [], {}, len(self.files.rows_in), 0
+        for c in sorted(cells, key=lambda c: (self._open(c), c.lo)):
+            if self._open(c) or c.n > room:
+                sizes.append(0)
+                room = 0 if self._open(c) else FILE_ROWS
+            room -= c.n
+            sizes[-1] += c.n
+            place[id(c)] = len(sizes) - 1
+        rows = self._rows(cells, _to=(pa.int32(), [place[id(c)] for c in cells]))
+        if self.assign == "replicate":  # a box once a file, however many of its cells are there
+            rows = rows.dropDuplicates([*self.spec.keys, "_to"])
+        self.files.append(rows, F.col("_to"), sizes, [self.spec.at(i) for i in range(self.spec.d)])
+        self.counts["written"] += sum(sizes)
         for c in cells:
-            home = self.df if c.home is None else c.home
-            out.setdefault(id(home), (home, []))[1].append(c)
-        return list(out.values())
+            c.files, c.own = (base + place[id(c)],), True
 
-    def _write(self, cells: list[Cell]) -> None:
-        """One segment for each table they lie in: a box in several cells is written once to it, and no table holds a box twice."""
-        for home, own in self._by_home(cells):
-            path = segment_dir(home.sparkSession, "cells")
-            anchors = [self.spec.at(i) for i in range(self.spec.d)]
-            home.where(any_of([self._has(c) for c in own])).sortWithinPartitions(*anchors).write.parquet(path)
-            segment = home.sparkSession.read.schema(home.schema).parquet(path)
-            self.counts["written"] += sum(c.n for c in own)
-            for c in own:
-                c.home, c.own = segment, True
-
-
-def _corner_in(corner, c: Cell):
+
+def all_of(parts):
     out = F.lit(True)
-    for x, a, b in zip(corner, c.lo, c.hi):
-        out = out & (x >= a) & (x < b)
+    for p in parts:
+        out = out & p
     return out

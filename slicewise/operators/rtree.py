@@ -11,8 +11,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..model import BoxSpec, RangeQuery
+from ..functions.boxes import any_of
 from ..functions.curves import cell, hilbert
-from .base import RangeIndex, segment_dir
+from .base import RangeIndex, one_row, placed, segment_dir
+from .cracking import PUSHED, enclosing
 
 
 def global_rank(df: DataFrame, by: list[str], out: str) -> DataFrame:
@@ -28,6 +30,8 @@ def global_rank(df: DataFrame, by: list[str], out: str) -> DataFrame:
     return rows.withColumn(out, first + F.row_number().over(Window.partitionBy("_p").orderBy(*by)) - 1).drop("_p")
 
 
+#: Reached leaves that the driver takes at most; a query that reaches more joins their table.
+NODES = 100_000
 #: Slabs per level at most; three levels of it fit in 63 bits.
 NODE_STEP = 1 << 20
 
@@ -112,5 +116,17 @@ class StrRTree(RangeIndex):
             here = level.where(meets)
             if reached is not None:
                 here = here.join(reached, here.parent == reached._node, "left_semi")
-            reached = here.select(F.col("node").alias("_node"))
-        return self.rows.join(reached, self.rows.node == reached._node, "left_semi").drop("node")
+            reached = here.select(F.col("node").alias("_node"), "n")
+        # nodes are numbered in the order of the file, so the few that are reached are a few ranges of it
+        found = sorted((r["_node"], r["n"]) for r in reached.limit(NODES + 1).collect())
+        if not found:
+            return self.df.where(F.lit(False))
+        if len(found) > NODES:
+            return self.rows.join(reached, self.rows.node == reached._node, "left_semi").drop("node")
+        self.counts["candidates"] += sum(n for _, n in found)
+        nodes = [v for v, _ in found]
+        rows = self.rows.where(any_of([F.col("node").between(a, b) for a, b in enclosing([(v, v) for v in nodes], PUSHED)]))
+        if len(nodes) > PUSHED:
+            rows = placed(rows.join(F.broadcast(one_row(self.df.sparkSession, _nodes=nodes))), _at=("node", "_nodes", len(nodes)))
+            rows = rows.where(F.get("_nodes", F.col("_at") - 1) == F.col("node"))
+        return rows.select(*self.df.columns)

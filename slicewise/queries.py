@@ -12,6 +12,7 @@ from .model import BoxSpec, RangeQuery
 from .operators.base import FullScan
 from .operators.cracking import ColumnCracker, CurveCracking, SortedCurve
 from .operators.grid import UniformGrid
+from .operators.joins import box_join, nearest
 from .operators.nested import NestedSlicingIndex, threshold_ladder
 from .operators.octree import IncrementalOctree
 from .operators.rtree import StrRTree
@@ -177,32 +178,14 @@ def j_hits_nation(spark, sf):
 
 @query(hits_sql("uni3", load("uni3", 1e-3, 20)))
 def j_range_bucketed(spark, sf):
-    """Many queries at once: cells of a coarse grid as the join key, the exact test, each pair kept in one cell only."""
-    b, q = boxes(spark, sf, "uni3"), workload.frame(spark, load("uni3", 1e-3, 20))
-    side = 1250.0
-    at = lambda c: F.greatest(F.lit(0), F.floor(c / side)).cast("int")
-    for i in range(3):
-        b = b.withColumn(f"g{i}", F.explode(F.sequence(at(F.col(f"lo_{i}")), at(F.col(f"hi_{i}")))))
-        q = q.withColumn(f"g{i}", F.explode(F.sequence(at(F.col(f"qlo_{i}")), at(F.greatest(F.col(f"qhi_{i}"), F.lit(0.0))))))
-    j = b.join(q, ["g0", "g1", "g2"])
-    for i in range(3):
-        j = j.where((F.col(f"hi_{i}") >= F.col(f"qlo_{i}")) & (F.col(f"lo_{i}") <= F.col(f"qhi_{i}")) & (F.col(f"g{i}") == at(F.greatest(f"lo_{i}", f"qlo_{i}"))))
-    return j.select("qid", "o_orderkey")
+    """Many queries at once: cells of grids as the join key, the exact test, each pair kept in one cell only."""
+    return box_join(boxes(spark, sf, "uni3"), workload.frame(spark, load("uni3", 1e-3, 20)), 1250.0, 3).select("qid", "o_orderkey")
 
 
 @query(f"SELECT CAST(row_number() OVER (ORDER BY d, o_orderkey) AS INTEGER) AS rank, o_orderkey FROM (SELECT o_orderkey, {' + '.join(f'greatest(0e0, lo_{i} - 5000e0, 5000e0 - hi_{i}) * greatest(0e0, lo_{i} - 5000e0, 5000e0 - hi_{i})' for i in range(3))} AS d FROM ({boxes_sql('uni3')})) QUALIFY rank <= 10")
 def k_knn(spark, sf):
-    """The nearest boxes to a point: range queries that grow until enough boxes lie within the radius searched."""
-    index, spec, p, side = NestedSlicingIndex(boxes(spark, sf, "uni3"), CARRIERS["uni3"].spec, policy="virtual"), CARRIERS["uni3"].spec, (5000.0,) * 3, 250.0
-    while True:
-        hits = index.query(RangeQuery(0, tuple(x - side for x in p), tuple(x + side for x in p))).withColumn("d", B.min_distance2(p, spec))
-        if side >= 10000 or hits.where(F.col("d") <= side * side).count() >= 10:
-            break
-        side *= 2
-    from pyspark.sql import Window
-
-    best = hits.orderBy("d", "o_orderkey").limit(10)
-    return best.select(F.row_number().over(Window.orderBy("d", "o_orderkey")).alias("rank"), "o_orderkey")
+    """The nearest boxes to a point."""
+    return nearest(NestedSlicingIndex(boxes(spark, sf, "uni3"), CARRIERS["uni3"].spec), (5000.0,) * 3, 10, 250.0)
 
 
 from . import around, experiments, streams  # noqa: E402,F401  they add their queries to those above

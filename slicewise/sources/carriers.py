@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
@@ -24,8 +25,6 @@ class Carrier:
         return BoxSpec(self.keys, len(self.box))
 
     def columns(self, spark: bool) -> str:
-        import re
-
         day = SPARK_DAY if spark else DAY
         put = lambda e: re.sub(r"\{day:(\w+)\}", lambda m: day.format(m[1]), e)
         put = (lambda f: lambda e: re.sub(r"\{2\^32\}", "4294967296D" if spark else "4294967296e0", f(e)))(put)
@@ -49,6 +48,7 @@ def _uni(r: str, more: str = ("", "", "")) -> tuple[tuple[str, str], ...]:
 _LINE = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice")
 _BIG = "(((l_orderkey * 8 + l_linenumber) * 20000 + l_partkey) % 2147483648)"
 CARRIERS = {
+    **{f"vec{d}p": Carrier("embeddings", ("vec_id",), tuple((f"{{v{i}}}", f"{{v{i}}}") for i in range(1, d + 1)), ((-0.4, 0.4),) * d) for d in range(4, 9)},
     "trade3": Carrier("lineitem", _LINE, (("l_extendedprice * (1 - l_discount)", "l_extendedprice * (1 + l_tax)"), ("{day:l_shipdate}", "{day:l_shipdate} + l_linenumber"), ("l_quantity", "l_quantity + l_linenumber")), ((0, 110000), (0, 2600), (0, 57))),
     "uni3": Carrier("orders", ("o_orderkey",), _uni("(o_orderkey + 1)"), ((0, 10000),) * 3),
     "uni3_big": Carrier("lineitem", _LINE, _uni(_BIG, tuple(f" + l_suppkey * {c}" for c in (97, 89, 83))), ((0, 10000),) * 3),
@@ -58,7 +58,7 @@ CARRIERS = {
     "part2": Carrier("part", ("p_partkey",), (("p_size", "p_size"), ("p_retailprice", "p_retailprice")), ((0, 51), (900, 2100))),
     "doc1": Carrier("documents", ("doc_id",), (("n_chars", "n_chars"),), ((0, 20000),)),
     "price1": Carrier("orders", ("o_orderkey",), (("o_totalprice", "o_totalprice"),), ((0, 520000),)),
-    "bal1": Carrier("customer", ("c_custkey",), (("c_acctbal", "c_acctbal"),), ((-1000, 10000),)),
+    "bal1": Carrier("(SELECT 0 AS kind, c_custkey AS key, c_acctbal AS bal FROM {customer} UNION ALL SELECT 1 AS kind, s_suppkey AS key, s_acctbal AS bal FROM {supplier})", ("kind", "key"), (("bal", "bal"),), ((-1000, 10000),)),
     "turn2": Carrier("conversations", ("conv_id", "turn"), (("conv_id", "conv_id + 1"), ("turn", "turn + length(text) / 100e0")), ((0, 200), (0, 12))),
     "page1": Carrier("pages", ("page_id",), (("least(length(url), length(html))", "greatest(length(url), length(html))"),), ((0, 20000),)),
 }
@@ -66,7 +66,11 @@ CARRIERS = {
 
 def boxes(spark: SparkSession, sf_dir: str, name: str, payload: tuple[str, ...] = ()) -> DataFrame:
     c = CARRIERS[name]
-    return spark.read.parquet(f"{sf_dir}/{c.table}.parquet").selectExpr(*c.keys, *payload, *_parts(c.columns(True)))
+    if "{" in c.table:
+        rows = spark.sql(re.sub(r"\{(\w+)\}", lambda m: f"parquet.`{sf_dir}/{m[1]}.parquet`", c.table[1:-1]))
+    else:
+        rows = spark.read.parquet(f"{sf_dir}/{c.table}.parquet")
+    return rows.selectExpr(*c.keys, *payload, *_parts(c.columns(True)))
 
 
 def _parts(columns: str) -> list[str]:
@@ -83,4 +87,4 @@ def _parts(columns: str) -> list[str]:
 
 def boxes_sql(name: str, payload: tuple[str, ...] = ()) -> str:
     c = CARRIERS[name]
-    return f"SELECT {', '.join((*c.keys, *payload))}, {c.columns(False)} FROM {c.table}"
+    return f"SELECT {', '.join((*c.keys, *payload))}, {c.columns(False)} FROM {c.table.replace('{', '').replace('}', '')}"

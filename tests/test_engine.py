@@ -2,6 +2,7 @@
 
 import itertools
 import math
+import re
 
 import duckdb
 import pytest
@@ -12,8 +13,9 @@ from slicewise.functions.boxes import intersects
 from slicewise.functions.curves import decompose, morton_of, next_in_box
 from slicewise.model import BoxSpec, RangeQuery, validate_boxes
 from slicewise.operators.base import FullScan
-from slicewise.operators.cracking import ColumnCracker, CurveCracking, SortedCurve
+from slicewise.operators.cracking import ColumnCracker, CurveCracking, SortedCurve, enclosing
 from slicewise.operators.grid import UniformGrid, sweep
+from slicewise.operators.joins import box_join, nearest
 from slicewise.operators.nested import NestedSlicingIndex, midpoint, slice_type, threshold_ladder
 from slicewise.operators.octree import IncrementalOctree
 from slicewise.operators.rtree import StrRTree
@@ -123,6 +125,147 @@ def test_a_repeated_query_moves_nothing_and_reads_its_segments_only(spark):
     assert "Exchange" not in plan and "PushedFilters: [" in plan and all("slices-" in f for f in warm.inputFiles())
 
 
+def file_scans(df) -> int:
+    return df._jdf.queryExecution().executedPlan().toString().count("FileScan")
+
+
+def test_slices_are_counted_by_one_scan_and_later_queries_open_their_files(spark, tmp_path):
+    """One scan of a table for all slices of all levels that a query cuts; later queries in a first-level slice read its files alone."""
+    spec = CARRIERS["uni3"].spec
+    df = boxes(spark, SF, "uni3")
+    index, seen = NestedSlicingIndex(df, spec), []
+    celled = index._celled
+    index._celled = lambda plans: seen.append((file_scans(out := celled(plans)), sorted({f for p in plans for f in p.slice.files}), out.inputFiles())) or out
+    index.query(RangeQuery(0, (4000.0,) * 3, (6000.0,) * 3)).count()
+    assert seen and all(n == 1 for n, _, _ in seen)
+    seen.clear()
+    near = [s for s in index.top if s.cut[0][0] <= 5000 < s.cut[0][1]][0]
+    inside = (near.cut[0][0] + near.cut[0][1]) / 2
+    q = RangeQuery(1, (inside, 100.0, 100.0), (inside, 3000.0, 3000.0))
+    got = index.query(q)
+    assert got.count() == FullScan(df, spec).query(q).count() and seen
+    for n, files, paths in seen:  # neither the source nor files of other slices
+        assert n == 1 and files and len(paths) == len(files) and all("slices-" in x for x in paths)
+    assert all("slices-" in x for x in got.inputFiles()) or not got.inputFiles()
+
+
+@pytest.mark.parametrize("options", [{}, {"policy": "eager"}, {"policy": "deferred"}, {"policy": "virtual"}, {"file_rows": 25}, {"policy": "eager", "file_rows": 25}, {"ext_scope": "slice"}, {"recurse": "all"}, {"midpoint": "floor"}])
+def test_slices_after_queries_do_not_depend_on_how_they_are_kept(spark, options):
+    """Slices by level, candidates and answers of each policy; files hold each row once among the live slices."""
+    df, spec = boxes(spark, SF, "trade3").cache(), CARRIERS["trade3"].spec
+    a, b = NestedSlicingIndex(df, spec, policy="virtual", **{k: v for k, v in options.items() if k not in ("policy", "file_rows")}), NestedSlicingIndex(df, spec, **options)
+    for q in registry.load("trade3", n=3):
+        want = sorted(map(tuple, FullScan(df, spec).query(q).select(*spec.keys).collect()))
+        assert sorted(map(tuple, a.query(q).select(*spec.keys).collect())) == want
+        assert sorted(map(tuple, b.query(q).select(*spec.keys).collect())) == want
+    b.settle()
+    shape = lambda index: sorted((s.level, s.cut, s.n, s.refined, tuple(s.lo), tuple(s.hi)) for s in index.catalog())
+    assert shape(a) == shape(b) and {s.level for s in a.catalog()} == {0, 1, 2}
+    b.counts.clear(), a.counts.clear()
+    for q in registry.load("trade3", n=3):
+        a.query(q), b.query(q)
+    assert a.counts["candidates"] == b.counts["candidates"] < 0.2 * df.count() and not b.counts["moved"] and b.last_refined
+    if options.get("policy") != "virtual":
+        ends = [s for s in b.catalog() if not s.children and s.files]
+        rows, _ = b.places.rows([(s.files, [x for x, _ in s.cut] + [-math.inf] * (3 - len(s.cut)), [y for _, y in s.cut] + [math.inf] * (3 - len(s.cut))) for s in ends])
+        assert rows.count() == sum(s.n for s in ends) == rows.select(*spec.keys).distinct().count()
+
+
+def test_a_deferred_query_answers_before_it_refines(spark):
+    df, spec = boxes(spark, SF, "uni3"), CARRIERS["uni3"].spec
+    index, q = NestedSlicingIndex(df, spec, policy="deferred"), RangeQuery(0, (4000.0,) * 3, (6000.0,) * 3)
+    first = index.query(q)
+    assert len(index.catalog()) == 1 and index.counts["candidates"] == df.count() and not index.counts["moved"]
+    again = index.query(q)
+    assert index.counts["written"] and index.counts["moved"] and again.count() == first.count()
+    index.counts.clear()
+    index.query(q)
+    assert not index.counts["moved"] and index.counts["candidates"] < df.count() / 10 and not index.pending
+
+
+def test_catalog_saved_and_loaded_and_vacuum(spark, tmp_path):
+    df, spec = boxes(spark, SF, "uni3"), CARRIERS["uni3"].spec
+    index = NestedSlicingIndex(df, spec, policy="eager", file_rows=400)
+    queries = workload.uniform(CARRIERS["uni3"].domain, 4, 1e-2)
+    want = [FullScan(df, spec).query(q).count() for q in queries]
+    assert [index.query(q).count() for q in queries] == want
+    where = index.save(str(tmp_path), 1)
+    with pytest.raises(Exception):
+        index.save(str(tmp_path), 1)  # another writer was first
+    again = NestedSlicingIndex.load(df, spec, where, policy="eager")
+    shape = lambda index: sorted((s.level, s.cut, s.n, s.refined, s.files, s.own, tuple(s.lo), tuple(s.hi), tuple(s.ext)) for s in index.catalog())
+    assert shape(again) == shape(index)
+    assert [again.query(q).count() for q in queries] == want and not again.counts["moved"] and not again.counts["written"]
+    before = index.files.size()
+    assert index.vacuum(live=0.9) > 0 and index.files.size() < before and [index.query(q).count() for q in queries] == want
+    assert index.files.there() == {f for s in index.catalog() if not s.children for f in s.files}
+
+
+@pytest.mark.parametrize("bad", [(math.nan, 1, 0, 1), (0, math.inf, 0, 1), (None, 1, 0, 1), (2, 1, 0, 1)])
+def test_indexes_refuse_faulty_boxes(spark, bad):
+    df = spark.createDataFrame([(0, 0.0, 1.0, 0.0, 1.0), (1, *(None if v is None else float(v) for v in bad))], SCHEMA2)
+    for make in (*METHODS.values(), ColumnCracker):
+        with pytest.raises(ValueError):
+            make(df, S2).query(RangeQuery(0, (0.0, 0.0), (1.0, 1.0)))
+
+
+@pytest.mark.parametrize("d", [4, 5, 8])
+def test_more_dimensions(spark, d):
+    name = f"vec{d}p"
+    df, spec = boxes(spark, SF, name).cache(), CARRIERS[name].spec
+    index = NestedSlicingIndex(df, spec, tau=10)
+    for q in (RangeQuery(0, (-0.1,) * d, (0.15,) * d), RangeQuery(1, (-0.15,) * d, (0.05,) * d)):
+        assert index.query(q).count() == FullScan(df, spec).query(q).count() > 0
+    assert max(s.level for s in index.catalog()) == d - 1
+
+
+def test_octree_splits_by_one_scan(spark):
+    df, spec = boxes(spark, SF, "uni3"), CARRIERS["uni3"].spec
+    index, q = IncrementalOctree(df, spec), RangeQuery(0, (3000.0,) * 3, (5000.0,) * 3)
+    rows, seen = index._rows, []
+    index._rows = lambda cells, **more: seen.append(file_scans(out := rows(cells, **more))) or out
+    for _ in range(4):
+        assert index.query(q).count() == FullScan(df, spec).query(q).count()
+    assert seen and max(seen) == 1
+    assert not [c for c in index._touched(q) if index._open(c)] and index.last_refined
+    assert "Exchange" not in index.query(q)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_rtree_reads_the_ranges_of_its_nodes(spark):
+    df, spec = boxes(spark, SF, "uni3"), CARRIERS["uni3"].spec
+    index, q = StrRTree(df, spec), RangeQuery(0, (3000.0,) * 3, (5000.0,) * 3)
+    got = index.query(q)
+    assert got.count() == FullScan(df, spec).query(q).count()
+    plan = spark._jvm.org.apache.spark.sql.api.python.PythonSQLUtils.explainString(got._jdf.queryExecution(), "formatted")
+    assert re.search(r"PushedFilters: \[.*\(node,", plan) and index.counts["candidates"] < df.count()
+
+
+def test_many_curve_intervals_push_few_ranges(spark):
+    df, spec = boxes(spark, SF, "uni3"), CARRIERS["uni3"].spec
+    for make in (lambda: SortedCurve(df, spec, bits=6, mode="exact"), lambda: CurveCracking(df, spec, bits=6, mode="exact"), lambda: CurveCracking(df, spec, bits=6, curve="hilbert")):
+        index, q = make(), RangeQuery(0, (3000.0,) * 3, (5000.0,) * 3)
+        found = index.intervals(q)
+        assert len(found) > 32 and index.query(q).count() == FullScan(df, spec).query(q).count()
+    spans = [(0, 1), (5, 6), (8, 9), (100, 101), (103, 104)]
+    assert enclosing(spans, 2) == [(0, 9), (100, 104)] and enclosing(spans, 5) == spans
+
+
+def test_wide_boxes_are_joined_on_coarser_grids(spark):
+    g = workload.Numbers(3)
+    make = lambda n, lo, hi: [(i, *(v for _ in range(2) for x in [1000 * g.uniform() - 200] for v in (x, x + (0 if i % 9 == 0 else 3000 if i % 7 == 0 else 5 * g.uniform())))) for i in range(n)]
+    a = spark.createDataFrame(make(200, 0, 0), "a int, lo_0 double, hi_0 double, lo_1 double, hi_1 double")
+    b = spark.createDataFrame(make(150, 0, 0), "b int, qlo_0 double, qhi_0 double, qlo_1 double, qhi_1 double")
+    got = box_join(a, b, 4.0, 2)
+    want = {(x["a"], y["b"]) for x in a.collect() for y in b.collect() if all(x[f"hi_{i}"] >= y[f"qlo_{i}"] and x[f"lo_{i}"] <= y[f"qhi_{i}"] for i in range(2))}
+    assert sorted((r["a"], r["b"]) for r in got.collect()) == sorted(want) and len(want) > 1000
+
+
+def test_nearest_boxes_wherever_they_lie(spark):
+    df = two(spark, [(x, x + 1, 0, 1) for x in (10**6, 2 * 10**6, -(10**6))])
+    for k, want in ((1, [0]), (2, [0, 2]), (5, [0, 2, 1])):
+        assert [r["id"] for r in nearest(NestedSlicingIndex(df, S2), (1.0, 0.0), k, 1.0).orderBy("rank").collect()] == want
+
+
 def test_coordinate_reads_of_the_first_query(spark):
     """The nested index looks at one dimension at a time over ever fewer boxes; the octree at all of them."""
     df, spec = boxes(spark, SF, "trade3").cache(), CARRIERS["trade3"].spec
