@@ -1 +1,8 @@
-"""Exploratory range queries over boxes, with indexes that are built while they answer, on Spark."""
+"""Range queries over boxes, indexed while they are answered."""
+
+import sys
+
+from pyspark import cloudpickle
+
+# what runs in Python workers is pickled by value, so executors need no copy of the repository
+cloudpickle.register_pickle_by_value(sys.modules[__name__])

@@ -1,10 +1,14 @@
-"""Registers structures of the indexes, and the study's experiments as reports over counters.
+"""Registers structures of the indexes, and the study's experiments as reports over query logs.
 
-Counters (rows moved, coordinates read, candidates, cuts) are the deterministic stand-in for time; ``bench.py --study`` has times.
+Counters (rows moved, coordinates read, candidates, rows scanned) are the deterministic stand-in for time, and what the reports here
+compare; the logs hold times too, and ``bench.py --study`` runs the longer workloads and reports those. Reports over one workload share
+its log.
 """
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import functions as F
 
 from .functions.boxes import intersects
@@ -17,39 +21,27 @@ from .operators.joins import range_broadcast
 from .operators.nested import NestedSlicingIndex
 from .operators.octree import IncrementalOctree
 from .operators.rtree import StrRTree
-from .plans import metrics, workload
+from .plans import metrics, study, workload
 from .queries import QUERIES, SQL, hits_sql, load, method, query
 from .sources.carriers import CARRIERS, boxes, boxes_sql
 
 T, U, P = CARRIERS["trade3"].spec, CARRIERS["uni3"].spec, CARRIERS["price1"].spec
 TRADE, UNI = f"({boxes_sql('trade3')})", f"({boxes_sql('uni3')})"
-W1 = workload.clustered(CARRIERS["trade3"].domain, 3, 2, 1e-3)
-METHODS = {"scan": FullScan, "nested": NestedSlicingIndex, "curvecrack": CurveCracking, "octree": IncrementalOctree, "sortedcurve": SortedCurve, "grid": UniformGrid, "rtree": StrRTree}
-
-
-def trace(df, spec, methods, queries: list[RangeQuery]) -> list[tuple]:
-    """(method, qid, hits, candidates, moved, reads) of each query in turn; candidates counted where an index keeps no counter of them."""
-    out = []
-    for name in methods:
-        index, before = METHODS[name](df, spec), {}
-        for q in queries:
-            found = index.candidates(q)
-            tested = index.counts["candidates"] - before.get("candidates", 0) if "candidates" in index.counts else found.count()
-            hits = index.query(q).count() if name in ("scan", "grid", "rtree", "sortedcurve") else FullScan(found, spec).query(q).count()
-            step = {k: index.counts[k] - before.get(k, 0) for k in ("moved", "reads", "encoded")}
-            if name == "curvecrack":  # all coordinates once for the codes, then one code a row moved
-                step["reads"] = spec.d * step["encoded"] + step["moved"]
-            out.append((name, q.qid, hits, tested, step["moved"], step["reads"]))
-            before = dict(index.counts)
-    return out
+#: Five clusters of four queries, at the study's volume.
+W1 = workload.clustered(CARRIERS["trade3"].domain, 5, 4, 1e-4)
+W1_OF = {"trade3": W1, "act3": workload.clustered(CARRIERS["act3"].domain, 5, 4, 1e-4), "uni3": workload.clustered(CARRIERS["uni3"].domain, 5, 4, 1e-4)}
+W2 = {v: workload.uniform(CARRIERS["uni3"].domain, 20, x) for v, x in (("v5", 1e-5), ("v3", 1e-3), ("v2", 1e-2), ("v1", 1e-1))}
 
 
-TRACE = "method string, qid int, hits long, candidates long, moved long, reads long"
+def w1_log(spark, sf):
+    """The log of every method over the clustered workload."""
+    methods = [m for m in study.METHODS if m != "grid_rep"]
+    return study.known_log(spark, ("w1", sf), lambda: study.log(spark, boxes(spark, sf, "trade3"), T, methods, W1))
 
 
 # structures
 
-_Q = W1[0]
+_Q = workload.clustered(CARRIERS["trade3"].domain, 3, 2, 1e-3)[0]
 _AT = "floor((lo_0 - a) / ((z - a) / 32))"
 
 
@@ -125,10 +117,15 @@ def _pieces_sql(queries) -> str:
 QUERIES["c_column_crack_three"], SQL["c_column_crack_three"] = lambda spark, sf: _pieces(spark, sf, _PQ[:1]), _pieces_sql(_PQ[:1])
 QUERIES["c_cracked_pieces"], SQL["c_cracked_pieces"] = lambda spark, sf: _pieces(spark, sf, _PQ), _pieces_sql(_PQ)
 
-_STR = f"""WITH b AS {UNI}, k AS (SELECT CAST(ceil(round(pow(ceil(count(*) / 60e0), 1 / 3e0), 9)) AS BIGINT) AS k FROM b),
-x AS (SELECT *, (row_number() OVER (ORDER BY lo_0, o_orderkey) - 1) // (60 * k * k) AS s0 FROM b, k),
-y AS (SELECT *, (row_number() OVER (PARTITION BY s0 ORDER BY lo_1, o_orderkey) - 1) // (60 * k) AS s1 FROM x),
-leaf AS (SELECT *, CAST((s0 * 1048576 + s1) * 1048576 + (row_number() OVER (PARTITION BY s0, s1 ORDER BY lo_2, o_orderkey) - 1) // 60 AS BIGINT) AS node FROM y)"""
+def _str_sql(carrier: str) -> str:
+    keys = ", ".join(CARRIERS[carrier].keys)
+    return f"""WITH b AS ({boxes_sql(carrier)}), k AS (SELECT CAST(ceil(round(pow(ceil(count(*) / 60e0), 1 / 3e0), 9)) AS BIGINT) AS k FROM b),
+x AS (SELECT *, (row_number() OVER (ORDER BY lo_0, {keys}) - 1) // (60 * k * k) AS s0 FROM b, k),
+y AS (SELECT *, (row_number() OVER (PARTITION BY s0 ORDER BY lo_1, {keys}) - 1) // (60 * k) AS s1 FROM x),
+leaf AS (SELECT *, CAST((s0 * 1048576 + s1) * 1048576 + (row_number() OVER (PARTITION BY s0, s1 ORDER BY lo_2, {keys}) - 1) // 60 AS BIGINT) AS node FROM y)"""
+
+
+_STR = _str_sql("uni3")
 
 
 def _packed(spark, sf) -> StrRTree:
@@ -165,18 +162,35 @@ def _grid(carrier: str, parts: int) -> tuple[str, str]:
 
 
 _HEAD, _CELL = _grid("trade3", 16)
-_IN = {
-    "ext": " AND ".join(f"{_CELL.format(x=f'(lo_{i} + hi_{i}) / 2', i=i)} BETWEEN {_CELL.format(x=f'(qlo_{i} - e_{i} / 2)', i=i)} AND {_CELL.format(x=f'(qhi_{i} + e_{i} / 2)', i=i)}" for i in range(3)),
-    "rep": " AND ".join(f"{_CELL.format(x=f'lo_{i}', i=i)} <= {_CELL.format(x=f'qhi_{i}', i=i)} AND {_CELL.format(x=f'hi_{i}', i=i)} >= {_CELL.format(x=f'qlo_{i}', i=i)}" for i in range(3)),
-}
-for _label, _o in (("ext", {}), ("rep", {"assign": "replicate"})):
 
-    def _tested(spark, sf, o=_o):
-        index = UniformGrid(boxes(spark, sf, "trade3"), T, **o)
-        return spark.createDataFrame([(q.qid, index.candidates(q).count()) for q in W1], "qid int, n long")
 
-    QUERIES[f"e1_candidates_grid_{_label}"] = _tested
-    SQL[f"e1_candidates_grid_{_label}"] = f"{_HEAD} SELECT CAST(qid AS INTEGER) AS qid, count(*) FILTER (WHERE {_IN[_label]}) AS n FROM b, s, {workload.values_sql(W1)} GROUP BY qid"
+def _in_cells(cell: str, assign: str) -> str:
+    """The boxes that a query tests, by the cells of centres or of whole boxes."""
+    if assign == "ext":
+        return " AND ".join(f"{cell.format(x=f'(lo_{i} + hi_{i}) / 2', i=i)} BETWEEN {cell.format(x=f'(qlo_{i} - e_{i} / 2)', i=i)} AND {cell.format(x=f'(qhi_{i} + e_{i} / 2)', i=i)}" for i in range(3))
+    return " AND ".join(f"{cell.format(x=f'lo_{i}', i=i)} <= {cell.format(x=f'qhi_{i}', i=i)} AND {cell.format(x=f'hi_{i}', i=i)} >= {cell.format(x=f'qlo_{i}', i=i)}" for i in range(3))
+
+
+def _candidates_sql(carrier: str, parts: int, assign: str, queries) -> str:
+    head, cell = _grid(carrier, parts)
+    return f"{head} SELECT CAST(qid AS INTEGER) AS qid, count(*) FILTER (WHERE {_in_cells(cell, assign)}) AS n FROM b, s, {workload.values_sql(queries)} GROUP BY qid"
+
+
+def _tested(spark, index, queries):
+    """Candidates of each query: one plan for all, as the static indexes answer without state."""
+    out = None
+    for q in queries:
+        one = index.candidates(q).agg(F.lit(q.qid).alias("qid"), F.count("*").alias("n"))
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
+for _carrier, _queries in W1_OF.items():
+    for _label, _o in (("ext", {}), ("rep", {"assign": "replicate"})):
+        QUERIES[f"e1_candidates_grid_{_label}_{_carrier}"] = lambda spark, sf, c=_carrier, o=_o, q=_queries: _tested(spark, UniformGrid(boxes(spark, sf, c), CARRIERS[c].spec, **o), q)
+        SQL[f"e1_candidates_grid_{_label}_{_carrier}"] = _candidates_sql(_carrier, 16, _label, _queries)
+    QUERIES[f"e1_candidates_rtree_{_carrier}"] = lambda spark, sf, c=_carrier, q=_queries: _tested(spark, StrRTree(boxes(spark, sf, c), CARRIERS[c].spec), q)
+    SQL[f"e1_candidates_rtree_{_carrier}"] = f"{_str_sql(_carrier)}, t AS (SELECT node, count(*) AS n, {', '.join(f'min(lo_{i}) AS lo_{i}, max(hi_{i}) AS hi_{i}' for i in range(3))} FROM leaf GROUP BY node) SELECT CAST(qid AS INTEGER) AS qid, CAST(coalesce(sum(n) FILTER (WHERE {' AND '.join(f'hi_{i} >= qlo_{i} AND lo_{i} <= qhi_{i}' for i in range(3))}), 0) AS BIGINT) AS n FROM t, {workload.values_sql(_queries)} GROUP BY qid"
 
 
 @query(f"{_HEAD} SELECT count(*) AS n, CAST(sum({' * '.join('(' + _CELL.format(x=f'hi_{i}', i=i) + ' - ' + _CELL.format(x=f'lo_{i}', i=i) + ' + 1)' for i in range(3))}) AS BIGINT) AS replicas FROM b, s")
@@ -185,8 +199,6 @@ def e1_replication_factor(spark, sf):
     return spark.createDataFrame([(index.stats[0], index.cells.count())], "n long, replicas long")
 
 
-QUERIES["e1_candidates_rtree"] = lambda spark, sf: spark.createDataFrame(trace(boxes(spark, sf, "trade3"), T, ["rtree"], W1), TRACE).select("qid", F.col("candidates").alias("n"))
-
 def _span_sql(i: int) -> str:
     return f"generate_series(CAST({_CELL.format(x=f'lo_{i}', i=i)} AS BIGINT), CAST({_CELL.format(x=f'hi_{i}', i=i)} AS BIGINT)) AS r_{i}"
 
@@ -277,62 +289,159 @@ for _name in ("uni3", "act3"):
     QUERIES[f"e2_grid_occupancy_{_name}"], SQL[f"e2_grid_occupancy_{_name}"] = _occupancy, " UNION ALL ".join(_all)
 
 
-# answers of all methods over one workload, then reports over their counters
+# each carrier under the configurations that suit one or the other: candidates of a workload
+for _name, _queries in (("uni3", W2["v3"]), ("act3", W1_OF["act3"])):
+
+    def _swapped(spark, sf, carrier=_name, queries=_queries):
+        out = None
+        for p in (8, 16, 32):
+            one = _tested(spark, UniformGrid(boxes(spark, sf, carrier), CARRIERS[carrier].spec, p), queries).agg(F.lit(p).alias("parts"), F.sum("n").alias("candidates"))
+            out = one if out is None else out.unionAll(one)
+        return out
+
+    QUERIES[f"e2_grid_swap_{_name}"] = _swapped
+    SQL[f"e2_grid_swap_{_name}"] = " UNION ALL ".join(f"(SELECT CAST({p} AS INTEGER) AS parts, CAST(sum(n) AS BIGINT) AS candidates FROM ({_candidates_sql(_name, p, 'ext', _queries)}))" for p in (8, 16, 32))
+
+
+# answers of all methods over one workload, then reports over its log
 
 for _name in ("nested", "curvecrack", "octree", "sortedcurve", "grid", "rtree"):
-    method(f"e3_answers_{_name}", "trade3", METHODS[_name], W1)
-method("e7_answers_uniform", "uni3", NestedSlicingIndex, load("uni3", 1e-3, 8))
-INCREMENTAL = ("nested", "curvecrack", "octree")
+    method(f"e3_answers_{_name}", "trade3", study.METHODS[_name], W1)
+method("e7_answers_uniform", "uni3", NestedSlicingIndex, W2["v3"])
+INCREMENTAL = study.INCREMENTAL
+
+
+@query(f"WITH h AS (SELECT qid, count(*) AS n FROM ({hits_sql('trade3', W1)}) GROUP BY qid) SELECT method, CAST(q.qid AS INTEGER) AS qid, coalesce(n, 0) AS hits FROM {workload.values_sql(W1)} LEFT JOIN h ON h.qid = q.qid, (VALUES {', '.join(f'({m!r})' for m in study.METHODS if m != 'grid_rep')}) m(method)")
+def e3_hits(spark, sf):
+    """Hits of every query by every method, from the log."""
+    return study.answers(w1_log(spark, sf))
+
+
+def _for_each(names, one):
+    out = None
+    for m in names:
+        row = one(m)
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def e3_convergence(spark, sf):
+    """Per method and query: mean candidates of the last five queries, in thousandths of the R-tree's mean."""
+    return metrics.convergence(w1_log(spark, sf).withColumn("cost", F.col("candidates")), "rtree", 5)
 
 
 def e4_rows_moved_cumulative(spark, sf):
     """Per incremental method and query: rows moved and coordinates read so far."""
-    log = spark.createDataFrame(trace(boxes(spark, sf, "trade3"), T, INCREMENTAL, W1), TRACE)
-    runs = log.select(F.col("method").alias("run"), "qid", F.lit(0).cast("long").alias("build"), F.col("moved").alias("cost"), "hits")
-    return metrics.cumulative(runs).select("run", "qid", "hits", F.col("cost").alias("moved"), "total")
+    runs = w1_log(spark, sf).where(F.col("run").isin(*INCREMENTAL)).withColumn("build", F.lit(0).cast("long"))
+    reads = metrics.cumulative(runs.withColumn("cost", F.col("reads"))).select("run", "qid", F.col("total").alias("reads_so_far"))
+    return metrics.cumulative(runs.withColumn("cost", F.col("moved"))).select("run", "qid", "hits", "moved", F.col("total").alias("moved_so_far")).join(reads, ["run", "qid"])
+
 
+def _work(log, n: int):
+    """The log with coordinates as costs: those read to cut, and d for each row tested; a static method reads d of every row to be built, the
+    R-tree and the sorted curve once more for each merge of a sort of n rows."""
+    sorts = {"grid": 1, "sortedcurve": math.ceil(math.log2(max(2, n))), "rtree": T.d * math.ceil(math.log2(max(2, n)))}
+    build = F.lit(0)
+    for name, k in sorts.items():
+        build = F.when(F.col("run") == name, T.d * n * k if name == "grid" else n * k).otherwise(build)
+    return log.withColumn("build", build.cast("long")).withColumn("cost", F.col("reads") + T.d * F.col("candidates"))
 
-def e5_first_query_rows_moved(spark, sf):
-    return spark.createDataFrame(trace(boxes(spark, sf, "trade3"), T, ("scan", *INCREMENTAL), W1[:1]), TRACE)
+
+def _worked(spark, sf):
+    return _work(w1_log(spark, sf), boxes(spark, sf, "trade3").count())
+
+
+def e5_first_query(spark, sf):
+    """First query of every method against the scan's, in coordinates."""
+    return metrics.first_over(_worked(spark, sf), "scan")
 
 
 def e6_break_even(spark, sf):
-    """First query at which an incremental method has read more coordinates (to cut, and d for each row tested) than the grid, whose
-    build reads d of every row; null if none."""
-    df = boxes(spark, sf, "trade3")
-    n, steps = df.count(), trace(df, T, (*INCREMENTAL, "grid"), W1)
-    log = spark.createDataFrame([(m, q, T.d * n if m == "grid" else 0, T.d * c + reads) for m, q, _, c, _, reads in steps], "run string, qid int, build long, cost long")
-    out = None
-    for m in INCREMENTAL:
-        one = metrics.break_even(log, m, "grid").select(F.lit(m).alias("method"), "break_even")
-        out = one if out is None else out.unionAll(one)
-    return out
+    """First query at which an incremental method has cost more coordinates than a static one; null if none."""
+    log = _worked(spark, sf)
+    return _for_each(INCREMENTAL, lambda m: _for_each(study.STATIC, lambda s: metrics.break_even(log, m, s).select(F.lit(m).alias("method"), F.lit(s).alias("static"), "break_even")))
+
+
+def e6_cumulative_ratio(spark, sf):
+    """After the last query: coordinates of each incremental method in thousandths of each static one's."""
+    log = _worked(spark, sf)
+    return _for_each(INCREMENTAL, lambda m: _for_each(study.STATIC, lambda s: metrics.ratios(log, m, s).where(F.col("qid") == len(W1) - 1).select(F.lit(m).alias("method"), F.lit(s).alias("static"), "permille")))
+
+
+def e6_done_while_building(spark, sf):
+    log = _worked(spark, sf)
+    return _for_each(INCREMENTAL, lambda m: metrics.done_while_building(log, m, "rtree").select(F.lit(m).alias("method"), "n"))
+
+
+def e6_totals(spark, sf):
+    """Sizes and counters of every method after the workload."""
+    return metrics.totals(w1_log(spark, sf))
+
+
+def uniform_log(spark, sf):
+    """Forty uniform queries, each a new one, by the nested index and the R-tree."""
+    queries = workload.uniform(CARRIERS["uni3"].domain, 40, 1e-3)
+    return study.known_log(spark, ("w2", sf), lambda: study.log(spark, boxes(spark, sf, "uni3"), U, ("nested", "rtree"), queries))
 
 
 def e7_refined_share(spark, sf):
-    """Uniform queries, each asked again later: whether nothing had to be cut for it."""
-    queries = load("uni3", 1e-3, 4)
-    steps = trace(boxes(spark, sf, "uni3"), U, ("nested",), [RangeQuery(k, q.lo, q.hi) for k, q in enumerate(queries * 2)])
-    return spark.createDataFrame([(q, moved, moved == 0) for _, q, _, _, moved, _ in steps], "qid int, moved long, refined boolean")
+    """Of ten new uniform queries after another: those that found all their slices done."""
+    return metrics.refined_share(uniform_log(spark, sf).where("run = 'nested'"), 10)
+
+
+def e7_convergence(spark, sf):
+    return metrics.convergence(uniform_log(spark, sf).withColumn("cost", F.col("candidates")), "rtree")
+
+
+def scale_log(spark, sf):
+    """The same uniform workload over the smaller and the larger set."""
+    queries = workload.uniform(CARRIERS["uni3"].domain, 8, 1e-3)
+
+    def make():
+        runs = [study.log(spark, boxes(spark, sf, c), CARRIERS[c].spec, ("nested", "rtree"), queries).withColumn("run", F.concat_ws("-", "run", F.lit(c))) for c in ("uni3", "uni3_big")]
+        return runs[0].unionByName(runs[1])
+
+    return study.known_log(spark, ("scale", sf), make)
 
 
 def e8_scale(spark, sf):
-    """The same uniform workload over the smaller and the larger set: rows moved and tested in all."""
-    out = []
-    for name in ("uni3", "uni3_big"):
-        df, spec = boxes(spark, sf, name), CARRIERS[name].spec
-        steps = trace(df, spec, ("nested",), load(name, 1e-3, 4))
-        out.append((name, df.count(), sum(s[2] for s in steps), sum(s[3] for s in steps), sum(s[4] for s in steps)))
-    return spark.createDataFrame(out, "carrier string, n long, hits long, candidates long, moved long")
+    """Rows moved, tested and scanned by size of the set."""
+    return metrics.totals(scale_log(spark, sf))
 
 
-for _f in (e4_rows_moved_cumulative, e5_first_query_rows_moved, e6_break_even, e7_refined_share, e8_scale):
+def e8_build_split(spark, sf):
+    """Build and query time by method and size of the set, in milliseconds, and the build's share."""
+    return metrics.build_split(scale_log(spark, sf))
+
+
+for _f in (e3_convergence, e4_rows_moved_cumulative, e5_first_query, e6_break_even, e6_cumulative_ratio, e6_done_while_building, e6_totals, e7_refined_share, e7_convergence, e8_scale, e8_build_split):
     QUERIES[_f.__name__] = _f
 
 _VOLUMES = {"v5": 1e-5, "v2": 1e-2, "v1": 1e-1}
 
 
-@query(" UNION ALL ".join(f"(SELECT '{v}' AS volume, count(*) AS hits FROM ({hits_sql('uni3', load('uni3', x))}))" for v, x in _VOLUMES.items()))
+def volume_log(spark, sf):
+    """Six uniform queries of each volume, by the nested index and the R-tree."""
+
+    def make():
+        out = None
+        for v, x in _VOLUMES.items():
+            one = study.log(spark, boxes(spark, sf, "uni3"), U, ("nested", "rtree"), load("uni3", x, 6)).withColumn("volume", F.lit(v))
+            out = one if out is None else out.unionByName(one)
+        return out
+
+    return study.known_log(spark, ("volumes", sf), make)
+
+
+@query(" UNION ALL ".join(f"(SELECT '{v}' AS volume, '{m}' AS run, count(*) AS hits FROM ({hits_sql('uni3', load('uni3', x, 6))}))" for v, x in _VOLUMES.items() for m in ("nested", "rtree")))
 def e9_hits_by_selectivity(spark, sf):
-    index = NestedSlicingIndex(boxes(spark, sf, "uni3"), U)
-    return spark.createDataFrame([(v, sum(index.query(q).count() for q in load("uni3", x))) for v, x in _VOLUMES.items()], "volume string, hits long")
+    return volume_log(spark, sf).groupBy("volume", "run").agg(F.sum("hits").alias("hits"))
+
+
+def e9_cost_by_selectivity(spark, sf):
+    """Counters and milliseconds by volume, build included."""
+    sums = [F.sum(c).alias(c) for c in ("candidates", "moved", "scanned", "cost")]
+    return volume_log(spark, sf).groupBy("volume", "run").agg(*sums, F.max("build").alias("build"))
+
+
+QUERIES["e9_cost_by_selectivity"] = e9_cost_by_selectivity

@@ -28,6 +28,13 @@ class RangeIndex:
     def candidates(self, q: RangeQuery) -> DataFrame:
         raise NotImplementedError
 
+    def build(self) -> None:
+        """What a static index does before its first query; nothing for the others."""
+
+    def size(self) -> tuple[int, int]:
+        """Slices, pieces, cells or nodes, and bytes on disk."""
+        return 0, 0
+
     def query(self, q: RangeQuery) -> DataFrame:
         if len(q.lo) != self.spec.d:
             raise ValueError("the query has other dimensions than the boxes")
@@ -104,6 +111,11 @@ def placed(df: DataFrame, **wanted: tuple[str, str, int]) -> DataFrame:
     return df.selectExpr(*columns, *(f"{f} AS {out}" for out, f in found.items()))
 
 
+def bytes_below(spark, path: str) -> int:
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).getContentSummary(where).getLength()
+
+
 def one_row(spark, **arrays) -> DataFrame:
     """One row of arrays, as a local table whose size the caller has checked, for ``placed`` over more bounds than a plan should hold."""
     kind = lambda v: pa.float64() if any(isinstance(x, float) for x in v) else pa.int64()
@@ -151,10 +163,7 @@ class Files:
 
     def size(self) -> int:
         """Bytes on disk."""
-        if not self.root:
-            return 0
-        path, fs = self._path()
-        return fs.getContentSummary(path).getLength()
+        return bytes_below(self.df.sparkSession, self.root) if self.root else 0
 
     def remove(self, number: int) -> None:
         path, fs = self._path(f"_file={number}")

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from ..functions.boxes import any_of
 from ..functions.curves import cell, cell_of, decompose, hilbert, hilbert_of, morton
 from ..model import BoxSpec, RangeQuery
-from .base import RangeIndex, between, one_row, placed, segment_dir, tally
+from .base import RangeIndex, between, bytes_below, one_row, placed, segment_dir, tally
 
 
 #: Ranges that reach the scan, and intervals of a query, at most.
@@ -42,6 +42,7 @@ class Pieces:
         self.n = [n]
         self.home = [source]
         self.own = [False]  # whether ``home`` was written for this very piece
+        self.paths: list[str] = []
 
     def span(self, p: int) -> tuple[float, float]:
         return (self.bounds[p - 1] if p else -math.inf), (self.bounds[p] if p < len(self.bounds) else math.inf)
@@ -77,6 +78,9 @@ class Pieces:
             self.bounds[p:p] = fall[p]
         return moved, len(new)
 
+    def bytes(self) -> int:
+        return sum(bytes_below(self.home[0].sparkSession, p) for p in self.paths)
+
     def within(self, spans: list[tuple[float, float]]) -> list[int]:
         """Pieces with rows in half-open spans whose ends are bounds."""
         return [p for a, b in spans for p in range(bisect.bisect_right(self.bounds, a), bisect.bisect_left(self.bounds, b) + 1) if self.n[p]]
@@ -100,6 +104,7 @@ class Pieces:
             return 0
         rows = read(self.by_home(new))
         path = segment_dir(rows.sparkSession, name)
+        self.paths.append(path)
         rows.sortWithinPartitions(self.at).write.parquet(path)
         segment = rows.sparkSession.read.schema(rows.schema).parquet(path)
         for p in new:
@@ -158,7 +163,7 @@ class _Curve(RangeIndex):
         if self._coded is None:
             s, domain = self.spec, self.stats[1]
             code = (hilbert if self.curve == "hilbert" else morton)([cell(s.at(i), *domain[i], self.bits) for i in range(s.d)], self.bits)
-            path = segment_dir(self.df.sparkSession, "coded")
+            path = self._path = segment_dir(self.df.sparkSession, "coded")
             out = self.df.withColumn("code", code)
             self._laid_out(out).write.parquet(path)
             self._coded = self.df.sparkSession.read.schema(out.schema).parquet(path)
@@ -207,6 +212,9 @@ class CurveCracking(_Curve):
             raise ValueError("bits * dimensions must not exceed 52, so that piece bounds are exact")
         self.policy, self.pieces = policy, None
 
+    def size(self) -> tuple[int, int]:
+        return (len(self.pieces.n), bytes_below(self.df.sparkSession, self._path) + self.pieces.bytes()) if self.pieces else (0, 0)
+
     def _read(self, homes) -> DataFrame:
         top = 1 << self.bits * self.spec.d
         return _union([self._in([(int(max(a, 0)), int(min(b, top)) - 1) for a, b in spans], rows) for rows, spans in homes])
@@ -235,6 +243,12 @@ class SortedCurve(_Curve):
     def _laid_out(self, coded: DataFrame) -> DataFrame:
         return coded.repartitionByRange("code").sortWithinPartitions("code")
 
+    def build(self) -> None:
+        self.coded
+
+    def size(self) -> tuple[int, int]:
+        return 1 << self.bits * self.spec.d, bytes_below(self.df.sparkSession, self._path)
+
     def candidates(self, q: RangeQuery) -> DataFrame:
         found = self.intervals(q)
         self.counts["intervals"] += len(found)

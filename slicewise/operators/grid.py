@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import BoxSpec, RangeQuery
-from .base import RangeIndex, segment_dir
+from .base import RangeIndex, bytes_below, segment_dir
 
 
 class UniformGrid(RangeIndex):
@@ -41,11 +41,17 @@ class UniformGrid(RangeIndex):
                 else:
                     out = out.withColumn(f"g_{i}", F.explode(F.sequence(self._cell(F.col(s.lo(i)), i), self._cell(F.col(s.hi(i)), i))))
             by = [f"g_{i}" for i in range(s.d)]
-            path = segment_dir(self.df.sparkSession, "grid")
+            path = self._path = segment_dir(self.df.sparkSession, "grid")
             out.repartitionByRange(*by).sortWithinPartitions(*by).write.parquet(path)
             self._cells = self.df.sparkSession.read.schema(out.schema).parquet(path)
         return self._cells
 
+    def build(self) -> None:
+        self.cells
+
+    def size(self) -> tuple[int, int]:
+        return self.parts**self.spec.d, bytes_below(self.df.sparkSession, self._path)
+
     def in_cells(self, q: RangeQuery) -> DataFrame:
         """Rows of ``cells`` the query reads, with their cell; by reference point, each box in one cell only."""
         out, s = self.cells, self.spec

@@ -429,6 +429,9 @@ class NestedSlicingIndex(RangeIndex):
             stack += s.children
         return out
 
+    def size(self) -> tuple[int, int]:
+        return len(self.catalog()), self.files.size()
+
     def save(self, path: str, version: int) -> str:
         """Writes the catalog as version ``version`` below ``path``; fails if that version is there (another writer was first)."""
         if not self.top:

@@ -62,6 +62,9 @@ class IncrementalOctree(RangeIndex):
             stack += c.children
         return out
 
+    def size(self) -> tuple[int, int]:
+        return len(self.cells), self.files.size()
+
     def _touched(self, q: RangeQuery) -> list[Cell]:
         ends = [self.reach(q, i) if self.assign == "center" else (q.lo[i], q.hi[i]) for i in range(self.spec.d)]
         out, stack = [], [self.root]

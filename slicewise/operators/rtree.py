@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..model import BoxSpec, RangeQuery
 from ..functions.boxes import any_of
 from ..functions.curves import cell, hilbert
-from .base import RangeIndex, one_row, placed, segment_dir
+from .base import RangeIndex, bytes_below, one_row, placed, segment_dir
 from .cracking import PUSHED, enclosing
 
 
@@ -83,13 +83,13 @@ class StrRTree(RangeIndex):
         node = F.lit(0).cast("long")
         for c in steps:
             node = node * NODE_STEP + F.col(c)
-        where = segment_dir(self.df.sparkSession, "rtree")
+        where = self._path = segment_dir(self.df.sparkSession, "rtree")
         packed = out.withColumn("node", node).drop(*steps)
         packed.repartitionByRange("node").sortWithinPartitions("node").write.parquet(where)
         self.rows = self.df.sparkSession.read.schema(packed.schema).parquet(where)
         box = lambda lo, hi: [f(F.col(c.format(i))).alias(c.format(i)) for i in range(d) for f, c in ((F.min, lo), (F.max, hi))]
         level = self.rows.groupBy("node").agg(F.count("*").alias("n"), *box("lo_{}", "hi_{}"))
-        self.levels = []
+        self.levels, self.nodes = [], 0
         while True:
             level = global_rank(level, ["node"], "at")
             up = (F.col("at") / self.capacity).cast("long").alias("parent")
@@ -98,16 +98,24 @@ class StrRTree(RangeIndex):
             level.write.parquet(keep)
             level = self.df.sparkSession.read.parquet(keep)
             self.levels.append(level)
-            if level.count() <= 1:
+            n = level.count()
+            self.nodes += n
+            if n <= 1:
                 break
             level = level.groupBy(F.col("parent").alias("node")).agg(F.sum("n").alias("n"), *box("lo_{}", "hi_{}"))
 
+    def build(self) -> None:
+        if self.stats[0] and self.levels is None:
+            self._pack()
+
+    def size(self) -> tuple[int, int]:
+        return (self.nodes, bytes_below(self.df.sparkSession, self._path)) if self.levels else (0, 0)
+
     def candidates(self, q: RangeQuery) -> DataFrame:
         """Rows of the leaves reached from the root through nodes whose boxes meet the query."""
         if not self.stats[0]:
             return self.df
-        if self.levels is None:
-            self._pack()
+        self.build()
         meets = F.lit(True)
         for i in range(self.spec.d):
             meets = meets & (F.col(f"lo_{i}") <= q.hi[i]) & (F.col(f"hi_{i}") >= q.lo[i])

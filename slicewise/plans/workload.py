@@ -32,9 +32,12 @@ def uniform(domain, n: int, volume: float, seed: int = 7) -> list[RangeQuery]:
     return [_query(k, [lo + (hi - lo) * g.uniform() for lo, hi in domain], side) for k in range(n)]
 
 
-def clustered(domain, clusters: int, each: int, volume: float, seed: int = 7, sigma: float = 1.0) -> list[RangeQuery]:
-    """Gaussian around cluster centres; ``sigma`` in sides of a query."""
+def clustered(domain, clusters: int, each: int, volume: float, seed: int = 7, sigma: float | str = 1.0) -> list[RangeQuery]:
+    """Gaussian around cluster centres. ``sigma``: in sides of a query, or ``"volume"``, where a query's volume is the deviation as a share
+    of the domain's side in each dimension (the other reading of a deviation given as a volume)."""
     g, side, out = Numbers(seed), sides(domain, volume), []
+    if sigma == "volume":
+        sigma = volume ** (1 - 1 / len(domain))
     for _ in range(clusters):
         center = [lo + (hi - lo) * (0.2 + 0.5 * g.uniform()) for lo, hi in domain]
         out += [[c + sigma * s * g.gauss() for c, s in zip(center, side)] for _ in range(each)]

@@ -25,6 +25,8 @@ QUERIES, SQL = {}, {}
 def load(name: str, volume: float | None = None, n: int = 3) -> list[RangeQuery]:
     """W1 (two clusters of queries), or W2 (uniform) of a given volume. The tables are small, so W1's volume is larger than the study's 1e-4."""
     domain = CARRIERS[name].domain
+    if name.startswith("vec") and name.endswith("p") and not volume:  # points of many dimensions: a quarter of each side
+        return workload.clustered(domain, 2, n - 1, 0.25 ** len(domain), sigma=0.2)
     return workload.uniform(domain, n, volume) if volume else workload.clustered(domain, 2, n - 1, {"trade3": 1e-3, "act3": 3e-2}.get(name, 1e-2))
 
 
@@ -42,7 +44,7 @@ def method(qid: str, carrier: str, make, queries: list[RangeQuery]) -> None:
 
 for _name in CARRIERS:
     method(f"scan_{_name}", _name, FullScan, load(_name))
-for _name in ("trade3", "uni3", "act3", "order2", "vec3", "part2"):
+for _name in ("trade3", "uni3", "act3", "order2", "vec3", "part2", "vec4p", "vec8p"):
     method(f"nested_{_name}_w1", _name, NestedSlicingIndex, load(_name))
 for _label, _v in (("v5", 1e-5), ("v3", 1e-3), ("v2", 1e-2), ("v1", 1e-1)):
     method(f"nested_uni3_{_label}", "uni3", NestedSlicingIndex, load("uni3", _v))
@@ -134,22 +136,35 @@ def g_cells(spark, sf):
     return boxes(spark, sf, "uni3").groupBy(*(cell(F.col(f"lo_{i}"), 0.0, 10000.0, 4).alias(f"c{i}") for i in range(3))).agg(F.count("*").alias("n"))
 
 
-_LOG = [(r, q, 100 if r == "static" else 0, (20 if r == "static" else max(12, 60 - 7 * q))) for r in ("static", "incremental") for q in range(30)]
-_LOG_SQL = "(VALUES " + ", ".join(f"('{r}', {q}, {b}, {c})" for r, q, b, c in _LOG) + ") l(run, qid, build, cost)"
+# the measures, over a fixed log: a scan, a static run with a build, an incremental one that converges
+_LOG = [(r, q, 100 if r == "static" else 0, {"static": 20 + q % 3, "incremental": max(12, 60 - 7 * q) + q % 2, "scan": 41}[r], r == "incremental" and q > 6 and q % 3 > 0) for r in ("static", "incremental", "scan") for q in range(30)]
+_LOG_SQL = "(VALUES " + ", ".join(f"('{r}', {q}, {b}, {c}, {str(d).upper()})" for r, q, b, c, d in _LOG) + ") l(run, qid, build, cost, refined)"
+_TOTAL_SQL = f"(SELECT run, CAST(qid AS INTEGER) AS qid, CAST(build + sum(cost) OVER (PARTITION BY run ORDER BY qid) AS BIGINT) AS total FROM {_LOG_SQL})"
+_PAIR_SQL = f"{_TOTAL_SQL} a JOIN {_TOTAL_SQL} b ON a.qid = b.qid AND a.run = 'incremental' AND b.run = 'static'"
+_FIRST_SQL = f"(SELECT run, CAST(build + cost AS BIGINT) AS insight FROM {_LOG_SQL} WHERE qid = 0)"
 
 
 def _log(spark):
-    return spark.createDataFrame(_LOG, "run string, qid int, build long, cost long")
-
-
-@query(f"SELECT run, CAST(qid AS INTEGER) AS qid, CAST(build + sum(cost) OVER (PARTITION BY run ORDER BY qid) AS BIGINT) AS total FROM {_LOG_SQL}")
-def x_cumulative(spark, sf):
-    return metrics.cumulative(_log(spark)).select("run", "qid", "total")
-
-
-@query(f"WITH c AS (SELECT run, qid, build + sum(cost) OVER (PARTITION BY run ORDER BY qid) AS t FROM {_LOG_SQL}) SELECT min(CASE WHEN a.t > b.t THEN a.qid END) AS break_even FROM c a JOIN c b USING (qid) WHERE a.run = 'incremental' AND b.run = 'static'")
-def x_break_even(spark, sf):
-    return metrics.break_even(_log(spark), "incremental", "static")
+    return spark.createDataFrame(_LOG, "run string, qid int, build long, cost long, refined boolean")
+
+
+def measure(name: str, sql: str, of) -> None:
+    QUERIES[name], SQL[name] = (lambda spark, sf: of(_log(spark))), sql
+
+
+measure("x_cumulative", f"SELECT * FROM {_TOTAL_SQL}", lambda log: metrics.cumulative(log).select("run", "qid", "total"))
+measure("x_break_even", f"SELECT min(CASE WHEN a.total > b.total THEN a.qid END) AS break_even FROM {_PAIR_SQL}", lambda log: metrics.break_even(log, "incremental", "static"))
+measure("x_cumulative_ratio", f"SELECT a.qid, 1000 * a.total // b.total AS permille FROM {_PAIR_SQL}", lambda log: metrics.ratios(log, "incremental", "static"))
+measure("x_done_while_building", f"SELECT count(*) AS n FROM {_TOTAL_SQL} WHERE run = 'incremental' AND total <= 100", lambda log: metrics.done_while_building(log, "incremental", "static"))
+measure("x_moving_average", f"SELECT run, CAST(qid AS INTEGER) AS qid, CAST(floor(1000 * avg(cost) OVER (PARTITION BY run ORDER BY qid ROWS 9 PRECEDING) + 1e-9) AS BIGINT) AS mean_milli FROM {_LOG_SQL}", metrics.moving_average)
+measure("x_data_to_insight", f"SELECT * FROM {_FIRST_SQL}", metrics.data_to_insight)
+measure("x_insight_ratio", f"SELECT 1000 * a.insight // b.insight AS permille FROM {_FIRST_SQL} a, {_FIRST_SQL} b WHERE a.run = 'static' AND b.run = 'incremental'", lambda log: metrics.insight_ratio(log, "static", "incremental"))
+measure("x_first_over_scan", f"SELECT a.run, 1000 * a.insight // b.insight AS permille FROM {_FIRST_SQL} a, {_FIRST_SQL} b WHERE b.run = 'scan'", lambda log: metrics.first_over(log, "scan"))
+measure("x_convergence", f"WITH s AS (SELECT CAST(sum(cost) AS BIGINT) AS s, count(*) AS c FROM {_LOG_SQL} WHERE run = 'static'), w AS (SELECT run, CAST(qid AS INTEGER) AS qid, CAST(sum(cost) OVER v AS BIGINT) AS x, count(*) OVER v AS k FROM {_LOG_SQL} WINDOW v AS (PARTITION BY run ORDER BY qid ROWS 9 PRECEDING)) SELECT run, qid, 1000 * x * c // (s * k) AS permille FROM w, s", lambda log: metrics.convergence(log, "static"))
+measure("x_refined_share", f"SELECT run, CAST(qid // 10 AS INTEGER) AS \"window\", count(*) FILTER (WHERE refined) AS refined, count(*) AS n FROM {_LOG_SQL} GROUP BY ALL", lambda log: metrics.refined_share(log, 10))
+measure("x_refined_speedup", f"SELECT count(*) AS n, CAST(1000 * sum(a.cost) // sum(b.cost) AS BIGINT) AS permille FROM {_LOG_SQL} JOIN {_LOG_SQL.replace(' l(', ' a(')} ON a.qid = l.qid AND a.run = 'scan' JOIN {_LOG_SQL.replace(' l(', ' b(')} ON b.qid = l.qid AND b.run = 'incremental' WHERE l.run = 'incremental' AND l.refined", lambda log: metrics.refined_speedup(log, "incremental", "scan"))
+measure("x_build_split", f"SELECT run, CAST(max(build) AS BIGINT) AS build, CAST(sum(cost) AS BIGINT) AS queries, CAST(1000 * max(build) // (max(build) + sum(cost)) AS BIGINT) AS permille FROM {_LOG_SQL} GROUP BY run", metrics.build_split)
+measure("x_preprocessing_share", f"SELECT 1000 * a.cost // b.build AS permille FROM {_LOG_SQL.replace(' l(', ' a(')}, {_LOG_SQL.replace(' l(', ' b(')} WHERE a.run = 'incremental' AND a.qid = 0 AND b.run = 'static' AND b.qid = 0", lambda log: metrics.preprocessing_share(log, "incremental", "static"))
 
 
 def _hits(spark, sf, *payload):

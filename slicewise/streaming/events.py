@@ -59,10 +59,20 @@ def latest(emitted: DataFrame, key: str) -> DataFrame:
 
 
 def session_counts(events: DataFrame, by: str, gap: str) -> DataFrame:
-    out = events.groupBy(by, F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n"))
+    out = (events.withWatermark("ts", "1 hour") if events.isStreaming else events).groupBy(by, F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n"))
     return out.select(by, F.unix_micros(F.col("w.start")).alias("start"), "n")
 
 
+def sessions_to_the_end(events: DataFrame, by: str, gap: str, name: str) -> DataFrame:
+    """Sessions of events (by, ts) read as a stream, which emits a session once it is closed. After the events come two rows without ``by``, long
+    after them all, so that the watermark passes the last sessions; events without ``by`` are left out."""
+    last = events.agg(F.max("ts").alias("ts"))
+    none = F.lit(None).cast(events.schema[by].dataType).alias(by)
+    ends = [last.select(none, (F.col("ts") + F.expr(f"INTERVAL {k} DAYS")).alias("ts")) for k in (100, 200)]
+    stream = in_turn(events.sparkSession, [events.where(F.col(by).isNotNull()), *ends], name)
+    return drained(session_counts(stream, by, gap), "append", f"{name}-out").where(F.col(by).isNotNull())
+
+
 def once_each(events: DataFrame, key: str, delay: str = "1 day") -> DataFrame:
     """Rows without repeats of a key that come within the delay."""
     return events.withWatermark("ts", delay).dropDuplicatesWithinWatermark([key])

@@ -14,7 +14,9 @@ from .operators.nested import NestedSlicingIndex
 from .operators.rtree import StrRTree
 from .plans import workload
 from .queries import QUERIES, SQL, hits_sql, load, method, query
+from .sources.boxindex import index_view, register
 from .sources.carriers import CARRIERS, boxes, boxes_sql
+from .sources.files import write_segments
 from .streaming import events as S
 
 T, U = CARRIERS["trade3"].spec, CARRIERS["uni3"].spec
@@ -48,6 +50,12 @@ def t_sliding(spark, sf):
 @query("""WITH e AS (SELECT user_id, epoch_us(ts) AS t, lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) AS p FROM events),
 s AS (SELECT *, sum(CASE WHEN p IS NULL OR t - p > 21600000000 THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY t) AS k FROM e) SELECT user_id, min(t) AS start, count(*) AS n FROM s GROUP BY user_id, k""")
 def t_session(spark, sf):
+    """Sessions of a stream, each emitted once when the watermark has passed its end."""
+    return S.sessions_to_the_end(_events(spark, sf).select("user_id", "ts"), "user_id", "6 hours", "sessions")
+
+
+@query(SQL["t_session"])
+def t_session_batch(spark, sf):
     return S.session_counts(_events(spark, sf), "user_id", "6 hours")
 
 
@@ -153,3 +161,26 @@ def d_map_arrow(spark, sf):
             yield pa.RecordBatch.from_arrays([b["o_orderkey"].filter(hit)], ["o_orderkey"])
 
     return boxes(spark, sf, "uni3").mapInArrow(keep, "o_orderkey long")
+
+
+@query(f"SELECT o_orderkey FROM {UNI} WHERE {_MEET}")
+def d_boxindex(spark, sf):
+    """Boxes through the Python data source, whose files their statistics rule in or out."""
+    register(spark)
+    path = write_segments(boxes(spark, sf, "uni3"), ["lo_0"], segment_dir(spark, "boxindex"))
+    return spark.read.format("boxindex").option("path", path).load().where(_MEET.replace("e0", "D")).select("o_orderkey")
+
+
+@query(f"SELECT o_orderkey FROM {UNI} WHERE {_MEET}")
+def q_box_intersects(spark, sf):
+    """The registered views and function, in SQL."""
+    register(spark, sf)
+    ends = lambda e: f"array({', '.join(f'{e}_{i}' for i in range(3))})"
+    return spark.sql(f"SELECT o_orderkey FROM boxes_uni3 WHERE box_intersects({ends('lo')}, {ends('hi')}, array(4000D, 4000D, 4000D), array(6000D, 6000D, 6000D))")
+
+
+@query(f"SELECT CAST(1 AS INTEGER) AS qid, count(*) AS n FROM {UNI} WHERE {_MEET}")
+def q_index_view(spark, sf):
+    """SQL over a view that an index answers."""
+    index_view(NestedSlicingIndex(boxes(spark, sf, "uni3"), U), RangeQuery(1, (4000.0,) * 3, (6000.0,) * 3), "region_1")
+    return spark.sql("SELECT qid, count(*) AS n FROM region_1 GROUP BY qid")

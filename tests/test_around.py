@@ -2,6 +2,7 @@
 
 import itertools
 
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -10,7 +11,7 @@ from slicewise.functions.curves import decompose, hilbert_of
 from slicewise.model import BoxSpec, RangeQuery
 from slicewise.operators.joins import asof, box_join, interval_join, range_broadcast
 from slicewise.operators.rtree import StrRTree
-from slicewise.plans import workload
+from slicewise.plans import study, workload
 from slicewise.streaming.events import GrowingIndex
 
 SF = "/root/testdata/sf0.001"
@@ -75,9 +76,9 @@ def test_other_packings_keep_every_row(spark, order):
     assert sorted(r["id"] for r in index.query(RangeQuery(1, (3.0, 3.0), (3.0, 3.0))).collect()) == sorted(r[0] for r in rows if r[1] <= 3 <= r[2] and r[3] <= 3 <= r[4])
 
 
-def test_a_query_asked_again_cuts_nothing(spark):
-    rows = registry.QUERIES["e7_refined_share"](spark, SF).orderBy("qid").collect()
-    assert not rows[0]["refined"] and all(r["refined"] for r in rows[len(rows) // 2 :])
+def test_new_uniform_queries_find_more_and_more_slices_done(spark):
+    rows = registry.QUERIES["e7_refined_share"](spark, SF).orderBy("window").collect()
+    assert [r["n"] for r in rows] == [10] * 4 and rows[0]["refined"] < 5 and rows[-1]["refined"] > rows[0]["refined"]
 
 
 def test_interval_function_equals_the_decomposition(spark):
@@ -91,7 +92,46 @@ def test_interval_function_equals_the_decomposition(spark):
 
 
 def test_all_methods_in_a_trace_agree_on_hits(spark):
-    df = experiments.boxes(spark, SF, "trade3")
-    steps = experiments.trace(df, experiments.T, ["scan", "nested", "grid"], experiments.W1[:2])
-    hits = [[s[2] for s in steps if s[0] == m] for m in ("scan", "nested", "grid")]
-    assert hits[0] == hits[1] == hits[2]
+    df, log = experiments.boxes(spark, SF, "trade3"), {}
+    for m in study.METHODS:
+        log[m] = study.trace(df, experiments.T, m, experiments.W1[:2])
+    assert all([r[4] for r in rows] == [r[4] for r in log["scan"]] for rows in log.values())
+    at = {n.split()[0]: i for i, n in enumerate(study.LOG.split(", "))}
+    n = df.count()
+    for m, rows in log.items():
+        assert all(r[at["candidates"]] >= r[at["hits"]] for r in rows)
+        assert (m in study.INCREMENTAL) == (rows[0][at["moved"]] > 0)
+        assert m == "scan" or rows[-1][at["size"]] > 0 and rows[-1][at["bytes"]] > 0
+    assert log["nested"][1][at["candidates"]] < n / 10 and [r[at["scanned"]] for r in log["scan"]] == [n, n]
+
+
+def test_deviation_of_clusters_as_sides_or_as_volume():
+    domain = ((0, 100),) * 3
+    wide, narrow = (workload.clustered(domain, 1, 200, 1e-3, sigma=s) for s in (1.0, "volume"))
+    spread = lambda qs: pd.Series([q.lo[0] for q in qs]).std()
+    assert 8 < spread(wide) < 12 and 0.08 < spread(narrow) < 0.12  # a side is 10 of 100, a volume a thousandth
+
+
+def test_approximate_aggregates_are_within_their_bounds(spark):
+    """HyperLogLog within three standard errors of 5 %, percentiles within a rank error of 1 / 10000, KLL within 2 % of rank."""
+    values = [r[0] for r in experiments.boxes(spark, SF, "trade3").select("lo_0").collect()]
+    frame = spark.createDataFrame([(v,) for v in values], "v double")
+    n = frame.agg(F.approx_count_distinct("v")).first()[0]
+    assert abs(n - len(set(values))) <= 0.15 * len(set(values))
+    ranked = sorted(values)
+    rank = lambda x: (sum(v < x for v in ranked) / len(ranked), sum(v <= x for v in ranked) / len(ranked))
+    for p in (0.1, 0.5, 0.9):
+        a, b = rank(frame.agg(F.percentile_approx("v", p, 10000)).first()[0])
+        assert a - 2e-4 <= p <= b + 2e-4
+        a, b = rank(frame.agg(F.expr(f"kll_sketch_get_quantile_double(kll_sketch_agg_double(v), {p}D)")).first()[0])
+        assert a - 0.02 <= p <= b + 0.02
+
+
+def test_hilbert_column_equals_the_function(spark):
+    from slicewise.functions.curves import hilbert, hilbert_of
+
+    cells = [(x, y) for x in range(16) for y in range(16)]
+    got = spark.createDataFrame(cells, "x long, y long").select("x", "y", hilbert([F.col("x"), F.col("y")], 4).alias("h")).collect()
+    assert {(r["x"], r["y"]): r["h"] for r in got} == {c: hilbert_of(c, 4) for c in cells} and sorted(r["h"] for r in got) == list(range(256))
+    by = sorted(got, key=lambda r: r["h"])
+    assert all(abs(a["x"] - b["x"]) + abs(a["y"] - b["y"]) == 1 for a, b in zip(by, by[1:]))
