@@ -202,8 +202,13 @@ class Places:
             own = self.files.read(numbers - {-1}).where(within)
             out = own if out is None else out.unionByName(own)
             scanned += sum(self.files.rows_in[f] for f in numbers - {-1})
-        meet = F.col("_file") == F.col("_f")
+        meet = F.lit(True) if len(pairs) == 1 else F.col("_file") == F.col("_f")
         for i in d:
             out = out.withColumn(f"_at{i}", self.at[i])
             meet = meet & ((high[i] >= F.col(f"_a{i}")) if replicas else (F.col(f"_at{i}") >= F.col(f"_a{i}"))) & ((low[i] if replicas else F.col(f"_at{i}")) < F.col(f"_z{i}"))
+        if len(pairs) == 1:  # nothing to tell apart: the box and its values are constants
+            one = {c: v[0] for c, v in table.items() if c != "_f"}
+            put = lambda v: F.expr(f"array({', '.join(f'{x!r}D' for x in v.as_py())})").cast("array<double>") if isinstance(v, pa.ListScalar) else F.lit(v.as_py()).cast({"int32": "int", "double": "double"}[str(v.type)])
+            out = out.select("*", *(put(v).alias(c) for c, v in one.items()))
+            return out.where(meet), scanned
         return out.join(F.broadcast(spark.createDataFrame(pa.table(table))), meet), scanned

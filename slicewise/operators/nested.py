@@ -89,6 +89,21 @@ class Plan:
     groups: list = field(default_factory=list)  # (cells, counts) of its rows
     parts: list = field(default_factory=list)  # (new slice without children, its groups)
 
+    def spacing(self, i: int) -> tuple[float, float, float]:
+        """x, s, o of dimension i: (at - x) * s + o is about the cell of ``at``."""
+        bounds = self.levels[i][1] if i in self.levels else []
+        if len(bounds) < 2:
+            return (bounds[0] if bounds else 0.0), 0.0, 0.0
+        gap = min(b - a for a, b in zip(bounds, bounds[1:]))
+        return bounds[0], 1 / gap, 1.0
+
+    def even(self, i: int) -> bool:
+        """Whether the division finds every cell but for one: it rises with the coordinate, so the bounds decide."""
+        bounds = self.levels[i][1] if i in self.levels else []
+        x, s, o = self.spacing(i)
+        near = lambda at: int(min(max((at - x) * s + o, 0.0), len(bounds)))
+        return all(abs(near(v) - k - 1) <= 1 and abs(near(math.nextafter(v, -INF)) - k) <= 1 for k, v in enumerate(bounds))
+
 
 class NestedSlicingIndex(RangeIndex):
     def __init__(self, df: DataFrame, spec: BoxSpec, tau: int = 60, taus: list[int] | None = None, midpoint: str = "real", recurse: str = "overlap", ext_scope: str = "global", policy: str = "touched_only", file_rows: int = FILE_ROWS):
@@ -238,28 +253,45 @@ class NestedSlicingIndex(RangeIndex):
         return rows
 
     def _celled(self, plans: list[Plan]) -> DataFrame:
-        """Rows of the plans' slices with their cells _c0, _c1, ...; -1 below a level where the query doesn't reach."""
-        more = {}
-        for i in range(self.spec.d):
+        """Rows of the plans' slices with their cells _c0, _c1, ...; -1 below a level where the query doesn't reach. Evenly spaced bounds are
+        found by a division, which the bounds beside it put right; others by binary search."""
+        d, more, even = self.spec.d, {}, all(p.even(i) for p in plans for i in range(self.spec.d))
+        for i in range(d):
             reached = [p.reached.get(i, (0, 0) if i < p.slice.level else (1, 0)) for p in plans]
-            more |= {f"_b{i}": (pa.list_(pa.float64()), [p.levels[i][1] if i in p.levels else [] for p in plans]), f"_p{i}": (pa.int32(), [a for a, _ in reached]), f"_q{i}": (pa.int32(), [b for _, b in reached])}
+            bounds = [p.levels[i][1] if i in p.levels else [] for p in plans]
+            more |= {f"_b{i}": (pa.list_(pa.float64()), bounds), f"_p{i}": (pa.int32(), [a for a, _ in reached]), f"_q{i}": (pa.int32(), [b for _, b in reached])}
+            if even:
+                for k, c in enumerate(("x", "s", "o")):
+                    more[f"_{c}{i}"] = (pa.float64(), [p.spacing(i)[k] for p in plans])
+                more[f"_m{i}"] = (pa.float64(), [float(len(b)) for b in bounds])
         rows = self._located([p.slice for p in plans], more)
-        most = [max(len(p.levels[i][1]) if i in p.levels else 0 for p in plans) for i in range(self.spec.d)]
-        rows = placed(rows, **{f"_c{i}": (f"_at{i}", f"_b{i}", n) for i, n in enumerate(most)})
-        for i in range(1, self.spec.d):
-            rows = rows.withColumn(f"_c{i}", F.when(F.col(f"_c{i - 1}").between(F.col(f"_p{i - 1}"), F.col(f"_q{i - 1}")), F.col(f"_c{i}")).otherwise(-1))
+        if not even:
+            rows = placed(rows, **{f"_c{i}": (f"_at{i}", f"_b{i}", max(map(len, more[f"_b{i}"][1]))) for i in range(d)})
+        for i in range(d):
+            near = f"cast(least(greatest((_at{i} - _x{i}) * _s{i} + _o{i}, 0D), _m{i}) AS int)"
+            cell = f"{near} + if(get(_b{i}, {near}) <= _at{i}, 1, 0) - if(get(_b{i}, {near} - 1) > _at{i}, 1, 0)" if even else f"_c{i}"
+            rows = rows.withColumn(f"_c{i}", F.expr(f"CASE WHEN _c{i - 1} BETWEEN _p{i - 1} AND _q{i - 1} THEN coalesce({cell}, 0) ELSE -1 END" if i else f"coalesce({cell}, 0)"))  # never null, so joins need no test of it
         return rows
 
     def _count(self, plans: list[Plan]) -> None:
-        """Counts, ends and extents of the plans' cells, from one scan."""
+        """Counts, ends and (where slices have their own) extents of the plans' cells, from one scan."""
         if not plans:
             return
         d, spec = range(self.spec.d), self.spec
         stats = [F.count("*").alias("n")]
         for i in d:
-            stats += [F.min(spec.lo(i)).alias(f"l{i}"), F.max(spec.hi(i)).alias(f"h{i}"), F.max(F.col(spec.hi(i)) - F.col(spec.lo(i))).alias(f"e{i}"), F.min(f"_at{i}").alias(f"first{i}"), F.max(f"_at{i}").alias(f"last{i}")]
-        for r in self._celled(plans).groupBy("_w", *(f"_c{i}" for i in d)).agg(*stats).collect():
-            plans[r["_w"]].groups.append((tuple(r[f"_c{i}"] for i in d), r.asDict()))
+            stats += [F.min(spec.lo(i)).alias(f"l{i}"), F.max(spec.hi(i)).alias(f"h{i}"), F.max(f"_at{i}").alias(f"last{i}")]
+            if spec.anchor != "lower":
+                stats.append(F.min(f"_at{i}").alias(f"first{i}"))
+            if self.ext_scope == "slice":
+                stats.append(F.max(F.col(spec.hi(i)) - F.col(spec.lo(i))).alias(f"e{i}"))
+        counted = self._celled(plans).groupBy("_w", *(f"_c{i}" for i in d)).agg(*stats).toArrow().to_pydict()
+        if spec.anchor == "lower":
+            counted |= {f"first{i}": counted[f"l{i}"] for i in d}
+        cells = [counted.pop(f"_c{i}") for i in d]
+        names, w = [c for c in counted if c != "_w"], counted["_w"]
+        for k, values in enumerate(zip(*(counted[c] for c in names))):
+            plans[w[k]].groups.append((tuple(c[k] for c in cells), dict(zip(names, values))))
 
     # from cells to slices
 
@@ -306,7 +338,7 @@ class NestedSlicingIndex(RangeIndex):
         for i in range(self.spec.d):
             if i == level or done:  # an unfinished slice knows its own dimension only
                 low[i], high[i] = min(r[f"l{i}"] for _, r in groups), max(r[f"h{i}"] for _, r in groups)
-        p = Slice(level, (*s.cut[:-1], interval), n, low, high, [up(max(r[f"e{i}"] for _, r in groups)) for i in range(self.spec.d)], done, done and n > tau, s.files)
+        p = Slice(level, (*s.cut[:-1], interval), n, low, high, [up(max(r[f"e{i}"] for _, r in groups)) for i in range(self.spec.d)] if self.ext_scope == "slice" else list(s.ext), done, done and n > tau, s.files)
         last = p
         if done and reached and level + 1 < self.spec.d and self._meets(q, p):
             last = self._child(p, n)
@@ -330,6 +362,7 @@ class NestedSlicingIndex(RangeIndex):
             return
         used = sorted({w for _, w, _, _ in moves})
         rows = self._celled([plans[w] for w in used])  # of where the slices are before the move
+        rows = rows.where((F.col("_at0") >= min(m[2].cut[0][0] for m in moves)) & (F.col("_at0") < max(m[2].cut[0][1] for m in moves)))
         table, sizes, base = defaultdict(list), [], len(self.files.rows_in)
         for done in (True, False):
             room, before = 0, None

@@ -25,8 +25,8 @@ QUERIES, SQL = {}, {}
 def load(name: str, volume: float | None = None, n: int = 3) -> list[RangeQuery]:
     """W1 (two clusters of queries), or W2 (uniform) of a given volume. The tables are small, so W1's volume is larger than the study's 1e-4."""
     domain = CARRIERS[name].domain
-    if name.startswith("vec") and name.endswith("p") and not volume:  # points of many dimensions: a quarter of each side
-        return workload.clustered(domain, 2, n - 1, 0.25 ** len(domain), sigma=0.2)
+    if name.startswith("vec") and name.endswith("p") and not volume:  # points of many dimensions lie near the middle
+        return workload.uniform(((-0.1, 0.1),) * len(domain), n, 1.25 ** len(domain))
     return workload.uniform(domain, n, volume) if volume else workload.clustered(domain, 2, n - 1, {"trade3": 1e-3, "act3": 3e-2}.get(name, 1e-2))
 
 
