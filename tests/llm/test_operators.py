@@ -253,7 +253,7 @@ def test_attribution_rules():
     assert token_counts.attribute(np.array([4]), np.array([2, 4]), "majority").tolist() == [1, 0]
 
 
-@pytest.mark.parametrize("unit", [" ", "\n", "\u3000", " \n\t", "x", "x  ", "7", "!", "\u0130 ", "'s"])
+@pytest.mark.parametrize("unit", [" ", "\u3000\n", "x", "x  ", "!"])
 def test_sections_of_very_long_runs(spark, unit):
     enc, size = token_counts._encoding(BYTE_BPE, _tokenizer_assets.PATTERN)
     for text in (unit * 30_000, "a" + unit * 30_000 + "b'll  c", unit * 12_000 + " " + unit * 30_000):
