@@ -7,7 +7,6 @@ as the next stage's documents. All but the last return the columns of documents.
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from slicewise.llm import neardup, packing, quality, toxicity
 from slicewise.llm.common import staged, table
