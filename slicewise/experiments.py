@@ -15,7 +15,7 @@ from .functions.boxes import intersects
 from .functions.curves import cell, decompose, morton, morton_of
 from .model import RangeQuery
 from .operators.base import FullScan, tally
-from .operators.cracking import ColumnCracker, CurveCracking, SortedCurve
+from .operators.cracking import ColumnCracker
 from .operators.grid import UniformGrid
 from .operators.joins import range_broadcast
 from .operators.nested import NestedSlicingIndex

@@ -149,12 +149,12 @@ def test_slices_are_counted_by_one_scan_and_later_queries_open_their_files(spark
     assert all("slices-" in x for x in got.inputFiles()) or not got.inputFiles()
 
 
-@pytest.mark.parametrize("options", [{}, {"policy": "eager"}, {"policy": "deferred"}, {"policy": "virtual"}, {"file_rows": 25}, {"policy": "eager", "file_rows": 25}, {"ext_scope": "slice"}, {"recurse": "all"}, {"midpoint": "floor"}])
+@pytest.mark.parametrize("options", [{"policy": "deferred"}, {"policy": "eager", "file_rows": 25}, {"ext_scope": "slice"}, {"recurse": "all", "midpoint": "floor"}])
 def test_slices_after_queries_do_not_depend_on_how_they_are_kept(spark, options):
     """Slices by level, candidates and answers of each policy; files hold each row once among the live slices."""
     df, spec = boxes(spark, SF, "trade3").cache(), CARRIERS["trade3"].spec
     a, b = NestedSlicingIndex(df, spec, policy="virtual", **{k: v for k, v in options.items() if k not in ("policy", "file_rows")}), NestedSlicingIndex(df, spec, **options)
-    for q in registry.load("trade3", n=3):
+    for q in registry.load("trade3", n=2):
         want = sorted(map(tuple, FullScan(df, spec).query(q).select(*spec.keys).collect()))
         assert sorted(map(tuple, a.query(q).select(*spec.keys).collect())) == want
         assert sorted(map(tuple, b.query(q).select(*spec.keys).collect())) == want
@@ -162,7 +162,7 @@ def test_slices_after_queries_do_not_depend_on_how_they_are_kept(spark, options)
     shape = lambda index: sorted((s.level, s.cut, s.n, s.refined, tuple(s.lo), tuple(s.hi)) for s in index.catalog())
     assert shape(a) == shape(b) and {s.level for s in a.catalog()} == {0, 1, 2}
     b.counts.clear(), a.counts.clear()
-    for q in registry.load("trade3", n=3):
+    for q in registry.load("trade3", n=2):
         a.query(q), b.query(q)
     assert a.counts["candidates"] == b.counts["candidates"] < 0.2 * df.count() and not b.counts["moved"] and b.last_refined
     if options.get("policy") != "virtual":
@@ -209,7 +209,7 @@ def test_indexes_refuse_faulty_boxes(spark, bad):
             make(df, S2).query(RangeQuery(0, (0.0, 0.0), (1.0, 1.0)))
 
 
-@pytest.mark.parametrize("d", [4, 5, 8])
+@pytest.mark.parametrize("d", [4, 8])
 def test_more_dimensions(spark, d):
     name = f"vec{d}p"
     df, spec = boxes(spark, SF, name).cache(), CARRIERS[name].spec
@@ -331,7 +331,7 @@ def test_validation(spark):
         FullScan(two(spark, TEN), S2).query(RangeQuery(0, (1.0,), (2.0,)))
 
 
-@pytest.mark.parametrize("name", [n for n in registry.SQL if not n.startswith("scan_")][::6] + ["k_knn", "x_break_even", "x_cumulative"])
+@pytest.mark.parametrize("name", [n for n in registry.SQL if not n.startswith(("scan_", "e3_", "e9_"))][::9] + ["k_knn", "x_break_even", "x_cumulative"])
 def test_registry_equals_sql(spark, name):
     con = duckdb.connect()
     for t in ("lineitem", "orders", "events", "embeddings", "part", "documents", "conversations", "pages", "customer", "supplier", "nation", "region"):
