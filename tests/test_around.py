@@ -2,6 +2,7 @@
 
 import itertools
 
+import duckdb
 import pandas as pd
 import pytest
 from pyspark.sql import functions as F
@@ -9,7 +10,9 @@ from pyspark.sql import functions as F
 from slicewise import experiments, queries as registry, streams
 from slicewise.functions.curves import decompose, hilbert_of
 from slicewise.model import BoxSpec, RangeQuery
+from slicewise.operators.base import Files, Places
 from slicewise.operators.joins import asof, box_join, interval_join, range_broadcast
+from slicewise.operators.nested import NestedSlicingIndex
 from slicewise.operators.rtree import StrRTree
 from slicewise.plans import study, workload
 from slicewise.streaming.events import GrowingIndex
@@ -91,6 +94,25 @@ def test_interval_function_equals_the_decomposition(spark):
         assert [tuple(x) for x in r["v"]] == decompose(at(q.lo), at(q.hi), 6, 64)
 
 
+def test_the_last_row_is_found_by_one_pass(spark):
+    plan = registry.QUERIES["w_last"](spark, SF)._jdf.queryExecution().optimizedPlan().toString()
+    assert "last(l_orderkey" in plan and "currentrow$(), unboundedfollowing$()" not in plan
+
+
+def test_rows_find_their_box_by_a_key(spark):
+    df = spark.createDataFrame([(i, i % 40 / 4, i % 40 / 4, i // 40 / 2, i // 40 / 2) for i in range(800)], SCHEMA2)
+    tiles = [((), (float(x), float(y)), (x + 1.0, y + 2.0)) for x in range(10) for y in range(0, 10, 2)]
+    rows, _ = Places(Files(df, "tiles"), [S2.at(i) for i in range(2)]).rows(tiles)
+    assert "_cell" in rows._jdf.queryExecution().optimizedPlan().toString()
+    got = rows.select("id", "_w", "lo_0", "lo_1").collect()
+    assert len(got) == 800 and all(r["_w"] == int(r["lo_0"]) * 5 + int(r["lo_1"] // 2) for r in got)
+    index = NestedSlicingIndex(df, S2, tau=5, policy="virtual")
+    index.leaves(RangeQuery(0, (1.0, 1.0), (8.0, 8.0)))
+    met = index.leaves(RangeQuery(1, (2.0, 2.0), (7.0, 7.0)))
+    joined = index._joined(met)
+    assert 0 < len(joined) < len(met) and index._located(joined).count() == sum(s.n for s in met)
+
+
 def test_all_methods_in_a_trace_agree_on_hits(spark):
     df, log = experiments.boxes(spark, SF, "trade3"), {}
     for m in study.METHODS:
