@@ -105,7 +105,7 @@ QUERIES["f_hilbert"] = lambda spark, sf: boxes(spark, sf, "uni3").select("o_orde
 
 
 def d_udtf_intervals(spark, sf):
-    """Curve intervals of each query of a workload, by a lateral join with a table function."""
+    """Curve intervals of each box, by a lateral join of the regions of cells that boxes cover, each once, with a table function."""
 
     @F.udtf(returnType="code_lo long, code_hi long")
     class Intervals:
@@ -113,10 +113,13 @@ def d_udtf_intervals(spark, sf):
             yield from decompose(tuple(low), tuple(high), 6, 64)
 
     def cells(end):
-        return F.array(*(F.greatest(F.lit(0), F.least(F.lit(63), F.floor(F.col(f"q{end}_{i}") / 156.25))).cast("int") for i in range(3)))
+        return F.array(*(F.greatest(F.lit(0), F.least(F.lit(63), F.floor(F.col(f"{end}_{i}") / 156.25))).cast("int") for i in range(3)))
 
-    q = workload.frame(spark, load("uni3")).select("qid", cells("lo").alias("low"), cells("hi").alias("high"))
-    return q.lateralJoin(Intervals(F.col("low").outer(), F.col("high").outer())).select("qid", "code_lo", "code_hi")
+    b = boxes(spark, sf, "uni3").select("o_orderkey", cells("lo").alias("low"), cells("hi").alias("high"))
+    # few bytes and much work a region: dealt by number, as Spark would put small partitions together
+    regions = b.select("low", "high").distinct().repartition(4 * spark.sparkContext.defaultParallelism, "low", "high")
+    found = regions.lateralJoin(Intervals(F.col("low").outer(), F.col("high").outer()))
+    return b.join(found, ["low", "high"]).select("o_orderkey", "code_lo", "code_hi")
 
 
 QUERIES["d_udtf_intervals"] = d_udtf_intervals

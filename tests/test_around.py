@@ -85,13 +85,15 @@ def test_new_uniform_queries_find_more_and_more_slices_done(spark):
 
 
 def test_interval_function_equals_the_decomposition(spark):
-    got = streams.d_udtf_intervals(spark, SF).groupBy("qid").agg(F.array_sort(F.collect_list(F.struct("code_lo", "code_hi"))).alias("v")).collect()
-    queries = {q.qid: q for q in registry.load("uni3")}
-    at = lambda ends: tuple(max(0, min(63, int(x // 156.25))) for x in ends)
-    assert len(got) == len(queries)
+    found = streams.d_udtf_intervals(spark, SF)
+    assert any(f.endswith("orders.parquet") for f in found.inputFiles())
+    got = found.groupBy("o_orderkey").agg(F.array_sort(F.collect_list(F.struct("code_lo", "code_hi"))).alias("v")).collect()
+    rows = {r["o_orderkey"]: r for r in experiments.boxes(spark, SF, "uni3").collect()}
+    at = lambda r, end: tuple(max(0, min(63, int(r[f"{end}_{i}"] // 156.25))) for i in range(3))
+    assert len(got) == len(rows) > 0
     for r in got:
-        q = queries[r["qid"]]
-        assert [tuple(x) for x in r["v"]] == decompose(at(q.lo), at(q.hi), 6, 64)
+        b = rows[r["o_orderkey"]]
+        assert [tuple(x) for x in r["v"]] == decompose(at(b, "lo"), at(b, "hi"), 6, 64)
 
 
 def test_the_last_row_is_found_by_one_pass(spark):
