@@ -96,6 +96,13 @@ def test_interval_function_equals_the_decomposition(spark):
         assert [tuple(x) for x in r["v"]] == decompose(at(b, "lo"), at(b, "hi"), 6, 64)
 
 
+def test_maps_are_of_the_parts(spark):
+    got = registry.QUERIES["f_maps"](spark, SF)
+    assert any(f.endswith("part.parquet") for f in got.inputFiles())
+    want = duckdb.sql(registry.SQL["f_maps"].replace("FROM part", f"FROM '{SF}/part.parquet'")).fetchall()
+    assert sorted(map(tuple, got.select("p_partkey", "name", "twice").collect())) == sorted(want)
+
+
 def test_the_last_row_is_found_by_one_pass(spark):
     plan = registry.QUERIES["w_last"](spark, SF)._jdf.queryExecution().optimizedPlan().toString()
     assert "last(l_orderkey" in plan and "currentrow$(), unboundedfollowing$()" not in plan
