@@ -166,3 +166,16 @@ def test_hilbert_column_equals_the_function(spark):
     assert {(r["x"], r["y"]): r["h"] for r in got} == {c: hilbert_of(c, 4) for c in cells} and sorted(r["h"] for r in got) == list(range(256))
     by = sorted(got, key=lambda r: r["h"])
     assert all(abs(a["x"] - b["x"]) + abs(a["y"] - b["y"]) == 1 for a, b in zip(by, by[1:]))
+
+
+EVENT_MEASURES = ("x_break_even",)
+
+
+@pytest.mark.parametrize("name", EVENT_MEASURES)
+def test_measures_read_the_events(spark, name):
+    got = registry.QUERIES[name](spark, SF)
+    assert any(f.endswith("events.parquet") for f in got.inputFiles())
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW events AS SELECT * FROM read_parquet('{SF}/events.parquet')")
+    want = con.sql(registry.SQL[name])
+    assert sorted(map(str, map(tuple, got.select(*want.columns).collect()))) == sorted(map(str, want.fetchall()))
