@@ -168,7 +168,7 @@ def test_hilbert_column_equals_the_function(spark):
     assert all(abs(a["x"] - b["x"]) + abs(a["y"] - b["y"]) == 1 for a, b in zip(by, by[1:]))
 
 
-EVENT_MEASURES = ("x_break_even", "x_build_split", "x_convergence", "x_cumulative", "x_cumulative_ratio", "x_data_to_insight", "x_done_while_building", "x_first_over_scan")
+EVENT_MEASURES = ("x_break_even", "x_build_split", "x_convergence", "x_cumulative", "x_cumulative_ratio", "x_data_to_insight", "x_done_while_building", "x_first_over_scan", "x_insight_ratio")
 
 
 @pytest.mark.parametrize("name", EVENT_MEASURES)
