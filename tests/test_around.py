@@ -14,7 +14,7 @@ from slicewise.operators.base import Files, Places
 from slicewise.operators.joins import asof, box_join, interval_join, range_broadcast
 from slicewise.operators.nested import NestedSlicingIndex
 from slicewise.operators.rtree import StrRTree
-from slicewise.plans import study, workload
+from slicewise.plans import metrics, study, workload
 from slicewise.streaming.events import GrowingIndex
 
 SF = "/root/testdata/sf0.001"
@@ -179,3 +179,29 @@ def test_measures_read_the_events(spark, name):
     con.sql(f"CREATE VIEW events AS SELECT * FROM read_parquet('{SF}/events.parquet')")
     want = con.sql(registry.SQL[name])
     assert sorted(map(str, map(tuple, got.select(*want.columns).collect()))) == sorted(map(str, want.fetchall()))
+
+
+def test_reports_over_all_pairs_equal_those_of_each(spark):
+    log = registry._log(spark)
+    (row,) = metrics.break_evens(log, ("incremental",), ("static",)).collect()
+    assert tuple(row) == ("incremental", "static", metrics.break_even(log, "incremental", "static").first()[0])
+    met = metrics.pairs(log, ("incremental",), ("static",))
+    assert met.where("a <= wait").count() == metrics.done_while_building(log, "incremental", "static").first()[0]
+    assert sorted(map(tuple, met.select("qid", metrics.permille(F.col("a"), F.col("b"))).collect())) == sorted(map(tuple, metrics.ratios(log, "incremental", "static").collect()))
+
+
+def test_methods_without_state_count_the_same_at_once(spark):
+    df, at = experiments.boxes(spark, SF, "trade3"), {n.split()[0]: i for i, n in enumerate(study.LOG.split(", "))}
+    same = [at[c] for c in ("run", "qid", "hits", "candidates", "moved", "reads", "scanned", "cuts", "intervals", "size")]
+    for m in ("scan", "grid", "sortedcurve", "rtree"):
+        one, all_ = study.trace(df, experiments.T, m, experiments.W1[:2]), study.at_once(df, experiments.T, m, experiments.W1[:2])
+        assert [[r[i] for i in same] for r in one] == [[r[i] for i in same] for r in all_]
+
+
+def test_an_index_is_built_once_for_several_logs(spark):
+    df = experiments.boxes(spark, SF, "uni3")
+    rtree = StrRTree(df, experiments.U)
+    first = study.trace(df, experiments.U, "rtree", experiments.W2["v3"][:1], rtree)
+    where = rtree._path
+    again = study.trace(df, experiments.U, "rtree", experiments.W2["v3"][:1], rtree)
+    assert again[0][2] == first[0][2] > 0 and rtree._path == where
