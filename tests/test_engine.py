@@ -240,6 +240,19 @@ def test_rtree_reads_the_ranges_of_its_nodes(spark):
     assert re.search(r"PushedFilters: \[.*\(node,", plan) and index.counts["candidates"] < df.count()
 
 
+def test_rtree_candidates_of_many_queries_take_one_small_plan(spark):
+    """One scan of each level for twenty queries, as for one; the counts are those of the candidates themselves."""
+    report = registry.QUERIES["e1_candidates_rtree_trade3"](spark, SF)
+    assert file_scans(report) <= 3 and report.count() == 20
+    index = StrRTree(boxes(spark, SF, "uni3"), CARRIERS["uni3"].spec)
+    whole, off = RangeQuery(7, (-1e9,) * 3, (1e9,) * 3), RangeQuery(8, (-9.0,) * 3, (-8.0,) * 3)
+    queries = [*registry.load("uni3", 1e-2, 3), whole, off, whole]
+    got = sorted((r["qid"], r["n"]) for r in index.tested(queries).collect())
+    assert got == sorted((q.qid, index.candidates(q).count()) for q in queries) and got[-3:] == [(7, 1500), (7, 1500), (8, 0)]
+    assert file_scans(index.tested(queries * 10)) == file_scans(index.tested([off])) == len(index.levels)
+    assert [tuple(r) for r in StrRTree(two(spark, []), S2).tested([RangeQuery(3, (0.0,) * 2, (1.0,) * 2)]).collect()] == [(3, 0)]
+
+
 def test_many_curve_intervals_push_few_ranges(spark):
     df, spec = boxes(spark, SF, "uni3"), CARRIERS["uni3"].spec
     for make in (lambda: SortedCurve(df, spec, bits=6, mode="exact"), lambda: CurveCracking(df, spec, bits=6, mode="exact"), lambda: CurveCracking(df, spec, bits=6, curve="hilbert")):
