@@ -6,7 +6,10 @@ import atexit
 import shutil
 import tempfile
 import uuid
+from itertools import chain
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
@@ -141,14 +144,19 @@ class WordEncoder:
     def _whole(self, word: str) -> list[int]:
         return self.tokenizer.encode(word, add_special_tokens=False).ids
 
-    def _new(self, run: str) -> list[int] | None:
+    def _of_letters(self, run: str) -> list[int] | None:
         """Ids of a lower-case run of letters; None if it holds anything else."""
         if not self.letters(run):
             return None
-        if len(self.known) > self.KEPT:
-            self.known.clear()
         as_bytes = run if run.isascii() else "".join(map(self.written.__getitem__, run.encode()))
-        ids = self.known[run] = [t.id for t in self.model.tokenize(as_bytes)]
+        return [t.id for t in self.model.tokenize(as_bytes)]
+
+    def _new(self, run: str) -> list[int] | None:
+        ids = self._of_letters(run)
+        if ids is not None:
+            if len(self.known) > self.KEPT:
+                self.known.clear()
+            self.known[run] = ids
         return ids
 
     def __call__(self, words: list[str]) -> list[list[int]]:
@@ -171,3 +179,54 @@ class WordEncoder:
                 ids = ids + marks[end]
             out.append(ids)
         return out
+
+
+class WordLists:
+    """Token ids of words, as ``WordEncoder`` gives them, in one Arrow list array for each call.
+
+    What was met before is held as a number for each letter sequence, run of marks or other word, and all ids in one array:
+    230 bytes for a word of nine letters, 500 with lists of ids (traced). Beyond ``kept`` of them, or ten times as many ids (long words), it starts anew
+    with the next call.
+    """
+
+    def __init__(self, path: str, kept: int = WordEncoder.KEPT):
+        self.encoder, self.kept = WordEncoder(path), kept
+        self._forget()
+
+    def _forget(self) -> None:
+        self.runs: dict[str, int] = {}
+        self.others: dict[str, int] = {}
+        self.marks: dict[str, int] = {"": 0}
+        self.ids, self.ends = np.zeros(0, np.uint32), np.zeros(2, np.int32)  # the first list is empty: no marks
+
+    def __call__(self, words: list[str]) -> pa.ListArray:
+        if len(self.runs) + len(self.others) + len(self.marks) > self.kept or len(self.ids) > 10 * self.kept:
+            self._forget()
+        runs, others, marks, encoder = self.runs, self.others, self.marks, self.encoder
+        n, fresh, parts = len(self.ends) - 1, [], []  # parts: two numbers a word, the second that of its marks
+        for word, low in zip(words, "\n".join(words).lower().split("\n")):
+            run, end = low.rstrip(encoder.MARKS), 0
+            at = runs.get(run)
+            if at is None:
+                at = others.get(word)
+                if at is None:
+                    ids = encoder._of_letters(run) if encoder.direct else None
+                    if ids is None:
+                        at = others[word] = n + len(fresh)
+                        fresh.append(encoder._whole(word))
+                    else:
+                        at = runs[run] = n + len(fresh)
+                        fresh.append(ids)
+            if len(run) < len(low) and run in runs:
+                tail = low[len(run) :]
+                end = marks.get(tail)
+                if end is None:
+                    end = marks[tail] = n + len(fresh)
+                    fresh.append(encoder._whole(tail))
+            parts += (at, end)
+        if fresh:
+            ends = self.ends[-1] + np.cumsum(np.fromiter(map(len, fresh), np.int32, len(fresh)), dtype=np.int32)
+            self.ids = np.concatenate((self.ids, np.fromiter(chain.from_iterable(fresh), np.uint32, int(ends[-1] - self.ends[-1]))))
+            self.ends = np.concatenate((self.ends, ends))
+        both = pa.ListArray.from_arrays(pa.array(self.ends), pa.array(self.ids)).take(pa.array(np.array(parts, np.int32)))
+        return pa.ListArray.from_arrays(pa.array(both.offsets.to_numpy()[::2]), both.flatten())

@@ -15,7 +15,6 @@ from __future__ import annotations
 import itertools
 import math
 import zlib
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -23,14 +22,13 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD_GAP, WordEncoder, extended, staged
+from .common import WordLists, extended, staged
 
 CAPACITY = 4096
 GROUP_ITEMS = 8192
 SLACKS = (0.01, 0.03, 0.1)
-SLICE_WORDS = 200_000
-CACHED_WORDS = 700_000
-CHUNK = 50_000
+#: Text that a task splits and encodes at a time, unless one document is longer.
+SLICE_BYTES = 1 << 20
 
 
 def _offsets(lens: np.ndarray) -> np.ndarray:
@@ -38,33 +36,20 @@ def _offsets(lens: np.ndarray) -> np.ndarray:
 
 
 def encoded_rows(tokenizer: str, end_id: int):
-    """For batches of (key, words): (keys, flat ids with each document's end token, offsets by document). Each word is encoded once a task."""
+    """For batches of (key, text): (keys, flat ids with each document's end token, offsets by document). A batch is split into words and
+    encoded a slice of documents at a time, so that a task's memory does not follow the batch's."""
 
     def run(batches):
-        encode, place = WordEncoder(tokenizer), {}  # a word's number in the lists below
-        flat, ends = [np.zeros(0, np.uint32)], [np.zeros(1, np.int64)]
+        encode = WordLists(tokenizer)
         for b in batches:
-            words = b.column(1)
-            coded = words.flatten().dictionary_encode()
-            vocab = coded.dictionary.to_pylist()
-            new = [w for w in vocab if w not in place]
-            if len(place) + len(new) > CACHED_WORDS:
-                place, flat, ends, new = {}, [np.zeros(0, np.uint32)], [np.zeros(1, np.int64)], vocab
-            for i in range(0, len(new), CHUNK):
-                part = new[i : i + CHUNK]
-                ids = encode(part)
-                place.update(zip(part, range(len(place), len(place) + len(part))))
-                ends.append(ends[-1][-1] + np.cumsum(np.fromiter(map(len, ids), np.int64, len(ids))))
-                flat.append(np.fromiter(chain.from_iterable(ids), np.uint32, int(ends[-1][-1] - ends[-2][-1])))
-            flat, ends = [np.concatenate(flat)], [np.concatenate(ends)]
-            of_word = pa.ListArray.from_arrays(pa.array(ends[0].astype(np.int32)), pa.array(flat[0]))
-            number = np.fromiter(map(place.__getitem__, vocab), np.int32, len(vocab))
-            cut = words.offsets.to_numpy().astype(np.int64) - words.offsets[0].as_py()
-            lo = 0
+            cut, lo = _offsets(pc.binary_length(b.column(1)).to_numpy().astype(np.int64)), 0
             while lo < len(b):
-                hi = max(lo + 1, int(np.searchsorted(cut, cut[lo] + SLICE_WORDS, side="right")) - 1)
-                lists = of_word.take(pa.array(number[coded.indices[cut[lo] : cut[hi]].to_numpy()]))
-                at = lists.offsets.to_numpy().astype(np.int64)[cut[lo : hi + 1] - cut[lo]]
+                hi = max(lo + 1, int(np.searchsorted(cut, cut[lo] + SLICE_BYTES, side="right")) - 1)
+                words = pc.ascii_split_whitespace(b.column(1).slice(lo, hi - lo))
+                per_doc = _offsets(pc.list_value_length(words).to_numpy().astype(np.int64))
+                coded = words.flatten().dictionary_encode()
+                lists = encode(coded.dictionary.to_pylist()).take(coded.indices)
+                at = lists.offsets.to_numpy().astype(np.int64)[per_doc]
                 yield b.column(0).slice(lo, hi - lo), np.insert(lists.flatten().to_numpy(), at[1:], np.uint32(end_id)), at + np.arange(len(at))
                 lo = hi
 
@@ -92,7 +77,7 @@ def token_pieces(docs: DataFrame, tokenizer: str, key: str = "doc_id", text: str
                 names.append("ids")
             yield pa.record_batch(arrays, names=names)
 
-    rows = docs.select(F.col(key), F.split(F.coalesce(F.col(text), F.lit("")), WORD_GAP).alias("w"))
+    rows = docs.select(F.col(key), F.make_valid_utf8(F.coalesce(F.col(text), F.lit(""))).alias("t"))
     return rows.mapInArrow(run, extended(docs.select(key).schema, "piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * with_ids))
 
 

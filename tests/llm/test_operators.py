@@ -3,18 +3,20 @@
 import hashlib
 import re
 import time
+import tracemalloc
 import unicodedata
 import zlib
 from collections import Counter
 
 import numpy as np
 from slicewise import _tokenizer_assets
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from slicewise.llm import entry, html, langid, licenses, neardup, packing, quality, token_counts, topk, toxicity, word_bpe
-from slicewise.llm.common import table
+from slicewise.llm.common import WordLists, table
 from slicewise.llm.entry import BYTE_BPE, WORD_BPE
 
 SF = "/root/testdata/sf0.001"
@@ -385,6 +387,49 @@ def test_pieces_and_their_places(spark, odd, nothing):
     assert rows(packing.pack(packing.token_pieces(nothing, WORD_BPE))) == []
 
 
+def test_memory_of_words_met_once():
+    """Python objects and numpy arrays that 240,000 distinct words take (121 MB with lists of ids for words and letters)."""
+    g = np.random.default_rng(9)
+    letters = np.array(list("abcdefghijklmnopqrstuvwxyz"))
+    texts = [" ".join("".join(w) for w in letters[g.integers(0, 26, (60, 9))]) for _ in range(4000)]
+    batch = pa.record_batch([pa.array(range(len(texts))), pa.array(texts)], names=["key", "text"])
+    t = Tokenizer.from_file(WORD_BPE)
+    t.no_truncation(), t.no_padding()
+    n = 0
+    tracemalloc.start()
+    try:
+        for keys, flat, off in packing.encoded_rows(WORD_BPE, 1)(iter([batch])):
+            assert len(off) == len(keys) + 1 and off[-1] == len(flat)
+            assert flat[: off[1]].tolist() == [*t.encode(texts[n], add_special_tokens=False).ids, 1]
+            n += len(keys)
+        peak = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert n == len(texts) and peak < 90e6
+
+
+def test_words_met_again_and_started_anew():
+    """Word lists are the tokenizer's, also where marks, capitals and other letters come in and what was met is forgotten between calls."""
+    t = Tokenizer.from_file(WORD_BPE)
+    t.no_truncation(), t.no_padding()
+    words = ["the", "The,", "the.", "x;", "", "...", "Zürich!?", "naïve", "ÀÉÎ.", "foo1", "Foo1,", "foo1,", "日本語", "Σοφίας", "\ufffd", "a,b", "the,,"]
+    for kept in (2, 400_000):
+        lists = WordLists(WORD_BPE, kept)
+        for part in (words, words[:3], words[::-1], []):
+            assert lists(part).to_pylist() == [t.encode(w, add_special_tokens=False).ids for w in part]
+
+
+def test_pieces_of_odd_white_space_and_broken_characters(spark):
+    texts = ["", " ", " a\t\tb\n", "a\x0bb\x0cc\rd", "a\u00a0b\u2003c", "a\x1cb \x1d"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    broken = spark.range(1).selectExpr("99L AS doc_id", "cast(X'6120FF6220C3' AS string) AS text")
+    t = Tokenizer.from_file(WORD_BPE)
+    t.no_truncation(), t.no_padding()
+    got = {r["doc_id"]: r["ids"] for r in packing.token_pieces(docs.union(broken), WORD_BPE, with_ids=True).collect()}
+    for k, text in [*enumerate(texts), (99, "a \ufffdb \ufffd")]:
+        assert got[k] == [*t.encode(text, add_special_tokens=False).ids, 1]
+
+
 def test_best_fit_prefers_the_fullest():
     sizes = np.array([6, 5, 4, 5, 3, 1])
     assert packing.best_fit(sizes, 10).tolist() == [0, 1, 0, 1, 2, 2]
