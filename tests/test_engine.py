@@ -364,3 +364,12 @@ def test_a_query_asked_again_is_read_from_its_own_segments(spark, make):
     for _ in range(3):
         assert sorted(r[0] for r in index.query(q).select("o_orderkey").collect()) == want
     assert index.counts["written"] > 0
+
+
+def test_many_reached_leaves_do_not_grow_the_plan(spark):
+    """A binary search that a filter was moved through was written out twice a step."""
+    df = spark.range(6000).selectExpr("id", *(f"CAST(id AS DOUBLE) AS {e}_0" for e in ("lo", "hi")))
+    index, q = StrRTree(df, BoxSpec(("id",), 1), capacity=2), RangeQuery(0, (10.0,), (5009.0,))
+    got = index.query(q)
+    assert len(got._jdf.queryExecution().optimizedPlan().toString()) < 20_000
+    assert sorted(r["id"] for r in got.select("id").collect()) == list(range(10, 5010))
