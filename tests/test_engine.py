@@ -373,3 +373,15 @@ def test_many_reached_leaves_do_not_grow_the_plan(spark):
     got = index.query(q)
     assert len(got._jdf.queryExecution().optimizedPlan().toString()) < 20_000
     assert sorted(r["id"] for r in got.select("id").collect()) == list(range(10, 5010))
+
+
+def test_many_intervals_do_not_grow_the_plan(spark):
+    """The boxes as they came are held against one enclosing range; the search for an interval stays below the filter, its steps once each."""
+    df, spec = boxes(spark, SF, "uni3"), CARRIERS["uni3"].spec
+    q = registry.load("uni3")[0]
+    for index in (CurveCracking(df, spec, policy="virtual"), SortedCurve(df, spec)):
+        got = index.query(q)
+        assert len(index.intervals(q)) > 32
+        plan = got._jdf.queryExecution().optimizedPlan().toString()
+        assert max(line.count("_a#") for line in plan.splitlines()) < 10
+        assert sorted(got.select("o_orderkey").collect()) == sorted(FullScan(df, spec).query(q).select("o_orderkey").collect())
