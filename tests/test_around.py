@@ -8,6 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from slicewise import experiments, queries as registry, streams
+from slicewise.functions.boxes import intersects
 from slicewise.functions.curves import decompose, hilbert_of
 from slicewise.model import BoxSpec, RangeQuery
 from slicewise.operators.base import Files, Places
@@ -205,3 +206,14 @@ def test_an_index_is_built_once_for_several_logs(spark):
     where = rtree._path
     again = study.trace(df, experiments.U, "rtree", experiments.W2["v3"][:1], rtree)
     assert again[0][2] == first[0][2] > 0 and rtree._path == where
+
+
+def test_the_scan_holds_queries_as_rows(spark):
+    """One condition a query in one aggregate was more code than the JVM compiles."""
+    df = experiments.boxes(spark, SF, "trade3")
+    queries = [RangeQuery(9, (0.0,) * 3, (5000.0 * k, 2600.0, 57.0)) for k in range(60)]  # qids may repeat
+    met = study.held(df, experiments.T, queries).groupBy("qid").count()
+    assert "count_if" not in met._jdf.queryExecution().analyzed().toString()
+    steps = study.at_once(df, experiments.T, "scan", queries)
+    assert [s[4] for s in steps] == [df.where(intersects(q, experiments.T)).count() if k % 20 == 0 else s[4] for k, (q, s) in enumerate(zip(queries, steps))]
+    assert {r["qid"]: r["count"] for r in met.collect()} == {k: s[4] for k, s in enumerate(steps) if s[4]}
