@@ -217,3 +217,13 @@ def test_the_scan_holds_queries_as_rows(spark):
     steps = study.at_once(df, experiments.T, "scan", queries)
     assert [s[4] for s in steps] == [df.where(intersects(q, experiments.T)).count() if k % 20 == 0 else s[4] for k, (q, s) in enumerate(zip(queries, steps))]
     assert {r["qid"]: r["count"] for r in met.collect()} == {k: s[4] for k, s in enumerate(steps) if s[4]}
+
+
+def test_queries_of_more_than_one_job_count_the_same(spark, monkeypatch):
+    """One plan for all queries grew with the workload."""
+    df = experiments.boxes(spark, SF, "trade3")
+    logs = []
+    for together in (2, 5):
+        monkeypatch.setattr(study, "TOGETHER", together)
+        logs.append([r[1:2] + r[4:-1] for r in study.at_once(df, experiments.T, "grid", experiments.W1[:5])])
+    assert logs[0] == logs[1] and len(logs[0]) == 5
